@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import near_dedup, substring_dedup
+from . import language_id, near_dedup, substring_dedup
 
 
 def _read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
@@ -17,13 +17,19 @@ def op2_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dedup.near_duplicates(_read(spark, sf_dir, "documents"), shingle=3, percent=85, bands=32, rows=6)
 
 
+def op6_backoff_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _read(spark, sf_dir, "documents")
+    said = language_id.predict(docs, language_id.fit_documents(docs))
+    return said.select("doc_id", language_id.held_out().alias("held_out"), "lang_pred", "score")
+
+
 def op10_fixed_block_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     kept = substring_dedup.remove_repeats(_read(spark, sf_dir, "documents"), window=13, keep_text=False)
     return kept.select("doc_id", "n_words", "n_removed", "kept_sha256")
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_minhash_near_dedup, op10_fixed_block_substring_dedup)}
+    return {f.__name__: f for f in (op2_minhash_near_dedup, op6_backoff_language_id, op10_fixed_block_substring_dedup)}
 
 
 def oracle_sql() -> dict[str, str]:
