@@ -5,14 +5,53 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from . import language_id, near_dedup, substring_dedup
+from . import language_id, near_dedup, substring_dedup, warc
+from .scratch import Scratch
 
 
 def _read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 
 
+def op1_warc_transaction_assembly(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Pages to archives and back; revisits take the length and digest of the record they refer to."""
+    scratch = Scratch(spark, "warc")
+    with scratch.releasing():
+        warc.write_archives(warc.capture_records(_read(spark, sf_dir, "pages")), scratch.path("archives"))
+    records = warc.read_archives(spark, scratch.path("archives"))
+    measured = records.withColumn("payload_bytes", F.octet_length("payload").cast("bigint")).withColumn("payload_digest", F.sha2("payload", 256)).drop("payload")
+    told = scratch.save(measured, "records")
+    captures = warc.assemble(told, keep=["record_id", "record_type", "target_uri", "refers_to", "headers", "payload_bytes", "payload_digest"])
+    own = captures.select(F.col("response.record_type").alias("record_type"), F.regexp_extract("capture_id", r"(\d+)$", 1).cast("bigint").alias("page_id"), F.col("response.refers_to").alias("refers"), F.col("response.payload_bytes").alias("bytes"), F.col("response.payload_digest").alias("digest"), F.size("requests").alias("n_requests"), F.size("metadata").alias("n_metadata"))
+    origin = told.where("record_type = 'response'").select(F.col("record_id").alias("refers"), F.col("payload_bytes").alias("first_bytes"), F.col("payload_digest").alias("first_digest"))
+    again = F.col("record_type") == "revisit"
+    return own.join(origin, "refers", "left").select(
+        "page_id",
+        F.when(again, F.col("first_bytes")).otherwise(F.col("bytes")).alias("payload_bytes"),
+        F.when(again, F.col("first_digest")).otherwise(F.col("digest")).alias("payload_digest"),
+        "record_type",
+        F.when(again, F.regexp_extract("refers", r"(\d+)$", 1).cast("bigint")).alias("refers_to"),
+        F.col("n_requests").cast("bigint").alias("n_requests"),
+        F.col("n_metadata").cast("bigint").alias("n_metadata"),
+    )
+
+
+_OP1_SQL = """
+WITH p AS (
+  SELECT page_id, octet_length(encode(coalesce(html, ''))) AS payload_bytes, sha256(coalesce(html, '')) AS payload_digest FROM pages WHERE page_id IS NOT NULL
+), f AS (
+  SELECT *, CASE WHEN payload_bytes >= 100 THEN min(page_id) OVER (PARTITION BY payload_digest) ELSE page_id END AS first FROM p
+)
+SELECT page_id, CAST(payload_bytes AS BIGINT) AS payload_bytes, payload_digest,
+       CASE WHEN first = page_id THEN 'response' ELSE 'revisit' END AS record_type,
+       CASE WHEN first <> page_id THEN first END AS refers_to,
+       CAST(1 AS BIGINT) AS n_requests, CAST(1 AS BIGINT) AS n_metadata
+FROM f
+"""
+
+
 def op2_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dedup.near_duplicates(_read(spark, sf_dir, "documents"), shingle=3, percent=85, bands=32, rows=6)
 
@@ -29,8 +68,8 @@ def op10_fixed_block_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFr
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_minhash_near_dedup, op6_backoff_language_id, op10_fixed_block_substring_dedup)}
+    return {f.__name__: f for f in (op1_warc_transaction_assembly, op2_minhash_near_dedup, op6_backoff_language_id, op10_fixed_block_substring_dedup)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op1_warc_transaction_assembly": _OP1_SQL}
