@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import language_id, near_dedup, substring_dedup, warc
+from . import html_extract, language_id, near_dedup, substring_dedup, warc
 from .scratch import Scratch
 
 
@@ -56,6 +56,10 @@ def op2_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dedup.near_duplicates(_read(spark, sf_dir, "documents"), shingle=3, percent=85, bands=32, rows=6)
 
 
+def op5_tree_score_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_extract.main_text(_read(spark, sf_dir, "pages"))
+
+
 def op6_backoff_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _read(spark, sf_dir, "documents")
     said = language_id.predict(docs, language_id.fit_documents(docs))
@@ -68,7 +72,7 @@ def op10_fixed_block_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFr
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_warc_transaction_assembly, op2_minhash_near_dedup, op6_backoff_language_id, op10_fixed_block_substring_dedup)}
+    return {f.__name__: f for f in (op1_warc_transaction_assembly, op2_minhash_near_dedup, op5_tree_score_extraction, op6_backoff_language_id, op10_fixed_block_substring_dedup)}
 
 
 def oracle_sql() -> dict[str, str]:
