@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontaminate, html_extract, language_id, near_dedup, substring_dedup, warc
+from . import decontaminate, html_extract, language_id, mixing, near_dedup, substring_dedup, warc
 from .scratch import Scratch
 
 
@@ -70,13 +70,18 @@ def op8_qgram_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.leaks(_read(spark, sf_dir, "documents"), _read(spark, sf_dir, "benchmark"))
 
 
+def op9_soft_membership_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    mixed = mixing.mix(_read(spark, sf_dir, "documents"), _read(spark, sf_dir, "labels"), weights={"high": 0.70, "low": 0.28, "toxic": 0.02})
+    return mixed.select("doc_id", "mix_tokens", *[F.coalesce(F.col("mix_posterior")[k], F.lit(0.0)).alias(f"p_{k}") for k in ("high", "low", "toxic")], "mix_rate")
+
+
 def op10_fixed_block_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     kept = substring_dedup.remove_repeats(_read(spark, sf_dir, "documents"), window=13, keep_text=False)
     return kept.select("doc_id", "n_words", "n_removed", "kept_sha256")
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_warc_transaction_assembly, op2_minhash_near_dedup, op5_tree_score_extraction, op6_backoff_language_id, op8_qgram_decontamination, op10_fixed_block_substring_dedup)}
+    return {f.__name__: f for f in (op1_warc_transaction_assembly, op2_minhash_near_dedup, op5_tree_score_extraction, op6_backoff_language_id, op8_qgram_decontamination, op9_soft_membership_mixing, op10_fixed_block_substring_dedup)}
 
 
 def oracle_sql() -> dict[str, str]:
