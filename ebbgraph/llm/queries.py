@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontaminate, html_extract, language_id, mixing, near_dedup, substring_dedup, warc
+from . import decontaminate, html_extract, language_id, mixing, near_dedup, substring_dedup, tokens, warc
 from .scratch import Scratch
 
 
@@ -56,6 +56,10 @@ def op2_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dedup.near_duplicates(_read(spark, sf_dir, "documents"), shingle=3, percent=85, bands=32, rows=6)
 
 
+def op3_context_mixing_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return tokens.token_files(_read(spark, sf_dir, "documents"))
+
+
 def op5_tree_score_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
     return html_extract.main_text(_read(spark, sf_dir, "pages"))
 
@@ -66,6 +70,10 @@ def op6_backoff_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return said.select("doc_id", language_id.held_out().alias("held_out"), "lang_pred", "score")
 
 
+def op7_exact_length_histogram(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return tokens.length_histogram(tokens.token_counts(_read(spark, sf_dir, "documents")))
+
+
 def op8_qgram_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.leaks(_read(spark, sf_dir, "documents"), _read(spark, sf_dir, "benchmark"))
 
@@ -81,7 +89,7 @@ def op10_fixed_block_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFr
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_warc_transaction_assembly, op2_minhash_near_dedup, op5_tree_score_extraction, op6_backoff_language_id, op8_qgram_decontamination, op9_soft_membership_mixing, op10_fixed_block_substring_dedup)}
+    return {f.__name__: f for f in (op1_warc_transaction_assembly, op2_minhash_near_dedup, op3_context_mixing_token_files, op5_tree_score_extraction, op6_backoff_language_id, op7_exact_length_histogram, op8_qgram_decontamination, op9_soft_membership_mixing, op10_fixed_block_substring_dedup)}
 
 
 def oracle_sql() -> dict[str, str]:
