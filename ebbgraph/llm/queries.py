@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontaminate, html_extract, language_id, mixing, near_dedup, substring_dedup, tokens, warc
+from . import decontaminate, html_extract, language_id, mixing, near_dedup, substring_dedup, tokens, vector_dedup, warc
 from .scratch import Scratch
 
 
@@ -60,6 +60,10 @@ def op3_context_mixing_token_files(spark: SparkSession, sf_dir: str) -> DataFram
     return tokens.token_files(_read(spark, sf_dir, "documents"))
 
 
+def op4_nn_descent_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return vector_dedup.near_vectors(_read(spark, sf_dir, "embeddings"), threshold=0.95)
+
+
 def op5_tree_score_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
     return html_extract.main_text(_read(spark, sf_dir, "pages"))
 
@@ -89,7 +93,7 @@ def op10_fixed_block_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFr
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_warc_transaction_assembly, op2_minhash_near_dedup, op3_context_mixing_token_files, op5_tree_score_extraction, op6_backoff_language_id, op7_exact_length_histogram, op8_qgram_decontamination, op9_soft_membership_mixing, op10_fixed_block_substring_dedup)}
+    return {f.__name__: f for f in (op1_warc_transaction_assembly, op2_minhash_near_dedup, op3_context_mixing_token_files, op4_nn_descent_near_dedup, op5_tree_score_extraction, op6_backoff_language_id, op7_exact_length_histogram, op8_qgram_decontamination, op9_soft_membership_mixing, op10_fixed_block_substring_dedup)}
 
 
 def oracle_sql() -> dict[str, str]:
