@@ -205,3 +205,19 @@ def fit_documents(docs: DataFrame, **bounds) -> BackoffModel:
     """Fits on the rows of ``documents`` that are not held out."""
     rows = docs.where(~held_out() & F.col("doc_id").isNotNull()).select(F.col("doc_id").alias("key"), "text", "lang")
     return fit(rows, **bounds)
+
+
+def accepted(docs: DataFrame, model: BackoffModel, text_col: str = "text", least_score: float = 0.5, languages: list[str] | None = None) -> DataFrame:
+    """The rows of ``docs``, unchanged, whose language is known: not ``und``, scored ``least_score`` or more, and one of ``languages`` if given."""
+    held = docs.sparkSession.sparkContext.broadcast(model)
+    at_text = docs.columns.index(text_col)
+
+    def run(parts):
+        scorer = Scorer(held.value)
+        for part in parts:
+            for at in range(0, part.num_rows, 200):
+                own = part.slice(at, 200)
+                said = [predict_text(scorer, t) for t in own.column(at_text).to_pylist()]
+                yield own.filter(pa.array([lang != UNDETERMINED and score >= least_score and (languages is None or lang in languages) for lang, score in said], pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)
