@@ -27,6 +27,11 @@ def vertex(key: Column | str, kind: str) -> Column:
     return key.cast("bigint") * STRIDE + KINDS[kind]
 
 
+def micros(column: str) -> Column:
+    """Microseconds since 1970 of a timestamp without zone, whatever the session's zone."""
+    return F.expr(f"timestampdiff(MICROSECOND, TIMESTAMP_NTZ'1970-01-01 00:00:00', {column})")
+
+
 def edges(df: DataFrame, src: Column, dst: Column) -> DataFrame:
     return df.select(src.cast("bigint").alias("src"), dst.cast("bigint").alias("dst"))
 
@@ -115,7 +120,7 @@ def user_next(spark: SparkSession, d: str) -> DataFrame:
 
 
 def user_hour(spark: SparkSession, d: str) -> DataFrame:
-    hour = F.floor(F.unix_micros("ts") / 3_600_000_000)
+    hour = F.floor(micros("ts") / 3_600_000_000)
     return symmetrize(edges(table(spark, d, "events"), vertex("user_id", "user"), vertex(hour, "hour")))
 
 
