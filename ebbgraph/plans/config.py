@@ -102,6 +102,7 @@ class RunConfig:
     volumes: list[str] | None = None
     #: Frontiers and visited sets up to so many rows are broadcast; larger ones are shuffled.
     broadcast_rows: int = 1_000_000
+    #: Once so few edges are live, one task finishes all levels that are left, without parents; None: never.
+    tail_edges: int | None = None
     max_level: int | None = None
     targets: list[int] | None = None
-    keep_parents: bool = False

@@ -21,6 +21,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..functions.arrow import tail_levels
 from .config import RunConfig
 from .store import Entry, GenerationStore, ResidualWriter, remove
 
@@ -60,13 +61,15 @@ class _Levels:
         return self.spark.read.schema(self.schema).parquet(*self.paths)
 
     def merge(self, every: int = 32) -> None:
+        """The newest level stays by itself: it is the frontier."""
         if len(self.paths) > every:
+            *old, newest = self.paths
             path = f"{self.root}/levels/{self.turn}"
             self.turn += 1
-            self.all().write.mode("overwrite").parquet(path)
-            for p in self.paths:
+            self.spark.read.schema(self.schema).parquet(*old).write.mode("overwrite").parquet(path)
+            for p in old:
                 remove(self.spark, p)
-            self.paths = [path]
+            self.paths = [path, newest]
 
 
 def lay_out(edges: DataFrame, cfg: RunConfig, store: GenerationStore) -> tuple[DataFrame, dict[int, int]]:
@@ -165,6 +168,15 @@ def trim_bfs(edges: DataFrame, roots: list[int], cfg: RunConfig | None = None) -
             active = sorted(p for p in live if p in census)
         else:
             active = sorted(live)
+        if cfg.tail_edges and i and sum(live.values()) <= cfg.tail_edges and cfg.max_level is None and not targets:
+            lists, seen = store.read(sorted(live)), levels.all().select(F.col("v").alias("dst"))
+            if lists is not None:
+                rest = tail_levels(lists.join(seen, "dst", "left_anti").select("src", "dst"), frontier.select("v"), i, cfg.tail_edges)
+                known, found = enter(rest.select("v", F.col("level").cast("int").alias("level"), F.lit(None).cast("bigint").alias("parent"), cfg.layout.of(F.col("v")).alias("sp")))
+                new = sum(n for n, _ in found.values())
+                blank = dict.fromkeys(("residual_out", "cancelled", "edges_dropped", "parts_skipped"), 0)
+                rows.append(blank | {"iteration": i, "frontier": sum(n for n, _ in census.values()), "edges_in": sum(live.values()), "updates_out": sum(e for _, e in census.values()) + sum(e for _, e in found.values()), "residual_committed": False, "new_visited": new, "parts_active": len(live), "vertex_reads": visited_rows, "vertex_writes": new, "wall_ms": int(1000 * (time.time() - began))})
+            break
         read = sum(live[p] for p in active)
         sent = sum(e for _, e in census.values())
         for p, (_, e) in census.items():

@@ -75,7 +75,7 @@ def catalogue() -> dict[str, tuple[Query, str]]:
     always = TrimPolicy.always()
     for g in GRAPHS:
         add(f"graph_{g}", lambda s, d, g=g: build(s, d, g).select("src", "dst"), f"SELECT CAST(src AS BIGINT) AS src, CAST(dst AS BIGINT) AS dst FROM ({sql.EDGES[g]})")
-        add(f"bfs_hist_{g}", lambda s, d, g=g: apps.level_histogram(traverse(s, d, g).vertices), sql.histogram(g))
+        add(f"bfs_hist_{g}", lambda s, d, g=g: apps.level_histogram(traverse(s, d, g, tail_edges=20_000).vertices), sql.histogram(g))
     for g in ("order_part", "cust_order_part", "star_und", "star_dag", "part_next", "user_hour", "order_chain", "knn", "rmat10"):
         add(f"bfs_levels_{g}", lambda s, d, g=g: traverse(s, d, g).vertices.select("v", "level"), sql.levels(g))
     for g in ("order_part", "star_und", "part_next"):
