@@ -34,6 +34,13 @@ def _array(values: list[float]) -> Column:
     return F.from_json(F.lit(json.dumps(values)), "array<double>")
 
 
+def _settled(df: DataFrame, **columns: Column) -> DataFrame:
+    """Adds columns that the optimizer never copies into the expressions above them, so each is worked out once a row."""
+    for name, value in columns.items():
+        df = df.select(*[c for c in df.columns if c != name], F.explode(F.array(value)).alias(name))
+    return df
+
+
 def words(text: str = "text") -> Column:
     return F.filter(F.split(F.coalesce(F.col(text), F.lit("")), _WORDS), lambda w: w != "")
 
@@ -74,16 +81,18 @@ def posteriors(docs: DataFrame, model: dict[str, tuple[float, list[float]]], buc
     has the prior.
     """
     names = sorted(model)
-    parsed = docs.withColumn("slots", _slots(words(), buckets))
+    parsed = _settled(docs, slots=_slots(words(), buckets))
     weights = [_array(model[k][1]) for k in names]
     tokens = F.size("slots")
 
     def evidence(weight: Column) -> Column:
         return F.aggregate("slots", F.lit(0.0), lambda a, s: a + F.get(weight, s)) / F.sqrt(F.greatest(tokens, F.lit(1)))
 
-    scores = F.array(*[F.lit(model[k][0]) + evidence(w) for k, w in zip(names, weights)])
-    raised = parsed.withColumn("tokens", tokens.cast("bigint")).withColumn("score", scores).withColumn("posterior", F.transform("score", lambda x: F.exp(x - F.array_max("score"))))
-    return raised.withColumn("posterior", F.transform("posterior", lambda x: x / F.aggregate("posterior", F.lit(0.0), lambda a, b: a + b))).drop("slots", "score")
+    scored = _settled(parsed.withColumn("tokens", tokens.cast("bigint")), score=F.array(*[F.lit(model[k][0]) + evidence(w) for k, w in zip(names, weights)]))
+    top = _settled(scored, top=F.array_max("score"))
+    raised = _settled(top, raised=F.transform("score", lambda x: F.exp(x - F.col("top"))))
+    whole = _settled(raised, whole=F.aggregate("raised", F.lit(0.0), lambda a, b: a + b))
+    return _settled(whole, posterior=F.transform("raised", lambda x: x / F.col("whole"))).drop("slots", "score", "top", "raised", "whole")
 
 
 def _inverse(m: list[list[float]]) -> list[list[float]]:
@@ -189,11 +198,11 @@ def mix(docs: DataFrame, labels: DataFrame, weights: dict[str, float] | None = N
     else:
         targets = [t * (scale or {}).get(k, 1.0) for k, t in zip(names, told)]
     steps, _, _ = fit_rates(small, targets, scratch=scratch, **options)
-    rated = members.select(
+    rated = _settled(members, mix_state=rate_state(steps, natural_state())).select(
         *[F.col(spare[c]).alias(c) for c in docs.columns],
         F.col("tokens").alias("mix_tokens"),
         F.map_from_arrays(F.array(*[F.lit(k) for k in names]), "posterior").alias("mix_posterior"),
-        rate_state(steps, natural_state())["r"].alias("mix_rate"),
+        F.col("mix_state")["r"].alias("mix_rate"),
     )
     return rated
 
@@ -207,4 +216,4 @@ def draw(mixed: DataFrame, key: str = "doc_id", keep_from: float = 0.5) -> DataF
     rate = F.col("mix_rate")
     luck = F.shiftrightunsigned(F.xxhash64(F.lit("mixing"), F.col(key)), 11).cast("double") / float(1 << 53)
     times = F.when((rate >= keep_from) & (rate < 1), F.lit(1)).otherwise(F.floor(rate) + (luck < rate - F.floor(rate)).cast("int")).cast("int")
-    return mixed.withColumn("mix_copy", times).where("mix_copy > 0").withColumn("mix_copy", F.explode(F.sequence(F.lit(1), F.col("mix_copy"))))
+    return _settled(mixed, mix_copy=times).where("mix_copy > 0").withColumn("mix_copy", F.explode(F.sequence(F.lit(1), F.col("mix_copy"))))
