@@ -9,10 +9,10 @@ import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.types import LongType
+from pyspark.sql.types import DoubleType, LongType, StructType
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def degree_entropy(degree: pd.Series) -> float:
     """Entropy in bits of the shares of a group's degrees."""
     share = degree[degree > 0] / max(1, degree.sum())
@@ -25,7 +25,7 @@ def pack_id(key: pd.Series, kind: pd.Series) -> pd.Series:
     return key * 16 + kind
 
 
-@F.udtf(returnType="step bigint, v bigint")
+@F.udtf(returnType=StructType().add("step", LongType()).add("v", LongType()))
 class WalkPath:
     """Expands a map from vertex to parent into the walk from ``v`` back to a root."""
 

@@ -196,10 +196,11 @@ def trim_bfs(edges: DataFrame, roots: list[int], cfg: RunConfig | None = None) -
             store.manifest.cancelled(i + 1, refused)
             for g in range(cfg.write_groups):
                 group = wanted[g :: cfg.write_groups]
-                if not group:
+                source = store.read(group)
+                if source is None:
                     continue
                 path = f"{store.root(i + 1)}/edges/gen={i + 1}/group={g}"
-                own = residual(store.read(group), frontier, visited, rule, small_f if rule == "frontier" else small_v)
+                own = residual(source, frontier, visited, rule, small_f if rule == "frontier" else small_v)
                 if rule == "both_ends":
                     own = own.persist()
                     found = {r[0]: r[1] for r in own.groupBy("sp").count().collect()}
