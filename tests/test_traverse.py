@@ -130,7 +130,7 @@ def test_trimming_reads_less_and_data_shrinks(golden):
 
 def test_layouts_and_sizes(spark):
     df = spark.range(0, 960)
-    for layout in (layout_mod(4, 16), layout_kind_mod(2), layout_range(3, 320), layout_hash(5)):
+    for layout in (layout_mod(4, 16), layout_kind_mod(2, kinds=16), layout_range(3, 320), layout_hash(5)):
         counts = {r[0]: r[1] for r in df.groupBy(layout.of(df.id)).count().collect()}
         assert all(0 <= p < layout.parts for p in counts)
     assert choose_parts(1000, 12, 4000) == 3
