@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..sources.graphs import micros, table
@@ -49,17 +49,19 @@ def catalogue() -> dict[str, tuple[Query, str]]:
         return lambda s, d: table(s, d, name)
 
     li, od, cu, ev, su, em, pg = (t(x) for x in ("lineitem", "orders", "customer", "events", "supplier", "embeddings", "pages"))
-    n = F.count("*").alias("n")
+    def n() -> Column:
+        return F.count("*").alias("n")
+
     # projections and filters
     add("endpoints", lambda s, d: li(s, d).select(F.col("l_orderkey").alias("src"), F.col("l_partkey").alias("dst")), "SELECT l_orderkey AS src, l_partkey AS dst FROM lineitem")
-    add("filter_range", lambda s, d: li(s, d).where(F.col("l_quantity").between(10, 20) & F.col("l_returnflag").isin("A", "R")).groupBy("l_returnflag").agg(n), "SELECT l_returnflag, count(*) AS n FROM lineitem WHERE l_quantity BETWEEN 10 AND 20 AND l_returnflag IN ('A','R') GROUP BY 1")
+    add("filter_range", lambda s, d: li(s, d).where(F.col("l_quantity").between(10, 20) & F.col("l_returnflag").isin("A", "R")).groupBy("l_returnflag").agg(n()), "SELECT l_returnflag, count(*) AS n FROM lineitem WHERE l_quantity BETWEEN 10 AND 20 AND l_returnflag IN ('A','R') GROUP BY 1")
     add("filter_like", lambda s, d: cu(s, d).where(F.col("c_name").like("%1%") & ~F.col("c_mktsegment").rlike("^B")).select("c_custkey"), "SELECT c_custkey FROM customer WHERE c_name LIKE '%1%' AND NOT regexp_matches(c_mktsegment, '^B')")
     add("case_null", lambda s, d: od(s, d).select("o_orderkey", F.when(F.col("o_totalprice") > 100000, "big").when(F.col("o_totalprice") > 10000, "mid").otherwise("small").alias("size"), F.nullif(F.col("o_orderstatus"), F.lit("O")).alias("status")), "SELECT o_orderkey, CASE WHEN o_totalprice > 100000 THEN 'big' WHEN o_totalprice > 10000 THEN 'mid' ELSE 'small' END AS size, nullif(o_orderstatus, 'O') AS status FROM orders")
     add("sample_edges", lambda s, d: li(s, d).where(F.pmod("l_orderkey", F.lit(100)) < 10).select("l_orderkey", "l_partkey"), "SELECT l_orderkey, l_partkey FROM lineitem WHERE l_orderkey % 100 < 10")
     add("induced", lambda s, d: li(s, d).select(F.col("l_orderkey").alias("src"), F.col("l_partkey").alias("dst")).join(od(s, d).where("o_orderstatus = 'F'").select(F.col("o_orderkey").alias("src")), "src", "left_semi").join(t("part")(s, d).where("p_size < 10").select(F.col("p_partkey").alias("dst")), "dst", "left_semi").select("src", "dst"), "SELECT l_orderkey AS src, l_partkey AS dst FROM lineitem WHERE l_orderkey IN (SELECT o_orderkey FROM orders WHERE o_orderstatus = 'F') AND l_partkey IN (SELECT p_partkey FROM part WHERE p_size < 10)")
     # joins
-    add("join_broadcast", lambda s, d: cu(s, d).join(F.broadcast(t("nation")(s, d)), F.col("c_nationkey") == F.col("n_nationkey")).groupBy("n_name").agg(n), "SELECT n_name, count(*) AS n FROM customer JOIN nation ON c_nationkey = n_nationkey GROUP BY 1")
-    add("join_shuffle_hash", lambda s, d: od(s, d).hint("shuffle_hash").join(cu(s, d), F.col("o_custkey") == F.col("c_custkey")).groupBy("c_mktsegment").agg(n), "SELECT c_mktsegment, count(*) AS n FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY 1")
+    add("join_broadcast", lambda s, d: cu(s, d).join(F.broadcast(t("nation")(s, d)), F.col("c_nationkey") == F.col("n_nationkey")).groupBy("n_name").agg(n()), "SELECT n_name, count(*) AS n FROM customer JOIN nation ON c_nationkey = n_nationkey GROUP BY 1")
+    add("join_shuffle_hash", lambda s, d: od(s, d).hint("shuffle_hash").join(cu(s, d), F.col("o_custkey") == F.col("c_custkey")).groupBy("c_mktsegment").agg(n()), "SELECT c_mktsegment, count(*) AS n FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY 1")
     add("join_semi", lambda s, d: od(s, d).join(li(s, d), F.col("o_orderkey") == F.col("l_orderkey"), "left_semi").select("o_orderkey"), "SELECT o_orderkey FROM orders WHERE o_orderkey IN (SELECT l_orderkey FROM lineitem)")
     add("join_anti", lambda s, d: od(s, d).join(li(s, d), F.col("o_orderkey") == F.col("l_orderkey"), "left_anti").select("o_orderkey"), "SELECT o_orderkey FROM orders WHERE o_orderkey NOT IN (SELECT l_orderkey FROM lineitem)")
     per_order = lambda s, d: li(s, d).groupBy("l_orderkey").agg(F.count("*").alias("lines"))
@@ -74,40 +76,40 @@ def catalogue() -> dict[str, tuple[Query, str]]:
         add(f"join_{how}", lambda s, d, how=how: full(s, d, how), f"SELECT k, j FROM (SELECT o_orderkey AS k FROM orders WHERE o_orderkey < 200) {word} JOIN (SELECT DISTINCT l_orderkey AS j FROM lineitem WHERE l_orderkey BETWEEN 100 AND 300) ON k = j")
     add("join_null_safe", lambda s, d: od(s, d).select("o_orderkey", F.nullif(F.col("o_orderstatus"), F.lit("O")).alias("x")).join(s.createDataFrame([(None,), ("F",)], "y string"), F.col("x").eqNullSafe(F.col("y"))).select("o_orderkey", "y"), "SELECT o_orderkey, y FROM (SELECT o_orderkey, nullif(o_orderstatus, 'O') AS x FROM orders) JOIN (VALUES (NULL), ('F')) t(y) ON x IS NOT DISTINCT FROM y")
     pair = lambda s, d: li(s, d).select("l_orderkey", F.col("l_partkey").alias("a")).distinct().join(li(s, d).select("l_orderkey", F.col("l_partkey").alias("b")).distinct(), "l_orderkey").where("a < b")
-    add("join_self_pairs", lambda s, d: pair(s, d).groupBy("a", "b").agg(n), "SELECT a, b, count(*) AS n FROM (SELECT DISTINCT l_orderkey, l_partkey AS a FROM lineitem) JOIN (SELECT DISTINCT l_orderkey, l_partkey AS b FROM lineitem) USING (l_orderkey) WHERE a < b GROUP BY a, b")
+    add("join_self_pairs", lambda s, d: pair(s, d).groupBy("a", "b").agg(n()), "SELECT a, b, count(*) AS n FROM (SELECT DISTINCT l_orderkey, l_partkey AS a FROM lineitem) JOIN (SELECT DISTINCT l_orderkey, l_partkey AS b FROM lineitem) USING (l_orderkey) WHERE a < b GROUP BY a, b")
     star = lambda s, d: cu(s, d).join(od(s, d), F.col("c_custkey") == F.col("o_custkey")).join(li(s, d), F.col("o_orderkey") == F.col("l_orderkey")).join(su(s, d), F.col("l_suppkey") == F.col("s_suppkey"))
-    add("join_star", lambda s, d: star(s, d).groupBy("c_nationkey", "s_nationkey").agg(n), "SELECT c_nationkey, s_nationkey, count(*) AS n FROM customer JOIN orders ON c_custkey = o_custkey JOIN lineitem ON o_orderkey = l_orderkey JOIN supplier ON l_suppkey = s_suppkey GROUP BY 1, 2")
+    add("join_star", lambda s, d: star(s, d).groupBy("c_nationkey", "s_nationkey").agg(n()), "SELECT c_nationkey, s_nationkey, count(*) AS n FROM customer JOIN orders ON c_custkey = o_custkey JOIN lineitem ON o_orderkey = l_orderkey JOIN supplier ON l_suppkey = s_suppkey GROUP BY 1, 2")
     add("join_range_within", lambda s, d: within(ev(s, d), 3600), "SELECT a.event_id AS src, b.event_id AS dst FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_id < b.event_id AND abs(epoch_us(a.ts) - epoch_us(b.ts)) <= 3600000000")
     clicks, buys = ("click", "purchase")
     kinds = lambda s, d, k: ev(s, d).where(F.col("event_type") == k)
     add("join_asof", lambda s, d: asof_join(kinds(s, d, buys).select("user_id", "ts", "event_id"), kinds(s, d, clicks).select("user_id", "ts", "value"), "user_id", "ts", "value", "last_value").select("event_id", "last_value"), f"SELECT a.event_id, b.value AS last_value FROM (SELECT * FROM events WHERE event_type = '{buys}') a ASOF LEFT JOIN (SELECT * FROM events WHERE event_type = '{clicks}') b ON a.user_id = b.user_id AND a.ts >= b.ts")
     add("join_lateral", lambda s, d: em(s, d).select("vec_id", F.posexplode(F.slice("embedding", 1, 3)).alias("pos", "x")).select("vec_id", F.col("pos").cast("bigint").alias("pos"), F.col("x").cast("double").alias("x")), "SELECT vec_id, CAST(i - 1 AS BIGINT) AS pos, CAST(embedding[i] AS DOUBLE) AS x FROM embeddings, range(1, 4) r(i)")
     # aggregations
-    add("agg_basic", lambda s, d: li(s, d).groupBy("l_returnflag", "l_linestatus").agg(n, F.sum("l_quantity").alias("quantity"), F.min("l_partkey").alias("lo"), F.max("l_partkey").alias("hi"), F.count_if(F.col("l_discount") > 0.05).alias("discounted")), "SELECT l_returnflag, l_linestatus, count(*) AS n, sum(l_quantity) AS quantity, min(l_partkey) AS lo, max(l_partkey) AS hi, count_if(l_discount > 0.05) AS discounted FROM lineitem GROUP BY 1, 2")
+    add("agg_basic", lambda s, d: li(s, d).groupBy("l_returnflag", "l_linestatus").agg(n(), F.sum("l_quantity").alias("quantity"), F.min("l_partkey").alias("lo"), F.max("l_partkey").alias("hi"), F.count_if(F.col("l_discount") > 0.05).alias("discounted")), "SELECT l_returnflag, l_linestatus, count(*) AS n, sum(l_quantity) AS quantity, min(l_partkey) AS lo, max(l_partkey) AS hi, count_if(l_discount > 0.05) AS discounted FROM lineitem GROUP BY 1, 2")
     add("agg_distinct", lambda s, d: li(s, d).groupBy("l_linenumber").agg(F.count_distinct("l_partkey").alias("parts"), F.count_distinct("l_suppkey").alias("suppliers")), "SELECT l_linenumber, count(DISTINCT l_partkey) AS parts, count(DISTINCT l_suppkey) AS suppliers FROM lineitem GROUP BY 1")
-    add("agg_rollup", lambda s, d: od(s, d).rollup("o_orderstatus", "o_orderpriority").agg(n), "SELECT o_orderstatus, o_orderpriority, count(*) AS n FROM orders GROUP BY ROLLUP (o_orderstatus, o_orderpriority)")
-    add("agg_cube", lambda s, d: od(s, d).cube("o_orderstatus", "o_orderpriority").agg(n, F.grouping_id().alias("g")), "SELECT o_orderstatus, o_orderpriority, count(*) AS n, CAST(grouping_id(o_orderstatus, o_orderpriority) AS BIGINT) AS g FROM orders GROUP BY CUBE (o_orderstatus, o_orderpriority)")
+    add("agg_rollup", lambda s, d: od(s, d).rollup("o_orderstatus", "o_orderpriority").agg(n()), "SELECT o_orderstatus, o_orderpriority, count(*) AS n FROM orders GROUP BY ROLLUP (o_orderstatus, o_orderpriority)")
+    add("agg_cube", lambda s, d: od(s, d).cube("o_orderstatus", "o_orderpriority").agg(n(), F.grouping_id().alias("g")), "SELECT o_orderstatus, o_orderpriority, count(*) AS n, CAST(grouping_id(o_orderstatus, o_orderpriority) AS BIGINT) AS g FROM orders GROUP BY CUBE (o_orderstatus, o_orderpriority)")
     add("agg_pivot", lambda s, d: od(s, d).groupBy("o_orderpriority").pivot("o_orderstatus", ["F", "O", "P"]).agg(F.count(F.lit(1))).na.fill(0), "SELECT o_orderpriority, count_if(o_orderstatus = 'F') AS F, count_if(o_orderstatus = 'O') AS O, count_if(o_orderstatus = 'P') AS P FROM orders GROUP BY 1")
     add("agg_unpivot", lambda s, d: su(s, d).select(F.col("s_suppkey").alias("k"), F.col("s_nationkey").cast("bigint").alias("nation"), F.col("s_suppkey").alias("own")).unpivot("k", ["nation", "own"], "what", "value"), "SELECT s_suppkey AS k, 'nation' AS what, CAST(s_nationkey AS BIGINT) AS value FROM supplier UNION ALL SELECT s_suppkey, 'own', s_suppkey FROM supplier")
     add("agg_collect", lambda s, d: li(s, d).groupBy("l_orderkey").agg(F.array_join(F.array_sort(F.collect_set("l_partkey")).cast("array<string>"), ",").alias("parts")), "SELECT l_orderkey, array_to_string(list_sort(list(DISTINCT l_partkey)), ',') AS parts FROM lineitem GROUP BY 1")
-    add("agg_having_hubs", lambda s, d: li(s, d).groupBy("l_partkey").agg(n).where("n > 40"), "SELECT l_partkey, count(*) AS n FROM lineitem GROUP BY 1 HAVING count(*) > 40")
+    add("agg_having_hubs", lambda s, d: li(s, d).groupBy("l_partkey").agg(n()).where("n > 40"), "SELECT l_partkey, count(*) AS n FROM lineitem GROUP BY 1 HAVING count(*) > 40")
     add("agg_max_by", lambda s, d: od(s, d).groupBy("o_custkey").agg(F.max_by("o_orderkey", F.struct("o_totalprice", "o_orderkey")).alias("dearest"), F.bool_or(F.col("o_orderstatus") == "F").alias("any_f")), "SELECT o_custkey, arg_max(o_orderkey, (o_totalprice, o_orderkey)) AS dearest, bool_or(o_orderstatus = 'F') AS any_f FROM orders GROUP BY 1")
     add("agg_percentile", lambda s, d: li(s, d).groupBy("l_returnflag").agg(F.percentile("l_quantity", 0.5).alias("median"), F.round(F.stddev("l_quantity"), 6).alias("sd")), "SELECT l_returnflag, quantile_cont(l_quantity, 0.5) AS median, round(stddev(l_quantity), 6) AS sd FROM lineitem GROUP BY 1")
     add("agg_bitmap", lambda s, d: li(s, d).groupBy(F.expr("bitmap_bucket_number(l_partkey)").alias("bucket")).agg(F.expr("bitmap_count(bitmap_construct_agg(bitmap_bit_position(l_partkey)))").alias("n")).groupBy().agg(F.sum("n").alias("n")), "SELECT CAST(count(DISTINCT l_partkey) AS BIGINT) AS n FROM lineitem")
     add("agg_salted", lambda s, d: salted_sum(ev(s, d).select("event_type", F.col("user_id").alias("x"), "event_id"), "event_type", "x"), "SELECT event_type, CAST(sum(user_id) AS BIGINT) AS total FROM events GROUP BY 1")
     # windows
-    deg = lambda s, d: li(s, d).groupBy("l_partkey").agg(n)
-    w = Window.partitionBy(F.pmod("l_partkey", F.lit(16))).orderBy(F.desc("n"), "l_partkey")
-    add("window_ranks", lambda s, d: deg(s, d).select("l_partkey", F.row_number().over(w).cast("bigint").alias("rn"), F.ntile(4).over(w).cast("bigint").alias("quarter")), "SELECT l_partkey, row_number() OVER w AS rn, ntile(4) OVER w AS quarter FROM (SELECT l_partkey, count(*) AS n FROM lineitem GROUP BY 1) WINDOW w AS (PARTITION BY l_partkey % 16 ORDER BY n DESC, l_partkey)")
-    by_n = Window.partitionBy(F.pmod("l_partkey", F.lit(16))).orderBy(F.desc("n"))
-    add("window_dense", lambda s, d: deg(s, d).select("l_partkey", F.rank().over(by_n).cast("bigint").alias("r"), F.dense_rank().over(by_n).cast("bigint").alias("dr"), F.round(F.percent_rank().over(by_n), 6).alias("pr"), F.round(F.cume_dist().over(by_n), 6).alias("cd")), "SELECT l_partkey, rank() OVER w AS r, dense_rank() OVER w AS dr, round(percent_rank() OVER w, 6) AS pr, round(cume_dist() OVER w, 6) AS cd FROM (SELECT l_partkey, count(*) AS n FROM lineitem GROUP BY 1) WINDOW w AS (PARTITION BY l_partkey % 16 ORDER BY n DESC)")
-    u = Window.partitionBy("user_id").orderBy("ts", "event_id")
-    add("window_lead_lag", lambda s, d: ev(s, d).select("event_id", F.lead("event_id").over(u).alias("next"), F.lag("event_id", 2).over(u).alias("before2")), "SELECT event_id, lead(event_id) OVER w AS next, lag(event_id, 2) OVER w AS before2 FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")
-    add("window_running", lambda s, d: ev(s, d).select("event_id", F.sum("user_id").over(u.rowsBetween(Window.unboundedPreceding, -1)).alias("before"), F.count("*").over(u.rowsBetween(-1, 1)).alias("around")), "SELECT event_id, CAST(sum(user_id) OVER (w ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS BIGINT) AS before, count(*) OVER (w ROWS BETWEEN 1 PRECEDING AND 1 FOLLOWING) AS around FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")
-    hour = Window.partitionBy("user_id").orderBy("sec").rangeBetween(-3600, 0)
-    add("window_range", lambda s, d: ev(s, d).withColumn("sec", F.floor(micros("ts") / 1_000_000)).select("event_id", F.count("*").over(hour).alias("last_hour")), "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY epoch_us(ts) // 1000000 RANGE BETWEEN 3600 PRECEDING AND CURRENT ROW) AS last_hour FROM events")
-    whole = u.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-    add("window_first_last", lambda s, d: ev(s, d).select("event_id", F.first("event_id").over(whole).alias("first"), F.last("event_id").over(whole).alias("last"), F.nth_value("event_id", 2).over(whole).alias("second")), "SELECT event_id, first_value(event_id) OVER w AS first, last_value(event_id) OVER w AS last, nth_value(event_id, 2) OVER w AS second FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)")
+    deg = lambda s, d: li(s, d).groupBy("l_partkey").agg(n())
+    w = lambda: Window.partitionBy(F.pmod("l_partkey", F.lit(16))).orderBy(F.desc("n"), "l_partkey")
+    add("window_ranks", lambda s, d: deg(s, d).select("l_partkey", F.row_number().over(w()).cast("bigint").alias("rn"), F.ntile(4).over(w()).cast("bigint").alias("quarter")), "SELECT l_partkey, row_number() OVER w AS rn, ntile(4) OVER w AS quarter FROM (SELECT l_partkey, count(*) AS n FROM lineitem GROUP BY 1) WINDOW w AS (PARTITION BY l_partkey % 16 ORDER BY n DESC, l_partkey)")
+    by_n = lambda: Window.partitionBy(F.pmod("l_partkey", F.lit(16))).orderBy(F.desc("n"))
+    add("window_dense", lambda s, d: deg(s, d).select("l_partkey", F.rank().over(by_n()).cast("bigint").alias("r"), F.dense_rank().over(by_n()).cast("bigint").alias("dr"), F.round(F.percent_rank().over(by_n()), 6).alias("pr"), F.round(F.cume_dist().over(by_n()), 6).alias("cd")), "SELECT l_partkey, rank() OVER w AS r, dense_rank() OVER w AS dr, round(percent_rank() OVER w, 6) AS pr, round(cume_dist() OVER w, 6) AS cd FROM (SELECT l_partkey, count(*) AS n FROM lineitem GROUP BY 1) WINDOW w AS (PARTITION BY l_partkey % 16 ORDER BY n DESC)")
+    u = lambda: Window.partitionBy("user_id").orderBy("ts", "event_id")
+    add("window_lead_lag", lambda s, d: ev(s, d).select("event_id", F.lead("event_id").over(u()).alias("next"), F.lag("event_id", 2).over(u()).alias("before2")), "SELECT event_id, lead(event_id) OVER w AS next, lag(event_id, 2) OVER w AS before2 FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")
+    add("window_running", lambda s, d: ev(s, d).select("event_id", F.sum("user_id").over(u().rowsBetween(Window.unboundedPreceding, -1)).alias("before"), F.count("*").over(u().rowsBetween(-1, 1)).alias("around")), "SELECT event_id, CAST(sum(user_id) OVER (w ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS BIGINT) AS before, count(*) OVER (w ROWS BETWEEN 1 PRECEDING AND 1 FOLLOWING) AS around FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")
+    hour = lambda: Window.partitionBy("user_id").orderBy("sec").rangeBetween(-3600, 0)
+    add("window_range", lambda s, d: ev(s, d).withColumn("sec", F.floor(micros("ts") / 1_000_000)).select("event_id", F.count("*").over(hour()).alias("last_hour")), "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY epoch_us(ts) // 1000000 RANGE BETWEEN 3600 PRECEDING AND CURRENT ROW) AS last_hour FROM events")
+    whole = lambda: u().rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    add("window_first_last", lambda s, d: ev(s, d).select("event_id", F.first("event_id").over(whole()).alias("first"), F.last("event_id").over(whole()).alias("last"), F.nth_value("event_id", 2).over(whole()).alias("second")), "SELECT event_id, first_value(event_id) OVER w AS first, last_value(event_id) OVER w AS last, nth_value(event_id, 2) OVER w AS second FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)")
     # sorts, limits, top k
     add("top_hubs", lambda s, d: deg(s, d).orderBy(F.desc("n"), "l_partkey").limit(10), "SELECT l_partkey, count(*) AS n FROM lineitem GROUP BY 1 ORDER BY n DESC, l_partkey LIMIT 10")
     add("limit_offset", lambda s, d: od(s, d).select("o_orderkey").orderBy("o_orderkey").offset(5).limit(7), "SELECT o_orderkey FROM orders ORDER BY o_orderkey LIMIT 7 OFFSET 5")
