@@ -30,104 +30,101 @@ import numpy as np
 MAGIC = b"TKB1"
 HEAD = "<4sIIIII"
 HEAD_SIZE = struct.calcsize(HEAD)
-BLOCK_IDS = 1 << 18
-LANES = 2048
+BLOCK_IDS = 1 << 19
+LANES = 4096
 _BITS2 = 18
 _RENEW = 8
 _GAIN = 24
+# a position in the mixture has 36 bits: 14 for its three parts, 22 for the ids by order 0
+_PARTS, _ORDER0 = 14, 22
 _U = np.uint64
-_LOW32 = _U((1 << 32) - 1)
 _TOP = _U(1 << 48)
-_BOTTOM = _U(1 << 32)
-_16, _48 = _U(16), _U(48)
+_LEAST = _U(1 << 40)
+_LEAST_MASK = _U((1 << 40) - 1)
+_16, _48, _SCALE = _U(16), _U(48), _U(_PARTS + _ORDER0)
 
 
 class _Model:
-    """Shared, adaptive state of one block."""
+    """Shared, adaptive state of one block. A table entry is ``4 * id + confidence``."""
 
     def __init__(self, vocabulary: int) -> None:
         self.vocabulary = vocabulary
-        self.next2 = np.zeros(1 << _BITS2, np.int32)
-        self.sure2 = np.zeros(1 << _BITS2, np.int8)
-        self.next1 = np.zeros(vocabulary, np.int32)
-        self.sure1 = np.zeros(vocabulary, np.int8)
+        self.after2 = np.zeros(1 << _BITS2, np.int64)
+        self.after1 = np.zeros(vocabulary, np.int64)
         self.weights = np.tile(np.array([2, 1, 4], np.int64), (32, 1))
         self.seen = np.ones(vocabulary, np.int64)
         self.fresh: list[np.ndarray] = []
+        self.below = np.zeros(vocabulary + 1, np.int64)
+        self.every = np.arange(vocabulary + 1)
+        self.step = 0
         self.renew()
 
     def renew(self) -> None:
+        """Order 0: the counts so far, scaled to 22 bits with room for every id."""
         if self.fresh:
             self.seen += _GAIN * np.bincount(np.concatenate(self.fresh), minlength=self.vocabulary)
             self.fresh = []
-        self.below = np.zeros(self.vocabulary + 1, np.int64)
         np.cumsum(self.seen, out=self.below[1:])
-        self.below64 = self.below.astype(_U)
-        self.total = _U(int(self.below[-1]))
+        self.low0 = self.below * ((1 << _ORDER0) - self.vocabulary) // int(self.below[-1]) + self.every
+        w = self.weights
+        whole = w.sum(axis=1)
+        room = (1 << _PARTS) - 48
+        one = np.maximum(w[:, 0] * room // whole, 16)
+        self.cut1 = one
+        self.cut2 = one + np.maximum(w[:, 1] * room // whole, 16)
 
     def predict(self, last2: np.ndarray, last1: np.ndarray) -> None:
-        """Sets the predictions of a step and the scaled weights of its three outcomes (bounds of 16 bits)."""
+        """Looks both predictions up; sets where the parts of the mixture end, in units of 14 bits."""
         self.at2 = ((last2 * 0x9E3779B1 + last1 * 0x85EBCA6B) & 0xFFFFFFFF) >> (32 - _BITS2)
         self.at1 = last1
-        self.guess2, self.guess1 = self.next2[self.at2], self.next1[last1]
-        s2, s1 = self.sure2[self.at2], self.sure1[last1]
-        self.s2, self.s1 = s2, s1
-        self.context = (s2.astype(np.int64) << 3) | (s1 << 1) | (self.guess2 == self.guess1)
-        w = self.weights
-        whole = w.sum(axis=1)
-        one = np.maximum(w[:, 0] * 65000 // whole, 16)
-        two = np.maximum(w[:, 1] * 65000 // whole, 16)
-        self.bounds = np.stack([np.zeros(32, np.int64), one, one + two, np.full(32, 65536)], axis=1)
-
-    def learn(self, ids: np.ndarray, outcome: np.ndarray) -> None:
-        n = np.bincount(self.context * 3 + outcome, minlength=96).reshape(32, 3)
-        self.weights += 2 * n
-        large = self.weights.sum(axis=1) > 4096
-        if large.any():
-            self.weights[large] = (self.weights[large] >> 1) + 1
-        ok2, ok1 = ids == self.guess2, ids == self.guess1
-        self.sure2[self.at2] = np.where(ok2, np.minimum(self.s2 + 1, 3), self.s2 >> 1)
-        self.next2[self.at2] = np.where(ok2 | (self.s2 > 1), self.guess2, ids)
-        self.sure1[self.at1] = np.where(ok1, np.minimum(self.s1 + 1, 3), self.s1 >> 1)
-        self.next1[self.at1] = np.where(ok1 | (self.s1 > 1), self.guess1, ids)
+        self.e2, self.e1 = self.after2[self.at2], self.after1[last1]
+        self.guess2, self.guess1 = self.e2 >> 2, self.e1 >> 2
+        self.context = ((self.e2 & 3) << 3) | ((self.e1 & 3) << 1) | (self.guess2 == self.guess1)
+        self.end1, self.end2 = self.cut1[self.context], self.cut2[self.context]
+
+    def learn(self, ids: np.ndarray, hit2: np.ndarray, outcome: np.ndarray) -> None:
+        self.weights += 2 * np.bincount(self.context * 3 + outcome, minlength=96).reshape(32, 3)
+        for table, at, e, hit in ((self.after2, self.at2, self.e2, hit2), (self.after1, self.at1, self.e1, ids == self.guess1)):
+            sure = e & 3
+            table[at] = np.where(hit, e + (sure < 3), np.where(sure > 1, e - (sure >> 1) - (sure & 1), ids << 2))
+        self.step += 1
+        if self.step % _RENEW == 0 or self.step < 4:
+            large = self.weights.sum(axis=1) > 16384
+            if large.any():
+                self.weights[large] = (self.weights[large] >> 1) + 1
+            self.renew()
 
 
 class _Writer:
     def __init__(self, lanes: int, steps: int) -> None:
         self.low = np.zeros(lanes, _U)
         self.range = np.full(lanes, np.iinfo(_U).max, _U)
-        self.words = np.zeros((lanes, steps * 4 + 8), np.uint16)
+        self.words = np.zeros((lanes, steps * 3 + 8), np.uint16)
         self.count = np.zeros(lanes, np.int64)
 
-    def code(self, lanes, start: np.ndarray, size: np.ndarray, total) -> None:
-        """Narrows the range of ``lanes`` (None: all) to ``size`` of ``total`` from ``start``."""
-        low = self.low if lanes is None else self.low[lanes]
-        r = (self.range if lanes is None else self.range[lanes]) // total
-        low = low + r * start
-        r = r * size
-        ids = np.arange(len(low)) if lanes is None else lanes
-        same = (low ^ (low + r)) < _TOP
-        small = r < _BOTTOM
-        due = np.flatnonzero(same | small)
+    def code(self, n: int, start: np.ndarray, size: np.ndarray) -> None:
+        """Narrows the range of the first ``n`` lanes to ``size`` of 2^36 from ``start``."""
+        unit = self.range[:n] >> _SCALE
+        low = self.low[:n] + unit * start.view(_U)
+        r = unit * size.view(_U)
+        due = np.flatnonzero(((low ^ (low + r)) < _TOP) | (r < _LEAST))
         while len(due):
             a, b = low[due], r[due]
-            forced = ~((a ^ (a + b)) < _TOP)
-            b = np.where(forced, (~a + _U(1)) & _LOW32, b)
-            own = ids[due]
-            self.words[own, self.count[own]] = (a >> _48).astype(np.uint16)
-            self.count[own] += 1
+            forced = (a ^ (a + b)) >= _TOP
+            if forced.any():
+                b = np.where(forced, (~a + _U(1)) & _LEAST_MASK, b)
+            at = self.count[due]
+            self.words[due, at] = a >> _48
+            self.count[due] = at + 1
             a, b = a << _16, b << _16
             low[due], r[due] = a, b
-            due = due[((a ^ (a + b)) < _TOP) | (b < _BOTTOM)]
-        if lanes is None:
-            self.low, self.range = low, r
-        else:
-            self.low[lanes], self.range[lanes] = low, r
+            due = due[((a ^ (a + b)) < _TOP) | (b < _LEAST)]
+        self.low[:n], self.range[:n] = low, r
 
     def finish(self) -> tuple[np.ndarray, np.ndarray]:
-        last = self.low + _LOW32
+        last = self.low + _U((1 << 32) - 1)
         for shift in (_48, _U(32)):
-            self.words[np.arange(len(last)), self.count] = ((last >> shift) & _U(0xFFFF)).astype(np.uint16)
+            self.words[np.arange(len(last)), self.count] = (last >> shift) & _U(0xFFFF)
             self.count += 1
         kept = np.arange(self.words.shape[1])[None, :] < self.count[:, None]
         return self.count, self.words[kept]
@@ -138,52 +135,59 @@ class _Reader:
         lanes = len(counts)
         self.low = np.zeros(lanes, _U)
         self.range = np.full(lanes, np.iinfo(_U).max, _U)
-        self.words = np.append(words, 0).astype(_U)
-        self.at = np.concatenate([[0], np.cumsum(counts)[:-1]])
-        self.end = self.at + counts
+        # each lane is followed by two empty words, which is as far as the last ids look ahead
+        self.at = np.concatenate([[0], np.cumsum(counts + 2)[:-1]])
+        self.words = np.zeros(int((counts + 2).sum()) + 4, _U)
+        self.words[np.repeat(self.at - np.concatenate([[0], np.cumsum(counts)[:-1]]), counts) + np.arange(len(words))] = words
         self.value = np.zeros(lanes, _U)
-        every = np.arange(lanes)
         for _ in range(4):
-            self.value = (self.value << _16) | self.next(every)
-
-    def next(self, lanes: np.ndarray) -> np.ndarray:
-        at = self.at[lanes]
-        got = np.where(at < self.end[lanes], self.words[np.minimum(at, len(self.words) - 1)], _U(0))
-        self.at[lanes] = at + 1
-        return got
+            self.value = (self.value << _16) | self.words[self.at]
+            self.at += 1
 
-    def peek(self, lanes, total) -> np.ndarray:
-        low, r, v = (self.low, self.range, self.value) if lanes is None else (self.low[lanes], self.range[lanes], self.value[lanes])
-        self.unit = r // total
-        return np.minimum((v - low) // self.unit, total - _U(1))
+    def peek(self, n: int) -> np.ndarray:
+        """Places in the mixture of the first ``n`` lanes."""
+        self.unit = self.range[:n] >> _SCALE
+        return np.minimum((self.value[:n] - self.low[:n]) // self.unit, _U((1 << (_PARTS + _ORDER0)) - 1)).view(np.int64)
 
-    def take(self, lanes, start: np.ndarray, size: np.ndarray) -> None:
+    def take(self, n: int, start: np.ndarray, size: np.ndarray) -> None:
         """Follows the writer; uses the unit that ``peek`` has left."""
-        low, v = (self.low, self.value) if lanes is None else (self.low[lanes], self.value[lanes])
-        low = low + self.unit * start
-        r = self.unit * size
-        ids = np.arange(len(low)) if lanes is None else lanes
-        v = v.copy()
-        due = np.flatnonzero(((low ^ (low + r)) < _TOP) | (r < _BOTTOM))
+        low = self.low[:n] + self.unit * start.view(_U)
+        r = self.unit * size.view(_U)
+        v = self.value
+        due = np.flatnonzero(((low ^ (low + r)) < _TOP) | (r < _LEAST))
         while len(due):
             a, b = low[due], r[due]
-            forced = ~((a ^ (a + b)) < _TOP)
-            b = np.where(forced, (~a + _U(1)) & _LOW32, b)
-            v[due] = (v[due] << _16) | self.next(ids[due])
+            forced = (a ^ (a + b)) >= _TOP
+            if forced.any():
+                b = np.where(forced, (~a + _U(1)) & _LEAST_MASK, b)
+            at = self.at[due]
+            v[due] = (v[due] << _16) | self.words[at]
+            self.at[due] = at + 1
             a, b = a << _16, b << _16
             low[due], r[due] = a, b
-            due = due[((a ^ (a + b)) < _TOP) | (b < _BOTTOM)]
-        if lanes is None:
-            self.low, self.range, self.value = low, r, v
-        else:
-            self.low[lanes], self.range[lanes], self.value[lanes] = low, r, v
+            due = due[((a ^ (a + b)) < _TOP) | (b < _LEAST)]
+        self.low[:n], self.range[:n] = low, r
 
 
-def _shape(n: int, lanes: int) -> tuple[np.ndarray, int]:
-    """Lengths of the lanes, longest first, and the number of steps."""
+def _lanes(n: int) -> tuple[np.ndarray, int, int]:
+    """First places of the lanes, the number of steps, and how many lanes take part in the last one."""
+    lanes = int(np.clip(n // 64, 1, LANES))
     sizes = np.full(lanes, n // lanes, np.int64)
     sizes[: n % lanes] += 1
-    return sizes, int(sizes[0]) if n else 0
+    return np.concatenate([[0], np.cumsum(sizes)[:-1]]), int(sizes[0]), n % lanes or lanes
+
+
+def _intervals(model: _Model, outcome: np.ndarray, rest: np.ndarray, other: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Start and size in the mixture of each lane's id; ``other`` are the ids of the lanes ``rest``, coded by order 0."""
+    start = np.where(outcome == 0, 0, model.end1) << _ORDER0
+    size = np.where(outcome == 0, model.end1, model.end2 - model.end1) << _ORDER0
+    if len(rest):
+        end2 = model.end2[rest]
+        unit = (1 << _PARTS) - end2
+        low = model.low0[other]
+        start[rest] = (end2 << _ORDER0) + unit * low
+        size[rest] = unit * (model.low0[other + 1] - low)
+    return start, size
 
 
 def encode_ids(ids: np.ndarray) -> bytes:
@@ -192,34 +196,26 @@ def encode_ids(ids: np.ndarray) -> bytes:
     if not n:
         return struct.pack("<II", 0, 0)
     vocabulary = int(ids.max()) + 1
-    lanes = int(np.clip(n // 64, 1, LANES))
-    sizes, steps = _shape(n, lanes)
-    first = np.concatenate([[0], np.cumsum(sizes)[:-1]])
+    if vocabulary > 1 << 20:
+        raise ValueError("ids must be below 2^20")
+    first, steps, last = _lanes(n)
     ids = ids.astype(np.int64)
-    model, out = _Model(vocabulary), _Writer(lanes, steps)
-    last1 = last2 = np.zeros(lanes, np.int64)
+    model, out = _Model(vocabulary), _Writer(len(first), steps)
+    last1 = last2 = np.zeros(len(first), np.int64)
     for t in range(steps):
-        if t == steps - 1 and n % lanes:
-            live = n % lanes
-            last1, last2 = last1[:live], last2[:live]
-            first = first[:live]
-        x = ids[first + t]
-        model.predict(last2, last1)
-        outcome = np.where(x == model.guess2, 0, np.where(x == model.guess1, 1, 2))
-        lo = model.bounds[model.context, outcome]
-        hi = model.bounds[model.context, outcome + 1]
-        out.code(None if len(x) == lanes else np.arange(len(x)), lo.astype(_U), (hi - lo).astype(_U), _U(65536))
+        live = last if t == steps - 1 else len(first)
+        x = ids[first[:live] + t]
+        model.predict(last2[:live], last1[:live])
+        hit2 = x == model.guess2
+        outcome = np.where(hit2, 0, 2 - (x == model.guess1))
         rest = np.flatnonzero(outcome == 2)
-        if len(rest):
-            y = x[rest]
-            out.code(rest, model.below64[y], model.seen[y].astype(_U), model.total)
-            model.fresh.append(y)
-        model.learn(x, outcome)
-        if t % _RENEW == _RENEW - 1 or t < 4:
-            model.renew()
+        other = x[rest]
+        out.code(live, *_intervals(model, outcome, rest, other))
+        model.fresh.append(other)
+        model.learn(x, hit2, outcome)
         last2, last1 = last1, x
     counts, words = out.finish()
-    return struct.pack("<II", vocabulary, lanes) + counts.astype("<u4").tobytes() + words.astype("<u2").tobytes()
+    return struct.pack("<II", vocabulary, len(first)) + counts.astype("<u4").tobytes() + words.astype("<u2").tobytes()
 
 
 def decode_ids(payload: bytes, n: int) -> np.ndarray:
@@ -229,35 +225,26 @@ def decode_ids(payload: bytes, n: int) -> np.ndarray:
         return np.zeros(0, np.uint32)
     counts = np.frombuffer(payload, "<u4", lanes, 8).astype(np.int64)
     words = np.frombuffer(payload, "<u2", int(counts.sum()), 8 + 4 * lanes)
-    sizes, steps = _shape(n, lanes)
-    first = np.concatenate([[0], np.cumsum(sizes)[:-1]])
+    first, steps, last = _lanes(n)
     model, source = _Model(vocabulary), _Reader(counts, words)
     ids = np.zeros(n, np.int64)
     last1 = last2 = np.zeros(lanes, np.int64)
     for t in range(steps):
-        if t == steps - 1 and n % lanes:
-            live = n % lanes
-            last1, last2 = last1[:live], last2[:live]
-            first = first[:live]
-        every = None if len(first) == lanes else np.arange(len(first))
-        model.predict(last2, last1)
-        v = source.peek(every, _U(65536)).astype(np.int64)
-        b = model.bounds[model.context]
-        outcome = (v >= b[:, 1]).astype(np.int64) + (v >= b[:, 2])
-        lo = model.bounds[model.context, outcome]
-        hi = model.bounds[model.context, outcome + 1]
-        source.take(every, lo.astype(_U), (hi - lo).astype(_U))
-        x = np.where(outcome == 0, model.guess2, model.guess1).astype(np.int64)
+        live = last if t == steps - 1 else lanes
+        model.predict(last2[:live], last1[:live])
+        place = source.peek(live)
+        part = place >> _ORDER0
+        hit2 = part < model.end1
+        outcome = np.where(hit2, 0, 1 + (part >= model.end2))
+        x = np.where(hit2, model.guess2, model.guess1)
         rest = np.flatnonzero(outcome == 2)
-        if len(rest):
-            y = np.searchsorted(model.below, source.peek(rest, model.total).astype(np.int64), side="right") - 1
-            source.take(rest, model.below64[y], model.seen[y].astype(_U))
-            x[rest] = y
-            model.fresh.append(y)
-        model.learn(x, outcome)
-        if t % _RENEW == _RENEW - 1 or t < 4:
-            model.renew()
-        ids[first + t] = x
+        end2 = model.end2[rest]
+        other = np.searchsorted(model.low0, (place[rest] - (end2 << _ORDER0)) // ((1 << _PARTS) - end2), side="right") - 1
+        x[rest] = other
+        source.take(live, *_intervals(model, outcome, rest, other))
+        model.fresh.append(other)
+        model.learn(x, hit2, outcome)
+        ids[first[:live] + t] = x
         last2, last1 = last1, x
     return ids.astype(np.uint32)
 

@@ -2,9 +2,12 @@
 
 from __future__ import annotations
 
+import gc
 import math
 import re
+import string
 import zlib
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -16,6 +19,7 @@ from .scratch import Scratch
 
 END_ID = 0
 _GAP = b"\n"
+_MARKS = string.punctuation
 _CUT = re.compile(r"(?<=[^ ])(?= [^ ])")
 
 
@@ -25,49 +29,100 @@ def default_tokenizer() -> str:
     return _tokenizer_assets.path("byte_bpe_50k.json")
 
 
+def _byte_letters() -> dict[int, str]:
+    """The characters by which byte-level vocabularies spell bytes: printable ones as they are, the others from U+0100 on, in order."""
+    plain = [*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)]
+    others = [b for b in range(256) if b not in set(plain)]
+    return {**{b: chr(b) for b in plain}, **{b: chr(0x100 + k) for k, b in enumerate(others)}}
+
+
+def quiet(run):
+    """``run`` without the collector of cycles, which would walk through the remembered pieces again and again."""
+
+    def with_rest(parts):
+        gc.disable()
+        try:
+            yield from run(parts)
+        finally:
+            gc.enable()
+
+    return with_rest
+
+
 class Encoder:
     """Ids of whole texts, with a bounded memory of pieces already encoded.
 
     A text is cut before each single blank between two other characters. The
     byte-level pattern always starts a new piece there, so the ids of the pieces
-    side by side are the ids of the text. Pieces of over 64 characters are not
-    remembered. A tokenizer without that pattern must set ``whole``.
+    side by side are the ids of the text. Most pieces are a word of letters, with
+    or without a mark at its end; those go to the tokenizer's model straight
+    away, as the pattern would hand them over, and all others to the whole
+    tokenizer. Pieces live in two generations: when the newer one is full it
+    becomes the older, so pieces in use survive. A tokenizer without that
+    pattern must set ``whole``.
     """
 
     def __init__(self, path: str, remembered: int = 300_000, whole: bool = False) -> None:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.known: dict[str, list[int]] = {}
+        self.model = self.tokenizer.model
+        self.letters = str.maketrans({chr(b): c for b, c in _byte_letters().items()})
+        self.known: dict[str, tuple[int, ...]] = {}
+        self.older: dict[str, tuple[int, ...]] = {}
         self.most, self.whole = remembered, whole
 
     def _plain(self, texts: list[str]) -> list[list[int]]:
         return [e.ids for e in self.tokenizer.encode_batch(texts, add_special_tokens=False)]
 
+    def _piece(self, piece: str) -> tuple[int, ...]:
+        """Ids of one piece: straight from the model for a word of letters below U+0180 with ASCII marks behind it."""
+        if "\n" in piece:
+            parts = piece.split("\n")
+            # a line end between two other characters stands alone
+            if all(parts) and not any(x[0].isspace() for x in parts[1:]) and not any(x[-1].isspace() for x in parts[:-1]):
+                out = list(self._known(parts[0]))
+                for x in parts[1:]:
+                    out += self._known("\n")
+                    out += self._known(x)
+                return tuple(out)
+        word = piece.rstrip(_MARKS)
+        bare = word[1:] if word[:1] == " " else word
+        if not bare.isalpha() or max(bare) >= "\u0180":
+            return tuple(self._plain([piece])[0])
+        marks = piece[len(word) :]
+        if not word.isascii():
+            word = word.encode().decode("latin-1")
+        ids = [t.id for t in self.model.tokenize(word.translate(self.letters))]
+        if marks:
+            ids += self._known(marks)
+        return tuple(ids)
+
+    def _known(self, piece: str) -> tuple[int, ...]:
+        got = self.known.get(piece) or self.older.get(piece)
+        if got is None:
+            got = self._piece(piece) if piece.rstrip(_MARKS) else tuple(self._plain([piece])[0])
+        if len(piece) <= 64 and piece not in self.known:
+            self.known[piece] = got
+        return got
+
     def encode(self, text: str | None) -> list[int]:
         if not text:
             return []
         if self.whole:
             return self._plain([text])[0]
-        if "  " in text:
+        if "  " in text or "\0" in text:
             pieces = _CUT.split(text)
         else:
-            pieces = text.split(" ")
-            pieces[1:] = [f" {p}" for p in pieces[1:]]
-        known = self.known
-        unseen = [p for p in set(pieces) if p not in known]
-        if unseen:
-            if len(known) > self.most:
-                known.clear()
-                unseen = list(set(pieces))
-            for at in range(0, len(unseen), 2000):
-                part = unseen[at : at + 2000]
-                known.update(zip(part, self._plain(part)))
-        ids = [i for p in pieces for i in known[p]]
-        for p in unseen:
-            if len(p) > 64:
-                del known[p]
-        return ids
+            pieces = text.replace(" ", "\0 ").split("\0")
+        found = list(map(self.known.get, pieces))
+        if None in found:
+            for i, got in enumerate(found):
+                if got is None:
+                    found[i] = self._known(pieces[i])
+        if len(self.known) > self.most:
+            self.older, self.known = self.known, {}
+        return list(chain.from_iterable(found))
 
 
 def encoder(path: str) -> Encoder:
@@ -129,7 +184,7 @@ def write_token_files(docs: DataFrame, path: str, *, id_col: str = "doc_id", tex
             yield block()
 
     dealt = rows.repartitionByRange(_files(docs, file_mb), *order).sortWithinPartitions(*order)
-    blocks = dealt.mapInArrow(run, "value binary")
+    blocks = dealt.mapInArrow(quiet(run), "value binary")
     blocks.select(F.col("value").cast("string").alias("value")).write.mode("overwrite").option("lineSep", _GAP.decode()).text(path)
 
 
@@ -188,7 +243,7 @@ def token_counts(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "te
                 own = part.slice(at, 1000)
                 yield pa.RecordBatch.from_arrays([own.column(0), pa.array([len(coder.encode(x)) for x in own.column(1).to_pylist()], pa.int64())], names=["doc_id", "n_tokens"])
 
-    return docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, "doc_id bigint, n_tokens bigint")
+    return docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(quiet(run), "doc_id bigint, n_tokens bigint")
 
 
 def length_histogram(counts: DataFrame, by: list[str] | None = None) -> DataFrame:
