@@ -92,9 +92,57 @@ def op10_fixed_block_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFr
     return kept.select("doc_id", "n_words", "n_removed", "kept_sha256")
 
 
+_WORDS_SQL = r"regexp_extract_all(coalesce({0}, ''), '[^\x20\x09-\x0D]+')"
+
+_CLASSES_SQL = """, both_ways AS (SELECT a AS x, b AS y FROM links UNION SELECT b, a FROM links),
+labels(id, component) USING KEY (id) AS (
+  SELECT x, least(x, min(y)) FROM both_ways GROUP BY x
+  UNION
+  SELECT l.y, min(c.component) FROM labels c JOIN both_ways l ON l.x = c.id JOIN recurring.labels r ON r.id = l.y WHERE c.component < r.component GROUP BY l.y
+)"""
+
+_OP2_SQL = f"""
+WITH RECURSIVE w AS (
+  SELECT doc_id, {_WORDS_SQL.format("translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')")} AS ws FROM documents WHERE doc_id IS NOT NULL
+), s AS MATERIALIZED (
+  SELECT DISTINCT doc_id, array_to_string(ws[i:i + 2], ' ') AS g FROM (SELECT doc_id, ws, unnest(range(1, greatest(len(ws) - 1, 2))) AS i FROM w WHERE len(ws) > 0)
+), n AS MATERIALIZED (SELECT doc_id, count(*) AS n FROM s GROUP BY doc_id),
+links AS MATERIALIZED (
+  SELECT a, b FROM (SELECT x.doc_id AS a, y.doc_id AS b, count(*) AS c FROM s x JOIN s y ON x.g = y.g AND x.doc_id < y.doc_id GROUP BY 1, 2) JOIN n p ON p.doc_id = a JOIN n q ON q.doc_id = b WHERE 100 * c >= 85 * (p.n + q.n - c)
+){_CLASSES_SQL}
+SELECT w.doc_id, coalesce(n.n, 0) AS n_shingles, coalesce(labels.component, w.doc_id) AS component_id, coalesce(labels.component, w.doc_id) = w.doc_id AS kept
+FROM w LEFT JOIN n ON n.doc_id = w.doc_id LEFT JOIN labels ON labels.id = w.doc_id
+"""
+
+_OP4_SQL = f"""
+WITH RECURSIVE v AS MATERIALIZED (
+  SELECT vec_id, CAST(embedding AS DOUBLE[]) AS e FROM embeddings
+  WHERE vec_id IS NOT NULL AND len(embedding) > 0 AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0 AND len(list_filter(embedding, lambda x: x <> 0)) > 0
+), links AS MATERIALIZED (SELECT a.vec_id AS a, b.vec_id AS b FROM v a JOIN v b ON a.vec_id < b.vec_id AND list_cosine_similarity(a.e, b.e) >= 0.95){_CLASSES_SQL},
+d AS (SELECT x, count(*) AS n FROM both_ways GROUP BY x)
+SELECT vec_id, coalesce(d.n, 0) AS n_links, coalesce(component, vec_id) AS component_id, coalesce(component, vec_id) = vec_id AS kept
+FROM embeddings LEFT JOIN d ON d.x = vec_id LEFT JOIN labels ON labels.id = vec_id WHERE vec_id IS NOT NULL
+"""
+
+_OP10_SQL = f"""
+WITH w AS MATERIALIZED (SELECT doc_id, {_WORDS_SQL.format("text")} AS ws FROM documents WHERE doc_id IS NOT NULL),
+win AS MATERIALIZED (SELECT doc_id, i, array_to_string(ws[i:i + 12], ' ') AS g FROM (SELECT doc_id, ws, unnest(range(1, len(ws) - 11)) AS i FROM w WHERE len(ws) >= 13)),
+first AS (SELECT g, min(doc_id) AS least FROM win GROUP BY g),
+gone AS MATERIALIZED (SELECT DISTINCT doc_id, i + k AS i FROM win JOIN first USING (g), range(13) r(k) WHERE least < doc_id),
+word AS (SELECT doc_id, unnest(ws) AS word, unnest(range(1, len(ws) + 1)) AS i FROM w),
+kept AS (SELECT doc_id, string_agg(word, ' ' ORDER BY i) AS t, count(*) AS n FROM word ANTI JOIN gone USING (doc_id, i) GROUP BY doc_id)
+SELECT w.doc_id, CAST(len(ws) AS BIGINT) AS n_words, CAST(len(ws) - coalesce(kept.n, 0) AS BIGINT) AS n_removed, sha256(coalesce(t, '')) AS kept_sha256 FROM w LEFT JOIN kept USING (doc_id)
+"""
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {f.__name__: f for f in (op1_warc_transaction_assembly, op2_minhash_near_dedup, op3_context_mixing_token_files, op4_nn_descent_near_dedup, op5_tree_score_extraction, op6_backoff_language_id, op7_exact_length_histogram, op8_qgram_decontamination, op9_soft_membership_mixing, op10_fixed_block_substring_dedup)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_warc_transaction_assembly": _OP1_SQL}
+    return {
+        "op1_warc_transaction_assembly": _OP1_SQL,
+        "op2_minhash_near_dedup": _OP2_SQL,
+        "op4_nn_descent_near_dedup": _OP4_SQL,
+        "op10_fixed_block_substring_dedup": _OP10_SQL,
+    }
