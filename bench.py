@@ -44,7 +44,7 @@ def main() -> None:
         stored = spark.read.parquet(path)
         layout = layout_mod(8, stride)
         runs = {
-            "trim": lambda: trim_bfs(stored, [root], RunConfig(layout=layout, policy=TrimPolicy.when_kept_at_most(0.75))),
+            "trim": lambda: trim_bfs(stored, [root], RunConfig(layout=layout, policy=TrimPolicy.when_kept_at_most(0.75), write="async")),
             "trim_always": lambda: trim_bfs(stored, [root], RunConfig(layout=layout, policy=TrimPolicy.always())),
             "edge_stream": lambda: baselines.edge_stream_bfs(stored, [root], RunConfig(layout=layout)),
         }
