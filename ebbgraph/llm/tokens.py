@@ -62,7 +62,7 @@ class Encoder:
     pattern must set ``whole``.
     """
 
-    def __init__(self, path: str, remembered: int = 300_000, whole: bool = False) -> None:
+    def __init__(self, path: str, remembered: int = 200_000, whole: bool = False) -> None:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
