@@ -10,14 +10,19 @@
    twice its length.
 4. Audit: a bounded sample of nodes is compared with all nodes; while fewer of
    its true links are found than asked for, further orders and rounds are added.
-5. Edges at the threshold are kept; their connected components are the classes.
-   Inside each class all pairs are compared once more in blocks, without writing
-   a pair, which completes the lists that no length would have held: the counts
-   of links are those of the whole class.
+5. Lists only steer the search. Every pair found at the threshold counts, listed
+   or not: each batch of compared vectors hands on a spanning forest of its links,
+   which ties as much as all of them. The connected components of all ties are
+   the classes. Saturated nodes are then compared with the nodes of all other
+   classes exactly, as their lists had no room for links that lead elsewhere.
+6. Inside each class all pairs are compared once more in blocks, without writing
+   a pair: the counts of links are those of the whole class.
 """
 
 from __future__ import annotations
 
+from functools import reduce
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
@@ -27,6 +32,8 @@ from .components import components
 from .scratch import Scratch
 
 _EDGES = "a bigint, b bigint, sim double"
+#: The similarity written for a tie: the two ends are in one class, linked or not.
+_TIE = -2.0
 
 
 def _matrix(column) -> np.ndarray:
@@ -41,6 +48,19 @@ def _edge_batches(a, b, sim, size: int = 200_000):
         yield pa.RecordBatch.from_arrays([pa.array(a[at : at + size], pa.int64()), pa.array(b[at : at + size], pa.int64()), pa.array(sim[at : at + size], pa.float64())], names=["a", "b", "sim"])
 
 
+def _forest(ids: np.ndarray, i: np.ndarray, j: np.ndarray):
+    """Ties that connect the same ids as the links between places ``i`` and ``j``, fewer than there are ids."""
+    label, before = np.arange(len(ids)), None
+    while before is None or not np.array_equal(label, before):
+        before = label.copy()
+        low = np.minimum(label[i], label[j])
+        np.minimum.at(label, before[i], low)
+        np.minimum.at(label, before[j], low)
+        label = label[label]
+    tied = np.flatnonzero(label != np.arange(len(ids)))
+    return ids[tied], ids[label[tied]]
+
+
 def usable(vectors: DataFrame, id_col: str, vec_col: str) -> DataFrame:
     """``(id, vec, ok)`` with vectors of doubles; not ok: null, empty, zero, or with null or non-finite parts."""
     v = vectors.select(F.col(id_col).cast("bigint").alias("id"), F.col(vec_col).cast("array<double>").alias("vec"))
@@ -68,8 +88,8 @@ def _keys(dims: int, orders: int, bits: int, seed: int):
     return run
 
 
-def _sweep(reach: int):
-    """Sorted rows: similarities to the next ``reach`` rows."""
+def _sweep(reach: int, threshold: float):
+    """Sorted rows: similarities to the next ``reach`` rows, and ties of those at the threshold."""
 
     def run(parts):
         ids, x = np.zeros(0, np.int64), None
@@ -80,6 +100,7 @@ def _sweep(reach: int):
                 old = len(ids)
                 ids = np.concatenate([ids, new])
                 x = m if x is None else np.concatenate([x, m])
+                linked = []
                 for d in range(1, reach + 1):
                     lo = max(0, old - d)
                     if len(ids) - d <= lo:
@@ -87,14 +108,19 @@ def _sweep(reach: int):
                     sim = np.einsum("ij,ij->i", x[lo : len(ids) - d], x[lo + d :])
                     a, b = ids[lo : len(ids) - d], ids[lo + d :]
                     keep = a != b
+                    linked.append(lo + np.flatnonzero(keep & (sim >= threshold)))
+                    linked.append(linked[-1] + d)
                     yield from _edge_batches(np.concatenate([a[keep], b[keep]]), np.concatenate([b[keep], a[keep]]), np.concatenate([sim[keep], sim[keep]]))
+                if linked:
+                    a, b = _forest(ids, np.concatenate(linked[::2]), np.concatenate(linked[1::2]))
+                    yield from _edge_batches(a, b, np.full(len(a), _TIE))
                 ids, x = ids[-reach:], x[-reach:]
 
     return run
 
 
-def _local_join(most: int):
-    """Rows by pivot: members are compared with each other; those better than a member's last neighbour are told."""
+def _local_join(most: int, threshold: float):
+    """Rows by pivot: members are compared with each other; those better than a member's last neighbour are told, and ties of all at the threshold."""
 
     def run(parts):
         held: list = []
@@ -106,12 +132,16 @@ def _local_join(most: int):
             x = _matrix(rows.column(2))
             cuts = np.flatnonzero(np.concatenate([[True], pivots[1:] != pivots[:-1], [True]]))
             out_a, out_b, out_s = [], [], []
+            tied_a, tied_b = [], []
             for lo, hi in zip(cuts[:-1], cuts[1:]):
                 n = hi - lo
                 if n < 2:
                     continue
                 s = x[lo:hi] @ x[lo:hi].T
                 np.fill_diagonal(s, -2)
+                a, b = _forest(ids[lo:hi], *np.nonzero(s >= threshold))
+                tied_a.append(a)
+                tied_b.append(b)
                 if n - 1 > most:
                     floor = np.partition(s, n - most, axis=1)[:, n - most]
                     good = s >= np.maximum(floor, last[lo:hi])[:, None]
@@ -127,6 +157,8 @@ def _local_join(most: int):
                 a, b, s = a[order], b[order], s[order]
                 one = np.concatenate([[True], (a[1:] != a[:-1]) | (b[1:] != b[:-1])]) & (a != b)
                 yield from _edge_batches(a[one], b[one], s[one])
+                a, b = np.concatenate(tied_a), np.concatenate(tied_b)
+                yield from _edge_batches(a, b, np.full(len(a), _TIE))
 
         for part in parts:
             for at in range(0, part.num_rows, 5000):
@@ -144,9 +176,10 @@ def _local_join(most: int):
 
 
 def _best(edges: DataFrame, limits: DataFrame | None, length: int) -> DataFrame:
-    """The ``length`` best neighbours of each node, or as many as its own limit."""
-    one = edges.groupBy("a", "b").agg(F.max("sim").alias("sim"))
-    rank = F.row_number().over(Window.partitionBy("a").orderBy(F.desc("sim"), "b"))
+    """The ``length`` best neighbours of each node, or as many as its own limit, and every tie."""
+    one = edges.groupBy("a", "b", (F.col("sim") == _TIE).alias("tie")).agg(F.max("sim").alias("sim"))
+    # each tie is a group of its own, so no limit reaches it
+    rank = F.row_number().over(Window.partitionBy("a", F.when(F.col("tie"), F.col("b"))).orderBy(F.desc("sim"), "b"))
     ranked = one.withColumn("rank", rank)
     if limits is None:
         return ranked.where(F.col("rank") <= length).select("a", "b", "sim")
@@ -187,6 +220,42 @@ def _true_links(sample: np.ndarray, sample_ids: np.ndarray, threshold: float):
     return run
 
 
+def _other_classes(ids: np.ndarray, cells: np.ndarray, x: np.ndarray, threshold: float):
+    """Rows ``(id, vec, component)`` against the given vectors: ties between classes with a link across.
+
+    Vectors of one class and cell lie together. A cell is left out for a row only
+    if its angle to the cell's centre exceeds the cell's radius by more than a
+    link may span, so no link is missed.
+    """
+    starts = np.flatnonzero(np.concatenate([[True], (ids[1:] != ids[:-1]) | (cells[1:] != cells[:-1])]))
+    ends, owner = np.append(starts[1:], len(ids)), ids[starts]
+    centres = np.add.reduceat(x, starts, axis=0)
+    norms = np.linalg.norm(centres, axis=1)
+    centres /= np.maximum(norms, 1e-12)[:, None]
+    least = np.minimum.reduceat(np.einsum("ij,ij->i", x, np.repeat(centres, ends - starts, axis=0)), starts)
+    angle = np.arccos(np.clip(least, -1, 1)) + np.arccos(np.clip(threshold, -1, 1))
+    bound = np.where((angle < np.pi) & (norms > 1e-9), np.cos(np.minimum(angle, np.pi)) - 1e-7, -2.0)
+
+    def run(parts):
+        known: set = set()
+        for part in parts:
+            for at in range(0, part.num_rows, 1000):
+                own = part.slice(at, 1000)
+                m, classes = _matrix(own.column(1)), own.column(2).to_numpy()
+                near = (centres @ m.T >= bound[:, None]) & (owner[:, None] != classes)
+                fresh: set = set()
+                for k in np.flatnonzero(near.any(axis=1)):
+                    rows = np.flatnonzero(near[k])
+                    hit = (x[starts[k] : ends[k]] @ m[rows].T >= threshold).any(axis=0)
+                    fresh.update((int(owner[k]), int(c)) for c in np.unique(classes[rows[hit]]))
+                fresh -= known
+                known |= fresh
+                a, b = (np.array([p[k] for p in fresh], np.int64) for k in (0, 1))
+                yield from _edge_batches(a, b, np.full(len(a), _TIE))
+
+    return run
+
+
 def near_vectors(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", *, threshold: float = 0.95, length: int = 12, orders: int = 12, reach: int = 12, rounds: int = 2, recall: float = 0.98, audited: int = 512, extra: int = 3, block: int = 1024, seed: int = 11) -> DataFrame:
     """``(vec_id, n_links, component_id, kept)`` for every row with an id.
 
@@ -214,7 +283,7 @@ def near_vectors(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "emb
     def swept(k: int) -> DataFrame:
         keyed = nodes.select("id", "vec").mapInArrow(_keys(dims, orders, bits, seed + k), "id bigint, vec array<double>, turn int, key bigint, place double")
         sort = ["turn", "key", "place", "id"]
-        return keyed.repartitionByRange(*sort).sortWithinPartitions(*sort).select("id", "vec").mapInArrow(_sweep(reach), _EDGES)
+        return keyed.repartitionByRange(*sort).sortWithinPartitions(*sort).select("id", "vec").mapInArrow(_sweep(reach, threshold), _EDGES)
 
     def refined(lists: DataFrame) -> DataFrame:
         last = lists.groupBy("a").agg(F.min("sim").alias("low"), F.count("*").alias("m"))
@@ -223,10 +292,15 @@ def near_vectors(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "emb
         listed = lists.withColumn("rank", back).where(F.col("rank") <= length).select(F.col("b").alias("pivot"), F.col("a").alias("id"))
         seats = lists.select(F.col("a").alias("pivot"), F.col("b").alias("id")).union(listed).union(nodes.select(F.col("id").alias("pivot"), "id")).distinct()
         rows = seats.join(member, "id").select("pivot", "id", "vec", "last").repartition("pivot").sortWithinPartitions("pivot")
-        return rows.mapInArrow(_local_join(2 * length), _EDGES)
+        return rows.mapInArrow(_local_join(2 * length, threshold), _EDGES)
 
-    lists = scratch.save(_best(swept(0), None, length), "lists-0")
-    links = lists.where(F.col("sim") >= threshold)
+    found: list[DataFrame] = []
+
+    def listed(best: DataFrame, name: str) -> DataFrame:
+        found.append(scratch.save(best, name))
+        return found[-1].where(F.col("sim") > _TIE)
+
+    lists = listed(_best(swept(0), None, length), "lists-0")
     sample = nodes.orderBy(F.xxhash64("id", F.lit(seed))).limit(audited).select("id", "vec").collect()
     step = 0
 
@@ -235,7 +309,7 @@ def near_vectors(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "emb
         full = lists.groupBy("a").agg(F.count("*").alias("m"), F.min("sim").alias("low"))
         limits = full.select("a", F.when((F.col("low") >= threshold) & (F.col("m") >= length), F.least(2 * F.col("m"), F.lit(8 * length))).otherwise(F.lit(length)).alias("limit"))
         step += 1
-        lists = scratch.save(_best(lists.unionByName(refined(lists)), limits, length), f"lists-{step}")
+        lists = listed(_best(lists.unionByName(refined(lists)), limits, length), f"lists-{step}")
 
     for _ in range(rounds):
         refine()
@@ -254,10 +328,34 @@ def near_vectors(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "emb
             if enough:
                 break
             step += 1
-            lists = scratch.save(_best(lists.unionByName(swept(k)), None, 2 * length), f"lists-{step}")
+            lists = listed(_best(lists.unionByName(swept(k)), None, 2 * length), f"lists-{step}")
             refine()
-    tied = lists.where(F.col("sim") >= threshold).select("a", "b")
-    classes = scratch.save(components(tied, scratch), "classes")
+
+    def all_ties() -> DataFrame:
+        ties = [x.where((F.col("sim") >= threshold) | (F.col("sim") == _TIE)).select("a", "b") for x in found]
+        return reduce(DataFrame.union, ties).distinct()
+
+    def merged(classes: DataFrame, chosen: DataFrame, name: str) -> DataFrame:
+        """``classes``, joined wherever a chosen node has a link to a node of another class."""
+        seat = F.coalesce("component", "id").alias("component")
+        seated = scratch.save(nodes.join(classes, "id", "left").select("id", "vec", seat), f"seated-{name}")
+        sizes = seated.join(chosen, "id").groupBy("component").agg(F.ceil(F.count("*") / block).cast("int").alias("cells"))
+        put = seated.join(chosen, "id").join(sizes, "component").withColumn("cell", F.pmod(F.xxhash64("id"), F.col("cells")).cast("int"))
+        put = scratch.save(put, f"chosen-{name}")
+        # so many that a chunk of vectors has about 8 MB on the driver and in each task
+        chunks = -(-put.count() * dims // 1_000_000)
+        ties = [classes.select(F.col("id").alias("a"), F.col("component").alias("b"))]
+        for k in range(chunks):
+            own = put.where(F.pmod(F.xxhash64("component", "cell"), F.lit(chunks)) == k).orderBy("component", "cell").select("component", "cell", "vec").toArrow().combine_chunks()
+            if own.num_rows:
+                told = own.column("component").to_numpy(), own.column("cell").to_numpy(), _matrix(own.column("vec"))
+                ties.append(scratch.save(seated.mapInArrow(_other_classes(*told, threshold), _EDGES), f"across-{name}-{k}").select("a", "b"))
+        out = scratch.save(components(reduce(DataFrame.union, ties), scratch, f"cc-{name}"), f"classes-{name}")
+        scratch.drop(f"seated-{name}", f"chosen-{name}", *[f"across-{name}-{k}" for k in range(chunks)])
+        return out
+
+    full = lists.groupBy(F.col("a").alias("id")).agg(F.min("sim").alias("low"), F.count("*").alias("m")).where((F.col("low") >= threshold) & (F.col("m") >= length)).select("id")
+    classes = merged(scratch.save(components(all_ties(), scratch), "classes"), full, "full")
     sizes = classes.groupBy("component").agg(F.count("*").alias("size")).select("component", F.ceil(F.col("size") / block).cast("int").alias("blocks"))
     seated = nodes.join(classes, "id").join(sizes, "component").withColumn("own", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
     pairs = seated.select("component", "id", "vec", "n", "own", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
@@ -267,5 +365,5 @@ def near_vectors(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "emb
     linked = members.join(per_rep, "rep", "left").select("id", (F.coalesce("links", F.lit(0)) + F.col("n") - 1).alias("n_links"), F.coalesce("component", "rep").alias("component_id"))
     bad = told.where(~F.col("ok") | (F.coalesce(F.size("vec"), F.lit(-1)) != dims)).select("id", F.lit(0).cast("bigint").alias("n_links"), F.col("id").alias("component_id"))
     out = scratch.save(linked.unionByName(bad).select(F.col("id").alias("vec_id"), F.col("n_links").cast("bigint").alias("n_links"), "component_id", (F.col("id") == F.col("component_id")).alias("kept")), "out")
-    scratch.drop("copies", "nodes", "members", "true", "classes", *[f"lists-{k}" for k in range(step + 1)])
+    scratch.drop("copies", "nodes", "members", "true", "classes", "classes-full", *[f"lists-{k}" for k in range(step + 1)])
     return out

@@ -1,4 +1,5 @@
 import numpy as np
+import pyarrow as pa
 import pytest
 
 import __spark_entry__
@@ -43,6 +44,40 @@ def test_vectors_equal_brute_force(spark):
     assert vector_dedup.near_vectors(df.limit(0)).collect() == []
 
 
+def near_groups(rng, groups=5, each=60, dims=64, across=0.965, inside=0.0006):
+    """Tight groups around directions that have the cosine ``across`` with each other, in random directions."""
+    base = np.linalg.qr(rng.standard_normal((dims, groups + 1)))[0].T
+    centres = np.sqrt(across) * base[0] + np.sqrt(1 - across) * base[1:]
+    x = np.repeat(centres, each, axis=0)
+    return x + np.sqrt(inside / dims) * rng.standard_normal(x.shape)
+
+
+def as_table(spark, x):
+    return spark.createDataFrame([(k, [float(y) for y in v]) for k, v in enumerate(x)], "vec_id bigint, embedding array<double>")
+
+
+def test_links_between_tight_groups_count(spark):
+    rng = np.random.default_rng(3)
+    x = np.concatenate([near_groups(rng), rng.standard_normal((900, 64))])
+    unit = x / np.linalg.norm(x, axis=1, keepdims=True)
+    s = unit[:300] @ unit[:300].T
+    links = (s >= 0.95).sum(axis=1) - 1
+    assert s[:60, :60].min() > 0.99 and links.min() > 200
+    got = {r.vec_id: (r.n_links, r.component_id) for r in vector_dedup.near_vectors(as_table(spark, x)).collect()}
+    assert got == {k: (int(links[k]), 0) if k < 300 else (0, k) for k in range(len(x))}
+
+
+def test_other_classes_are_compared_exactly():
+    rng = np.random.default_rng(4)
+    x = near_groups(rng, groups=8, each=20, dims=12, across=0.94, inside=0.004)
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    own = np.repeat(np.arange(8) * 20, 20)
+    want = {(int(own[i]), int(own[j])) for i, j in zip(*np.nonzero(x @ x.T >= 0.95)) if own[i] != own[j]}
+    part = pa.RecordBatch.from_arrays([pa.array(np.arange(160)), pa.array(x.tolist()), pa.array(own)], names=["id", "vec", "component"])
+    got = [e for b in vector_dedup._other_classes(own, np.arange(160) % 20 // 10, x, 0.95)([part]) for e in zip(b.column(0).to_pylist(), b.column(1).to_pylist())]
+    assert 0 < len(want) and set(got) == want and len(got) == len(want)
+
+
 @pytest.fixture(scope="module")
 def corpus(spark):
     rows = [(i, "good fine nice " * (5 + i % 7) if i % 3 else "bad poor vile " * (4 + i % 5)) for i in range(300)]
