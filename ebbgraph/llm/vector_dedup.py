@@ -8,13 +8,17 @@
    compared with each other, and better neighbours replace worse ones. A list
    whose last entry still reaches the threshold is saturated and may grow to
    twice its length.
-4. Audit: a bounded sample of nodes is compared with all nodes; while fewer of
-   its true links are found than asked for, further orders and rounds are added.
-5. Lists only steer the search. Every pair found at the threshold counts, listed
+4. Lists only steer the search. Every pair found at the threshold counts, listed
    or not: each batch of compared vectors hands on a spanning forest of its links,
    which ties as much as all of them. The connected components of all ties are
    the classes. Saturated nodes are then compared with the nodes of all other
    classes exactly, as their lists had no room for links that lead elsewhere.
+5. Audit: a sample of all nodes and one of nodes with links or near ones are
+   compared with all nodes. It grows until it has seen enough true links or holds
+   all nodes. While fewer of these links than asked for lie inside a class, or
+   fewer than asked for of those that lists have room for are listed, further
+   orders and rounds are added; if that does not help, all nodes are compared
+   with all others exactly.
 6. Inside each class all pairs are compared once more in blocks, without writing
    a pair: the counts of links are those of the whole class.
 """
@@ -206,16 +210,19 @@ def _block_counts(threshold: float):
     return run
 
 
-def _true_links(sample: np.ndarray, sample_ids: np.ndarray, threshold: float):
+def _true_links(ids: np.ndarray, classes: np.ndarray, x: np.ndarray, threshold: float):
+    """Rows ``(id, vec, component)`` against the sample: for each of it, its true links and those inside its class."""
+
     def run(parts):
+        total, inside = np.zeros(len(ids), np.int64), np.zeros(len(ids), np.int64)
         for part in parts:
-            for at in range(0, part.num_rows, 2000):
-                own = part.slice(at, 2000)
-                ids = own.column(0).to_numpy()
-                s = sample @ _matrix(own.column(1)).T
-                i, j = np.nonzero(s >= threshold)
-                keep = sample_ids[i] != ids[j]
-                yield from _edge_batches(sample_ids[i[keep]], ids[j[keep]], s[i[keep], j[keep]])
+            for at in range(0, part.num_rows, 1000):
+                own = part.slice(at, 1000)
+                s = (x @ _matrix(own.column(1)).T >= threshold) & (ids[:, None] != own.column(0).to_numpy())
+                total += s.sum(axis=1)
+                inside += (s & (classes[:, None] == own.column(2).to_numpy())).sum(axis=1)
+        some = np.flatnonzero(total)
+        yield pa.RecordBatch.from_arrays([pa.array(c[some], pa.int64()) for c in (ids, total, inside)], names=["id", "total", "inside"])
 
     return run
 
@@ -256,16 +263,19 @@ def _other_classes(ids: np.ndarray, cells: np.ndarray, x: np.ndarray, threshold:
     return run
 
 
-def near_vectors(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", *, threshold: float = 0.95, length: int = 12, orders: int = 12, reach: int = 12, rounds: int = 2, recall: float = 0.98, audited: int = 512, extra: int = 3, block: int = 1024, seed: int = 11) -> DataFrame:
+def near_vectors(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", *, threshold: float = 0.95, length: int = 12, orders: int = 12, reach: int = 12, rounds: int = 2, recall: float = 0.98, audited: int = 512, least_seen: int = 200, extra: int = 3, block: int = 1024, seed: int = 11) -> DataFrame:
     """``(vec_id, n_links, component_id, kept)`` for every row with an id.
 
     Two vectors are linked if their cosine in double precision is at least
     ``threshold``. Unusable vectors (null, zero, of another length than most, or
     with null or non-finite parts) have no links. Rows with a null id are left
     out; rows with the same id count as copies of one vector only if their
-    vectors are equal. Equal vectors link with each other. ``audited`` bounds
-    the sample whose links are checked against all vectors, ``extra`` the number
-    of further passes if fewer than ``recall`` of them are found.
+    vectors are equal. Equal vectors link with each other. Half of the
+    2 x ``audited`` nodes whose links are checked against all vectors are drawn
+    from all, half from those with the best neighbours; eight times as many, up
+    to 64 times, while they have fewer than ``least_seen`` links. ``extra`` bounds
+    the number of further passes if fewer than ``recall`` of the links are found,
+    before everything is compared with everything.
     """
     spark = vectors.sparkSession
     scratch = Scratch(spark, "vectors")
@@ -301,7 +311,6 @@ def near_vectors(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "emb
         return found[-1].where(F.col("sim") > _TIE)
 
     lists = listed(_best(swept(0), None, length), "lists-0")
-    sample = nodes.orderBy(F.xxhash64("id", F.lit(seed))).limit(audited).select("id", "vec").collect()
     step = 0
 
     def refine() -> None:
@@ -313,23 +322,6 @@ def near_vectors(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "emb
 
     for _ in range(rounds):
         refine()
-    if sample:
-        x = np.array([r["vec"] for r in sample])
-        x /= np.linalg.norm(x, axis=1, keepdims=True)
-        true = scratch.save(nodes.select("id", "vec").mapInArrow(_true_links(x, np.array([r["id"] for r in sample], np.int64), threshold), _EDGES), "true")
-        for k in range(1, extra + 1):
-            # a link counts as found if it is listed by either end or its ends share a listed link
-            links = lists.where(F.col("sim") >= threshold).select("a", "b")
-            both = links.union(links.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct()
-            near = true.select("a", "b").join(both.withColumn("hit", F.lit(1)), ["a", "b"], "left")
-            total, hit = near.agg(F.count("*"), F.sum(F.coalesce("hit", F.lit(0)))).first()
-            lonely = near.groupBy("a").agg(F.max(F.coalesce("hit", F.lit(0))).alias("any")).agg(F.count("*"), F.sum("any")).first()
-            enough = not total or (lonely[1] or 0) >= recall * lonely[0]
-            if enough:
-                break
-            step += 1
-            lists = listed(_best(lists.unionByName(swept(k)), None, 2 * length), f"lists-{step}")
-            refine()
 
     def all_ties() -> DataFrame:
         ties = [x.where((F.col("sim") >= threshold) | (F.col("sim") == _TIE)).select("a", "b") for x in found]
@@ -354,8 +346,45 @@ def near_vectors(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "emb
         scratch.drop(f"seated-{name}", f"chosen-{name}", *[f"across-{name}-{k}" for k in range(chunks)])
         return out
 
-    full = lists.groupBy(F.col("a").alias("id")).agg(F.min("sim").alias("low"), F.count("*").alias("m")).where((F.col("low") >= threshold) & (F.col("m") >= length)).select("id")
-    classes = merged(scratch.save(components(all_ties(), scratch), "classes"), full, "full")
+    def classified() -> DataFrame:
+        full = lists.groupBy(F.col("a").alias("id")).agg(F.min("sim").alias("low"), F.count("*").alias("m")).where((F.col("low") >= threshold) & (F.col("m") >= length)).select("id")
+        return merged(scratch.save(components(all_ties(), scratch, f"cc-{step}"), f"classes-{step}"), full, f"full-{step}")
+
+    def audit(classes: DataFrame, size: int) -> tuple[int, float, float]:
+        """Links seen, the share of them inside a class, and the share listed of those that lists of ``length`` hold."""
+        luck = F.xxhash64("id", F.lit(seed))
+        near = lists.groupBy(F.col("a").alias("id")).agg(F.max("sim").alias("top"))
+        drawn = nodes.select("id").orderBy(luck).limit(size).union(near.orderBy(F.desc(F.least("top", F.lit(threshold))), luck).select("id").limit(size)).distinct()
+        seated = nodes.join(classes, "id", "left").select("id", "vec", F.coalesce("component", "id").alias("component"))
+        rows = seated.join(drawn, "id").toArrow().combine_chunks()
+        ids, own, x = rows.column("id").to_numpy(), rows.column("component").to_numpy(), _matrix(rows.column("vec"))
+        some = lists.where(F.col("sim") >= threshold).join(drawn, F.col("a") == F.col("id")).groupBy("id").agg(F.count("*").alias("listed"))
+        seen = seated.mapInArrow(_true_links(ids, own, x, threshold), "id bigint, total bigint, inside bigint").groupBy("id").agg(F.sum("total").alias("total"), F.sum("inside").alias("inside"))
+        room = F.least("total", F.lit(length))
+        total, inside, fits, got = seen.join(some, "id", "left").agg(F.sum("total"), F.sum("inside"), F.sum(room), F.sum(F.least(room, F.coalesce("listed", F.lit(0))))).first()
+        return total or 0, (inside or 0) / (total or 1), (got or 0) / (fits or 1)
+
+    def enough(classes: DataFrame) -> bool:
+        size = audited
+        while n_nodes:
+            total, inside, listed_share = audit(classes, size)
+            if total >= least_seen or size >= min(n_nodes, 64 * audited):
+                return not total or min(inside, listed_share) >= recall
+            size *= 8
+        return True
+
+    classes = classified()
+    passed = enough(classes)
+    for k in range(1, extra + 1):
+        if passed:
+            break
+        step += 1
+        lists = listed(_best(lists.unionByName(swept(k)), None, 2 * length), f"lists-{step}")
+        refine()
+        classes = classified()
+        passed = enough(classes)
+    if not passed:
+        classes = merged(classes, nodes.select("id"), "all")
     sizes = classes.groupBy("component").agg(F.count("*").alias("size")).select("component", F.ceil(F.col("size") / block).cast("int").alias("blocks"))
     seated = nodes.join(classes, "id").join(sizes, "component").withColumn("own", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
     pairs = seated.select("component", "id", "vec", "n", "own", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
@@ -365,5 +394,5 @@ def near_vectors(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "emb
     linked = members.join(per_rep, "rep", "left").select("id", (F.coalesce("links", F.lit(0)) + F.col("n") - 1).alias("n_links"), F.coalesce("component", "rep").alias("component_id"))
     bad = told.where(~F.col("ok") | (F.coalesce(F.size("vec"), F.lit(-1)) != dims)).select("id", F.lit(0).cast("bigint").alias("n_links"), F.col("id").alias("component_id"))
     out = scratch.save(linked.unionByName(bad).select(F.col("id").alias("vec_id"), F.col("n_links").cast("bigint").alias("n_links"), "component_id", (F.col("id") == F.col("component_id")).alias("kept")), "out")
-    scratch.drop("copies", "nodes", "members", "true", "classes", "classes-full", *[f"lists-{k}" for k in range(step + 1)])
+    scratch.drop("copies", "nodes", "members", "classes-all", *[f"classes-{x}{k}" for x in ("", "full-") for k in range(step + 1)], *[f"lists-{k}" for k in range(step + 1)])
     return out

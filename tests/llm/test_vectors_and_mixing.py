@@ -78,6 +78,19 @@ def test_other_classes_are_compared_exactly():
     assert 0 < len(want) and set(got) == want and len(got) == len(want)
 
 
+def test_a_short_search_falls_back_to_exact_comparison(spark):
+    # a single short random order finds few of the links
+    rng = np.random.default_rng(8)
+    centres = rng.standard_normal((60, 8))
+    x = np.concatenate([np.repeat(centres, 3, axis=0) + 0.1 * rng.standard_normal((180, 8)), rng.standard_normal((900, 8))])
+    df = as_table(spark, x)
+    want = plain_links([(r.vec_id, r.embedding) for r in df.collect()], 0.95)
+    assert sum(n > 0 for n, _ in want.values()) > 150
+    for extra in (0, 1):
+        got = vector_dedup.near_vectors(df, length=1, orders=1, reach=1, rounds=0, audited=16, extra=extra)
+        assert {r.vec_id: (r.n_links, r.component_id) for r in got.collect()} == want
+
+
 @pytest.fixture(scope="module")
 def corpus(spark):
     rows = [(i, "good fine nice " * (5 + i % 7) if i % 3 else "bad poor vile " * (4 + i % 5)) for i in range(300)]
