@@ -12,8 +12,9 @@ from pyspark.sql import DataFrame, SparkSession
 from ebbgraph.llm import decontaminate, language_id, mixing, near_dedup, tokens
 from ebbgraph.llm.scratch import Scratch
 
-#: Multiples of their natural expected tokens that the mixing stage aims at.
-MIX = {"high": 1.2}
+#: Shares of all tokens that the mixing stage aims at, and the domains whose tokens it never aims to lessen.
+MIX = {"high": 0.70, "low": 0.28, "toxic": 0.02}
+WHOLE = ("high", "low")
 
 
 def keep_known_languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -33,9 +34,9 @@ def drop_benchmark_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -
 
 
 def mix_to_targets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Repeats documents by their fitted rates."""
-    mixed = mixing.mix(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"), scale=MIX)
-    return mixing.draw(mixed).select(docs.columns)
+    """Drops and repeats documents by their fitted rates, below 1 as well as above."""
+    mixed = mixing.mix(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"), weights=MIX, whole=WHOLE)
+    return mixing.draw(mixed, keep_from=1.0).select(docs.columns)
 
 
 def write_tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -171,10 +171,12 @@ def fit_rates(members: DataFrame, targets: list[float], *, scratch: Scratch, mos
     return steps, natural, now
 
 
-def mix(docs: DataFrame, labels: DataFrame, weights: dict[str, float] | None = None, *, domain: Column | None = None, scale: dict[str, float] | None = None, buckets: int = 4096, **options) -> DataFrame:
+def mix(docs: DataFrame, labels: DataFrame, weights: dict[str, float] | None = None, *, domain: Column | None = None, scale: dict[str, float] | None = None, whole: tuple[str, ...] = (), buckets: int = 4096, **options) -> DataFrame:
     """All columns of ``docs`` plus ``mix_tokens``, ``mix_posterior`` (by domain name) and ``mix_rate``.
 
     ``weights`` are the wanted shares of all tokens by domain (missing: 0);
+    their total is the natural one, or the least more at which no domain of
+    ``whole`` is aimed at less than its natural tokens.
     ``scale`` gives the targets as multiples of each domain's natural total
     instead (missing: 1). A null text has no tokens and the prior; without
     labels, domains or tokens all rates are 1. Rows are handed through one by
@@ -193,8 +195,9 @@ def mix(docs: DataFrame, labels: DataFrame, weights: dict[str, float] | None = N
     small = scratch.save(members.select("tokens", "posterior"), "members")
     told = [float(x or 0.0) for x in small.agg(*[F.sum(F.col("tokens") * F.col("posterior")[i]) for i in range(len(names))]).first()]
     if weights is not None:
-        whole = sum(told)
-        targets = [whole * weights.get(k, 0.0) / (sum(weights.values()) or 1.0) for k in names]
+        share = {k: w / (sum(weights.values()) or 1.0) for k, w in weights.items()}
+        total = max([sum(told), *[t / share[k] for k, t in zip(names, told) if k in whole and share.get(k)]])
+        targets = [total * share.get(k, 0.0) for k in names]
     else:
         targets = [t * (scale or {}).get(k, 1.0) for k, t in zip(names, told)]
     steps, _, _ = fit_rates(small, targets, scratch=scratch, **options)

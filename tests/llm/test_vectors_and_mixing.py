@@ -141,6 +141,23 @@ def test_draw(spark):
     assert 8800 < sum(v for k, v in got.items() if k < 4000) < 9200 and set(got.values()) == {1, 2, 3}
 
 
+def test_drawn_tokens_meet_the_pipelines_targets(spark, tmp_path):
+    import corpus_pipeline
+
+    kinds = {"high": "good fine nice ", "low": "bad poor dull ", "toxic": "vile foul nasty "}
+    names = ["high"] * 7 + ["low"] * 2 + ["toxic"]
+    docs = spark.createDataFrame([(i, kinds[names[i % 10]] * (5 + i % 7)) for i in range(6000)], "doc_id bigint, text string")
+    labels = spark.createDataFrame([(i, int(names[i % 10] == "high"), int(names[i % 10] == "toxic")) for i in range(0, 6000, 3)], "doc_id bigint, quality int, toxic int")
+    labels.write.parquet(f"{tmp_path}/labels.parquet")
+    member = {r.doc_id: (r.mix_tokens, r.mix_posterior) for r in mixing.mix(docs, labels).collect()}
+    drawn = [r.doc_id for r in corpus_pipeline.mix_to_targets(spark, docs, str(tmp_path)).collect()]
+    got = {k: sum(member[i][0] * member[i][1][k] for i in drawn) for k in kinds}
+    natural = {k: sum(n * p[k] for n, p in member.values()) for k in kinds}
+    for name, share in (("high", 0.70), ("low", 0.28), ("toxic", 0.02)):
+        assert got[name] / sum(got.values()) == pytest.approx(share, abs=0.015)
+    assert got["high"] > 0.98 * natural["high"] and got["low"] > 0.98 * natural["low"] and got["toxic"] < 0.4 * natural["toxic"]
+
+
 def test_native_plan(spark, corpus):
     docs, labels = corpus
     plan = mixing.mix(docs, labels)._jdf.queryExecution().executedPlan().toString()
