@@ -3,7 +3,8 @@
 Paragraphs give points for their length and commas to their ancestors, less with
 distance; a container's points are discounted by the share of its text that
 lies in links. The best container is kept, with those siblings that look like
-parts of the same text; menus, headers, footers, side bars, notices, adverts,
+parts of the same text. If it is part of an article or main element, or of one
+without furniture and with few links, that element is kept whole. Menus, headers, footers, side bars, notices, adverts,
 forms, scripts, styles and comments are cut out wherever they stand.
 """
 
@@ -182,6 +183,22 @@ def _lengths(page: _Page) -> tuple[list[int], list[int]]:
     return total, linked
 
 
+def _whole(page: _Page, best: int, total: list[int], linked: list[int]) -> int:
+    """The element whose text ``best`` is a part of: the article or else the main around it, or a parent with nothing but text; or ``best``."""
+    around, x = {}, best
+    while x > 0 and page.tag[x] not in ("body", "html"):
+        around.setdefault(page.tag[x], x)
+        x = page.parent[x]
+    for tag in ("article", "main"):
+        if tag in around:
+            return around[tag]
+    up = page.parent[best]
+    if up <= 0 or page.tag[best] in ("body", "html"):
+        return best
+    furnished = any(page.cut[x] and page.tag[x] not in _RAW for x in range(up + 1, page.last[up] + 1))
+    return best if furnished or linked[up] >= 0.25 * total[up] else up
+
+
 def extract(source: str | None) -> str:
     """The page's main text; empty if there is none. Each block's white space is one space; blocks are joined by one."""
     if not source:
@@ -223,9 +240,12 @@ def extract(source: str | None) -> str:
     chosen = [best]
     if score[best] == float("-inf"):
         chosen = [0]
-    elif page.parent[best] >= 0 and page.tag[best] not in ("body", "html"):
-        chosen = []
+    else:
         limit = max(10.0, score[best] * 0.2)
+        best = _whole(page, best, total, linked)
+        chosen = [best]
+    if chosen != [0] and page.parent[best] >= 0 and page.tag[best] not in ("body", "html"):
+        chosen = []
         for x in range(1, n):
             if page.parent[x] != page.parent[best] or page.cut[x]:
                 continue

@@ -77,3 +77,23 @@ def test_pages_of_the_table(spark):
             assert got[r.page_id].text == plain and got[r.page_id].n_chars == len(plain)
     odd = spark.createDataFrame([(None, None, None), (1, "u", "<p>a</p>"), (1, "u", "<p>a</p>")], "page_id bigint, url string, html string")
     assert [tuple(r) for r in html_extract.main_text(odd).collect()] == [(None, None, "", 0), (1, "u", "a", 1), (1, "u", "a", 1)]
+
+
+def uneven_page(open_tag, close_tag):
+    long = "".join(f"<p>{'Long clause, with a second one, and a third. ' * 9}{i}</p>" for i in range(20))
+    short = "".join(f"<p>{'Short words, and more of them here. ' * 4}{i}</p>" for i in range(3))
+    inside = f"<h1>The heading</h1><p>A short lead.</p><section>{long}</section><section>{short}</section><p>Last words.</p>"
+    return f"<html><body><nav><a href='/'>Home</a></nav>{open_tag}{inside}{close_tag}<footer>Imprint</footer></body></html>"
+
+
+@pytest.mark.parametrize("tag", ["article", "main", "div"])
+def test_uneven_sections_of_one_text_are_kept(tag):
+    text = html_extract.extract(uneven_page(f"<{tag}>", f"</{tag}>"))
+    assert text.startswith("The heading A short lead. Long clause") and text.endswith("Last words.")
+    assert text.count("Long clause") == 180 and text.count("Short words") == 12
+    assert "Home" not in text and "Imprint" not in text
+
+
+def test_furniture_beside_sections_stays_out():
+    text = html_extract.extract(uneven_page("<article><div class='share'>Tell a friend</div>", "<aside>Read also</aside></article>"))
+    assert text.startswith("The heading") and text.endswith("Last words.") and "friend" not in text and "also" not in text
