@@ -74,6 +74,15 @@ def catalogue() -> dict[str, tuple[Query, str]]:
 
     for how, word in (("full", "FULL"), ("right", "RIGHT")):
         add(f"join_{how}", lambda s, d, how=how: full(s, d, how), f"SELECT k, j FROM (SELECT o_orderkey AS k FROM orders WHERE o_orderkey < 200) {word} JOIN (SELECT DISTINCT l_orderkey AS j FROM lineitem WHERE l_orderkey BETWEEN 100 AND 300) ON k = j")
+    # the same joins over the whole tables: either side has keys that the other lacks
+    flagged = lambda s, d: (od(s, d).where("o_orderstatus = 'F'").select(F.col("o_orderkey").alias("k")), li(s, d).where("l_returnflag = 'R'").select(F.col("l_orderkey").alias("j")).distinct())
+    for how, word in (("full", "FULL"), ("right", "RIGHT")):
+
+        def whole_join(s, d, how=how):
+            a, b = flagged(s, d)
+            return a.join(b, a.k == b.j, how)
+
+        add(f"join_{how}_tables", whole_join, f"SELECT k, j FROM (SELECT o_orderkey AS k FROM orders WHERE o_orderstatus = 'F') {word} JOIN (SELECT DISTINCT l_orderkey AS j FROM lineitem WHERE l_returnflag = 'R') ON k = j")
     add("join_null_safe", lambda s, d: od(s, d).select("o_orderkey", F.nullif(F.col("o_orderstatus"), F.lit("O")).alias("x")).join(s.createDataFrame([(None,), ("F",)], "y string"), F.col("x").eqNullSafe(F.col("y"))).select("o_orderkey", "y"), "SELECT o_orderkey, y FROM (SELECT o_orderkey, nullif(o_orderstatus, 'O') AS x FROM orders) JOIN (VALUES (NULL), ('F')) t(y) ON x IS NOT DISTINCT FROM y")
     pair = lambda s, d: li(s, d).select("l_orderkey", F.col("l_partkey").alias("a")).distinct().join(li(s, d).select("l_orderkey", F.col("l_partkey").alias("b")).distinct(), "l_orderkey").where("a < b")
     add("join_self_pairs", lambda s, d: pair(s, d).groupBy("a", "b").agg(n()), "SELECT a, b, count(*) AS n FROM (SELECT DISTINCT l_orderkey, l_partkey AS a FROM lineitem) JOIN (SELECT DISTINCT l_orderkey, l_partkey AS b FROM lineitem) USING (l_orderkey) WHERE a < b GROUP BY a, b")

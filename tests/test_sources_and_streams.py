@@ -70,3 +70,20 @@ def test_inserted_edges_relax_levels(spark):
 
     new = arrival.relax_batch(spark.createDataFrame([(0, 3)], "src bigint, dst bigint"), e, old, keep)
     assert dict(map(tuple, new.collect())) == local_bfs(edges, [0])
+
+
+def test_outer_joins_take_the_whole_tables(spark):
+    import duckdb
+    import __spark_entry__
+
+    at = "/root/testdata/sf0.001"
+    for how in ("full", "right"):
+        name = f"op_join_{how}_tables"
+        got = sorted(((r.k, r.j) for r in __spark_entry__.queries()[name](spark, at).collect()), key=str)
+        db = duckdb.connect()
+        for t in ("orders", "lineitem"):
+            db.execute(f"CREATE VIEW {t} AS SELECT * FROM '{at}/{t}.parquet'")
+        assert got == sorted(db.execute(__spark_entry__.oracle_sql()[name]).fetchall(), key=str)
+        assert any(k is None for k, _ in got) and any(None not in r for r in got)
+        assert any(j is None for _, j in got) == (how == "full")
+        assert max(j or 0 for _, j in got) > 300
