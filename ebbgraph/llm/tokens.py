@@ -219,7 +219,7 @@ def read_token_files(spark: SparkSession, path: str) -> DataFrame:
 def with_starts(read: DataFrame) -> DataFrame:
     """Adds ``start``: the ids of all documents before. The running sum is over one row per file."""
     totals = read.groupBy("file").agg(F.sum("n_tokens").alias("total"))
-    before = totals.select("file", (F.sum("total").over(Window.orderBy("file").rowsBetween(Window.unboundedPreceding, -1))).alias("before"))
+    before = totals.select("file", (F.sum("total").over(Window.orderBy(F.col("file").cast("bigint")).rowsBetween(Window.unboundedPreceding, -1))).alias("before"))
     return read.join(F.broadcast(before), "file").select("doc_id", (F.col("place") + F.coalesce("before", F.lit(0))).alias("start"), "n_tokens", "ids_crc32")
 
 

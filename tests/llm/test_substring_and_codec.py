@@ -119,3 +119,9 @@ def test_length_histogram(spark):
     rows = [("some words", None), (None, "x")]
     counted = tokens.token_counts(spark.createDataFrame([(1, None), (None, "a b"), (2, "")], "doc_id bigint, text string")).collect()
     assert [tuple(r) for r in counted] == [(1, 0), (None, 2), (2, 0)] and rows
+
+
+def test_starts_follow_the_number_of_a_file(spark):
+    rows = [(f, 0, k, 0, 10 + k, 0) for k, f in enumerate(["00007", "99999", "100000", "100001"])]
+    read = spark.createDataFrame(rows, "file string, number bigint, doc_id bigint, place bigint, n_tokens bigint, ids_crc32 bigint")
+    assert {r.doc_id: r.start for r in tokens.with_starts(read).collect()} == {0: 0, 1: 10, 2: 21, 3: 33}
