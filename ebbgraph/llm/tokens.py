@@ -7,7 +7,6 @@ import math
 import re
 import string
 import zlib
-from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -19,7 +18,8 @@ from .scratch import Scratch
 
 END_ID = 0
 _GAP = b"\n"
-_MARKS = string.punctuation
+#: A word of letters below U+0180 (checked by ``isalpha`` where it is not ASCII), a blank before it or not, and ASCII marks behind it.
+_PLAIN = re.compile(rf"( ?)([A-Za-z\u0080-\u017F]+)([{re.escape(string.punctuation)}]*)")
 _CUT = re.compile(r"(?<=[^ ])(?= [^ ])")
 
 
@@ -57,72 +57,87 @@ class Encoder:
     side by side are the ids of the text. Most pieces are a word of letters, with
     or without a mark at its end; those go to the tokenizer's model straight
     away, as the pattern would hand them over, and all others to the whole
-    tokenizer. Pieces live in two generations: when the newer one is full it
-    becomes the older, so pieces in use survive. A tokenizer without that
-    pattern must set ``whole``.
+    tokenizer. A piece is remembered as the four bytes of each of its ids, so a
+    text costs one lookup per piece and one join. Pieces live in two generations
+    of ``remembered`` each: when the newer one is full, also in the middle of a
+    text, it becomes the older, so pieces in use survive. Both together take about
+    120 bytes a piece. A tokenizer without that pattern must set ``whole``.
     """
 
+    #: Pieces looked up before the memory's size is looked at again.
+    STRIDE = 50_000
+
     def __init__(self, path: str, remembered: int = 200_000, whole: bool = False) -> None:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
         self.model = self.tokenizer.model
-        self.letters = str.maketrans({chr(b): c for b, c in _byte_letters().items()})
-        self.known: dict[str, tuple[int, ...]] = {}
-        self.older: dict[str, tuple[int, ...]] = {}
+        letters = _byte_letters()
+        self.letters = str.maketrans({chr(b): c for b, c in letters.items()})
+        self.blank = letters[32]
+        self.packed = [k.to_bytes(4, "little") for k in range(self.tokenizer.get_vocab_size())]
+        self.known: dict[str, bytes] = {}
+        self.older: dict[str, bytes] = {}
         self.most, self.whole = remembered, whole
 
-    def _plain(self, texts: list[str]) -> list[list[int]]:
-        return [e.ids for e in self.tokenizer.encode_batch(texts, add_special_tokens=False)]
+    def _plain(self, text: str) -> bytes:
+        return self._pack(self.tokenizer.encode(text, add_special_tokens=False).ids)
+
+    def _pack(self, ids: list[int]) -> bytes:
+        return b"".join(map(self.packed.__getitem__, ids))
+
+    def _word(self, spelled: str) -> bytes:
+        return self._pack([t.id for t in self.model.tokenize(spelled)])
 
-    def _piece(self, piece: str) -> tuple[int, ...]:
+    def _piece(self, piece: str) -> bytes:
         """Ids of one piece: straight from the model for a word of letters below U+0180 with ASCII marks behind it."""
+        plain = _PLAIN.fullmatch(piece)
+        if plain:
+            blank, word, marks = plain.groups()
+            if not word.isascii():
+                if not word.isalpha():
+                    return self._plain(piece)
+                word = word.encode().decode("latin-1").translate(self.letters)
+            own = self._word(self.blank + word if blank else word)
+            return own + self._known(marks) if marks else own
         if "\n" in piece:
             parts = piece.split("\n")
             # a line end between two other characters stands alone
             if all(parts) and not any(x[0].isspace() for x in parts[1:]) and not any(x[-1].isspace() for x in parts[:-1]):
-                out = list(self._known(parts[0]))
-                for x in parts[1:]:
-                    out += self._known("\n")
-                    out += self._known(x)
-                return tuple(out)
-        word = piece.rstrip(_MARKS)
-        bare = word[1:] if word[:1] == " " else word
-        if not bare.isalpha() or max(bare) >= "\u0180":
-            return tuple(self._plain([piece])[0])
-        marks = piece[len(word) :]
-        if not word.isascii():
-            word = word.encode().decode("latin-1")
-        ids = [t.id for t in self.model.tokenize(word.translate(self.letters))]
-        if marks:
-            ids += self._known(marks)
-        return tuple(ids)
-
-    def _known(self, piece: str) -> tuple[int, ...]:
-        got = self.known.get(piece) or self.older.get(piece)
-        if got is None:
-            got = self._piece(piece) if piece.rstrip(_MARKS) else tuple(self._plain([piece])[0])
-        if len(piece) <= 64 and piece not in self.known:
+                return self._known("\n").join(map(self._known, parts))
+        return self._plain(piece)
+
+    def _known(self, piece: str) -> bytes:
+        got = self.known.get(piece) or self.older.get(piece) or self._piece(piece)
+        if len(piece) <= 64:
             self.known[piece] = got
         return got
 
     def encode(self, text: str | None) -> list[int]:
+        return np.frombuffer(self.encode_packed(text), dtype="<u4").tolist()
+
+    def encode_packed(self, text: str | None) -> bytes:
+        """The ids of ``text`` as little-endian unsigned 32-bit integers."""
         if not text:
-            return []
+            return b""
         if self.whole:
-            return self._plain([text])[0]
+            return self._plain(text)
         if "  " in text or "\0" in text:
             pieces = _CUT.split(text)
         else:
             pieces = text.replace(" ", "\0 ").split("\0")
-        found = list(map(self.known.get, pieces))
-        if None in found:
-            for i, got in enumerate(found):
-                if got is None:
-                    found[i] = self._known(pieces[i])
-        if len(self.known) > self.most:
-            self.older, self.known = self.known, {}
-        return list(chain.from_iterable(found))
+        out = []
+        for at in range(0, len(pieces), self.STRIDE):
+            part = pieces[at : at + self.STRIDE] if len(pieces) > self.STRIDE else pieces
+            found = list(map(self.known.get, part))
+            if None in found:
+                for i, got in enumerate(found):
+                    if got is None:
+                        found[i] = self._known(part[i])
+            out.append(b"".join(found))
+            if len(self.known) > self.most:
+                self.older, self.known = self.known, {}
+        return out[0] if len(out) == 1 else b"".join(out)
 
 
 def encoder(path: str) -> Encoder:
@@ -156,7 +171,7 @@ def write_token_files(docs: DataFrame, path: str, *, id_col: str = "doc_id", tex
     order = [F.col("doc_id"), F.xxhash64(F.coalesce("text", F.lit("")))]
 
     def run(parts):
-        coder = encoder(name)
+        coder, ending = encoder(name), end_id.to_bytes(4, "little")
         ids, docs_in, counts, held = [], [], [], 0
 
         def block():
@@ -169,7 +184,7 @@ def write_token_files(docs: DataFrame, path: str, *, id_col: str = "doc_id", tex
             keys = part.column(0).to_pylist()
             for at in range(0, len(keys), 500):
                 for key, text in zip(keys[at : at + 500], part.column(1).slice(at, 500).to_pylist()):
-                    own = np.array([*coder.encode(text), end_id], dtype=np.uint32)
+                    own = np.frombuffer(coder.encode_packed(text) + ending, dtype="<u4")
                     start = 0
                     while start < len(own):
                         piece = own[start : start + token_codec.BLOCK_IDS - held]
@@ -241,7 +256,7 @@ def token_counts(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "te
         for part in parts:
             for at in range(0, part.num_rows, 1000):
                 own = part.slice(at, 1000)
-                yield pa.RecordBatch.from_arrays([own.column(0), pa.array([len(coder.encode(x)) for x in own.column(1).to_pylist()], pa.int64())], names=["doc_id", "n_tokens"])
+                yield pa.RecordBatch.from_arrays([own.column(0), pa.array([len(coder.encode_packed(x)) // 4 for x in own.column(1).to_pylist()], pa.int64())], names=["doc_id", "n_tokens"])
 
     return docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(quiet(run), "doc_id bigint, n_tokens bigint")
 
