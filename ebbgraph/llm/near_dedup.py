@@ -28,7 +28,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .components import components
+from .components import components, join_skewed
 from .scratch import Scratch
 from .wordhash import batches, gram_hashes, mix, utf8, word_hashes
 
@@ -106,14 +106,17 @@ def _sketcher(size: int, bands: int, rows: int, longs: int, lower: bool):
 
 
 def _setter(size: int, lower: bool):
+    """Rows ``(node, text, same)``: the shingle sets of the texts that are the node's own."""
+
     def run(parts):
         for part in parts:
-            texts = utf8(part.column(1))
+            texts, nodes, wanted = utf8(part.column(1)), part.column(0).to_pylist(), part.column(2).to_pylist()
             for lo, hi in batches(texts):
                 own = [t.lower() if lower else t for t in texts[lo:hi]]
                 words, first = word_hashes(own)
-                sets = [shingle_set(words[first[i] : first[i + 1]], size).view(np.int64) for i in range(len(own))]
-                yield pa.RecordBatch.from_arrays([part.column(0).slice(lo, hi - lo), pa.array(sets, pa.list_(pa.int64()))], names=["id", "grams"])
+                whole = [words[first[i] : first[i + 1]] for i in range(len(own))]
+                mine = [i for i, w in enumerate(whole) if xxhash.xxh3_128_digest(w.tobytes()) == wanted[lo + i]]
+                yield pa.RecordBatch.from_arrays([pa.array([nodes[lo + i] for i in mine], pa.int64()), pa.array([shingle_set(whole[i], size).view(np.int64) for i in mine], pa.list_(pa.int64()))], names=["id", "grams"])
 
     return run
 
@@ -125,8 +128,9 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     shingle sets. ``component_id`` is the smallest id of the class and ``kept``
     marks it. Null or wordless texts have an empty set and link with nothing; a
     text shorter than a shingle is one shingle. Rows with a null id are left
-    out; of rows that repeat an id all are returned, as members of the id's
-    class. Other columns are ignored, whatever their names. ``slack`` is how far
+    out. A row that repeats an id is returned as well: an id with several texts
+    is one document, linked with whatever any of its texts is linked with. Other
+    columns are ignored, whatever their names. ``slack`` is how far
     below the limit a sketch estimate may fall before a pair is dropped (six
     standard deviations at 192 samples).
     """
@@ -138,21 +142,37 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         texts.mapInArrow(_sketcher(shingle, bands, rows, SKETCH_LONGS, lower), "doc_id bigint, same binary, n_shingles bigint, bands array<bigint>, sketch array<bigint>"),
         "told",
     )
+    n_rows = told.count()
     filled = told.where("n_shingles > 0")
-    first = filled.groupBy("same").agg(F.min("doc_id").alias("rep"))
-    members = scratch.save(filled.select("doc_id", "same", "n_shingles").join(first, "same").select("doc_id", "n_shingles", "rep").unionByName(told.where("n_shingles = 0").select("doc_id", "n_shingles", F.col("doc_id").alias("rep"))), "members")
-    reps = told.where("n_shingles > 0").join(members.where("doc_id = rep").select(F.col("doc_id")).distinct(), "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    keyed = reps.select(F.col("doc_id").alias("id"), F.explode("bands").alias("bucket"))
+    # one node for each word sequence, named by the smallest id that has it
+    first = scratch.save(filled.groupBy("same").agg(F.min("doc_id").alias("rep"), F.count("*").alias("n")).withColumn("node", F.col("rep")), "first")
+    repeated = scratch.save(told.groupBy("doc_id").agg(F.count("*").alias("n")).where("n > 1").select("doc_id"), "repeated")
+    doubled = not repeated.isEmpty()
+    if doubled:
+        # an id that names several sequences: all but one get a name from their hash
+        clear = first.groupBy("rep").agg(F.min("same").alias("keeps"))
+        first = scratch.save(first.join(clear, "rep").select("same", "rep", "n", F.when(F.col("same") == F.col("keeps"), F.col("rep")).otherwise(F.xxhash64("same")).alias("node")), "nodes")
+    members = scratch.save(
+        join_skewed(filled.select("doc_id", "same", "n_shingles"), first.select("same", "node", "n"), "same", n_rows)
+        .select("doc_id", "n_shingles", "node")
+        .unionByName(told.where("n_shingles = 0").select("doc_id", "n_shingles", F.lit(None).cast("bigint").alias("node"))),
+        "members",
+    )
+    named = first.select("same", "rep", "node")
+    reps = filled.join(named.withColumnRenamed("rep", "doc_id"), ["doc_id", "same"])
+    if doubled:
+        reps = reps.dropDuplicates(["node"])
+    reps = scratch.save(reps.select(F.col("node").alias("id"), "doc_id", "same", "n_shingles", "bands", "sketch"), "reps")
+    keyed = reps.select("id", F.explode("bands").alias("bucket"))
     full = keyed.groupBy("bucket").agg(F.count("*").alias("n")).where("n > 1")
     met = scratch.save(keyed.join(full, "bucket"), "met")
     shared = scratch.save(met.groupBy("id").agg(F.sum("n").alias("weight")), "shared")
-    light = shared.join(reps.select(F.col("doc_id").alias("id"), "n_shingles", "sketch"), "id")
-    sets = scratch.save(
-        texts.join(shared.select(F.col("id").alias("doc_id")), "doc_id", "left_semi").dropDuplicates(["doc_id"]).select("doc_id", "text").mapInArrow(_setter(shingle, lower), "id bigint, grams array<bigint>"),
-        "sets",
-    )
+    light = shared.join(reps.select("id", "n_shingles", "sketch"), "id")
+    wanted = reps.select("id", "doc_id", "same").join(shared.select("id"), "id", "left_semi")
+    sets = texts.join(wanted, "doc_id").select("id", "text", "same").mapInArrow(_setter(shingle, lower), "id bigint, grams array<bigint>")
+    sets = scratch.save(sets.dropDuplicates(["id"]) if doubled else sets, "sets")
     seats = scratch.save(met.select("bucket", "id").join(light, "id"), "seats")
-    scratch.drop("met", "told")
+    scratch.drop("met", "told", "first", "nodes", "reps")
 
     def alike(a, b):
         common = F.size(F.array_intersect(a, b))
@@ -170,6 +190,10 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         stars.join(sets.select(F.col("id").alias("b"), F.col("grams").alias("gb")), "b").join(sets.select(F.col("id").alias("a"), F.col("grams").alias("ga")), "a").where(alike(F.col("ga"), F.col("gb"))).select("a", "b"),
         "tied",
     )
+    if doubled:
+        own = members.where("node is not null").join(repeated, "doc_id", "left_semi").select("doc_id", "node").distinct()
+        least = own.groupBy("doc_id").agg(F.min("node").alias("a"))
+        tied = scratch.save(tied.union(own.join(least, "doc_id").select("a", F.col("node").alias("b"))), "tied-by-id")
     part = components(tied, scratch, "part")
     classed = seats.join(part, "id", "left").select("bucket", "id", "n_shingles", "sketch", F.coalesce("component", "id").alias("c")).join(hubs.select("bucket", "hub"), "bucket")
     rest = classed.where("id <> hub")
@@ -179,11 +203,20 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     across = loose.alias("x").join(loose.alias("y"), pair).select(F.col("x.c").alias("a"), F.col("y.c").alias("b")).distinct()
     labels = components(across, scratch, "merge")
     final = part.withColumnRenamed("component", "c").join(labels.select(F.col("id").alias("c"), "component"), "c", "outer")
-    # ids tied by a star, then ids that only the second step links (their class is their own id)
-    label = final.select(F.coalesce("id", "c").alias("rep"), F.coalesce("component", "c").alias("component_id"))
-    out = members.join(label, "rep", "left").select("doc_id", "n_shingles", F.coalesce("component_id", "rep").alias("component_id"))
+    # nodes tied by a star, then nodes that only the second step links (their class is their own name)
+    label = final.select(F.coalesce("id", "c").alias("node"), F.coalesce("component", "c").alias("class"))
+    placed = members.join(label, "node", "left").select("doc_id", "n_shingles", F.coalesce("class", "node").alias("class"))
+    if doubled:
+        # names of nodes are no longer ids: a class is named by its smallest id, which rows without words share with their id
+        smallest = placed.where("class is not null").groupBy("class").agg(F.min("doc_id").alias("least"))
+        by_class = placed.join(smallest, "class", "left").select("doc_id", "n_shingles", "least")
+        of_id = by_class.groupBy("doc_id").agg(F.min("least").alias("component_id"), F.count("*").alias("n"))
+        out = join_skewed(by_class, of_id, "doc_id", n_rows).select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
+    else:
+        out = placed.select("doc_id", "n_shingles", F.coalesce("class", "doc_id").alias("component_id"))
     out = scratch.save(out.select("*", (F.col("doc_id") == F.col("component_id")).alias("kept")), "classes")
-    scratch.drop("members", "shared", "sets", "seats", "tied", "loose")
+    scratch.drop("members", "shared", "sets", "seats", "tied", "tied-by-id", "loose", "repeated")
+    scratch.drop_like("part-", "merge-")
     return out
 
 

@@ -2,7 +2,7 @@
 
 Every intermediate that a later job reads more than once is written as Parquet
 below ``spark.checkpoint.dir``, so a lost executor never loses it. Where that
-setting is absent (tests on one machine) a folder of the system is used.
+setting is absent a folder of the system is used on a local master, and nothing else.
 """
 
 from __future__ import annotations
@@ -24,6 +24,8 @@ def shared_root(spark: SparkSession) -> str:
     known = spark.sparkContext._jsc.sc().getCheckpointDir()
     if known.isDefined():
         return known.get().rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
     root = tempfile.mkdtemp(prefix="ebbgraph-")
     spark.sparkContext.setCheckpointDir(root)
     return root
@@ -66,3 +68,11 @@ class Scratch:
         for name in names:
             path = jvm.org.apache.hadoop.fs.Path(self.path(name))
             path.getFileSystem(conf).delete(path, True)
+
+    def drop_like(self, *starts: str) -> None:
+        """Removes the tables whose names begin so."""
+        root = self.spark._jvm.org.apache.hadoop.fs.Path(self.root)
+        fs = root.getFileSystem(self.spark._jsc.hadoopConfiguration())
+        if fs.exists(root):
+            names = [f.getPath().getName() for f in fs.listStatus(root)]
+            self.drop(*[n for n in names if n.startswith(starts)])

@@ -69,6 +69,25 @@ def test_defaults_and_odd_rows(spark):
     assert near_dedup.near_duplicates(spark.createDataFrame([], "doc_id bigint, text string")).collect() == []
 
 
+def test_an_id_with_several_texts_is_one_document(spark):
+    rng = random.Random(3)
+    a, b = ([f"{k}{rng.randrange(10**6)}" for _ in range(60)] for k in "ab")
+    like_a, like_b = " ".join([*a[:-1], "end"]), " ".join([*b[:-1], "end"])
+    a, b = " ".join(a), " ".join(b)
+    rows = [(1, a, "x"), (1, b, "x"), (2, like_b, "x"), (3, like_a, "x"), (4, a + " c d", None), (5, b, None), (6, "other words", None), (6, None, None), (7, None, None), (-3, "other  words", None)]
+    got = near_dedup.near_duplicates(spark.createDataFrame(rows, "doc_id bigint, text string, component_id string")).collect()
+    assert sorted((r.doc_id, r.component_id) for r in got) == [(-3, -3), (1, 1), (1, 1), (2, 1), (3, 1), (4, 1), (5, 1), (6, -3), (6, -3), (7, 7)]
+
+
+def test_hot_keys_are_split(spark):
+    from ebbgraph.llm.components import join_skewed
+
+    rows = spark.range(5000).selectExpr("if(id < 3000, 1, id) as k", "id as x")
+    told = rows.groupBy("k").count().selectExpr("k", "count as n", "k * 2 as y")
+    got = join_skewed(rows, told, "k", 5000).collect()
+    assert len(got) == 5000 and all(r.y == 2 * r.k for r in got)
+
+
 def test_odd_sketch_is_precise_for_high_similarity():
     rng = np.random.default_rng(2)
     times, plus = near_dedup._multipliers(192, 1234)
