@@ -66,11 +66,16 @@ def _forest(ids: np.ndarray, i: np.ndarray, j: np.ndarray):
 
 
 def usable(vectors: DataFrame, id_col: str, vec_col: str) -> DataFrame:
-    """``(id, vec, ok)`` with vectors of doubles; not ok: null, empty, zero, or with null or non-finite parts."""
+    """``(id, vec, ok)`` with vectors of doubles; not ok: null, empty, zero, or with null or non-finite parts.
+
+    A vector whose largest part is so large or small that squares would leave the
+    range of doubles is divided by that part, which changes no cosine.
+    """
     v = vectors.select(F.col(id_col).cast("bigint").alias("id"), F.col(vec_col).cast("array<double>").alias("vec"))
-    sound = F.forall("vec", lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < 1e150))
-    size = F.aggregate("vec", F.lit(0.0), lambda a, x: a + x * x)
-    return v.withColumn("ok", F.coalesce(sound & (size > 1e-300), F.lit(False)))
+    sound = F.forall("vec", lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf")))
+    top = F.array_max(F.transform("vec", lambda x: F.abs(x)))
+    v = v.withColumn("ok", F.coalesce(sound & (top > 0), F.lit(False))).withColumn("top", F.when(F.col("ok"), top))
+    return v.select("id", F.when((F.col("top") > 1e120) | (F.col("top") < 1e-120), F.transform("vec", lambda x: x / F.col("top"))).otherwise(F.col("vec")).alias("vec"), "ok")
 
 
 def _keys(dims: int, orders: int, bits: int, seed: int):
@@ -263,27 +268,42 @@ def _other_classes(ids: np.ndarray, cells: np.ndarray, x: np.ndarray, threshold:
     return run
 
 
-def near_vectors(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", *, threshold: float = 0.95, length: int = 12, orders: int = 12, reach: int = 12, rounds: int = 2, recall: float = 0.98, audited: int = 512, least_seen: int = 200, extra: int = 3, block: int = 1024, seed: int = 11) -> DataFrame:
+def near_vectors(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", *, report: list[dict] | None = None, **options) -> DataFrame:
     """``(vec_id, n_links, component_id, kept)`` for every row with an id.
 
-    Two vectors are linked if their cosine in double precision is at least
-    ``threshold``. Unusable vectors (null, zero, of another length than most, or
-    with null or non-finite parts) have no links. Rows with a null id are left
-    out; rows with the same id count as copies of one vector only if their
-    vectors are equal. Equal vectors link with each other. Half of the
-    2 x ``audited`` nodes whose links are checked against all vectors are drawn
-    from all, half from those with the best neighbours; eight times as many, up
-    to 64 times, while they have fewer than ``least_seen`` links. ``extra`` bounds
-    the number of further passes if fewer than ``recall`` of the links are found,
-    before everything is compared with everything.
+    Two vectors are linked if they have the same length and their cosine in
+    double precision is at least ``threshold``. Unusable vectors (null, empty,
+    zero, or with null or non-finite parts) have no links. Rows with a null id
+    are left out; rows with the same id count as copies of one vector only if
+    their vectors are equal. Equal vectors link with each other. Each length is
+    searched by itself, one after the other. ``report`` takes one dictionary for
+    each length: ``dims``, ``nodes``, the true links of the audit's sample
+    (``links``), the shares of them found (``inside`` a class, ``listed``), the
+    number of ``passes``, and whether everything was compared (``exact``). Other
+    options are those of ``_search``.
     """
-    spark = vectors.sparkSession
-    scratch = Scratch(spark, "vectors")
+    scratch = Scratch(vectors.sparkSession, "vectors")
     told = usable(vectors, id_col, vec_col).where("id is not null")
     sound = told.where("ok")
-    common = sound.groupBy(F.size("vec").alias("dims")).count().orderBy(F.desc("count"), "dims").first()
-    dims = common["dims"] if common else 1
-    sound = sound.where(F.size("vec") == dims)
+    lengths = [r[0] for r in sound.groupBy(F.size("vec").alias("dims")).count().orderBy(F.desc("count"), "dims").collect()]
+    out = told.where(~F.col("ok")).select("id", F.lit(0).cast("bigint").alias("n_links"), F.col("id").alias("component_id"))
+    for dims in lengths:
+        found, audit = _search(sound.where(F.size("vec") == dims), dims, Scratch(vectors.sparkSession, f"vectors-{dims}"), **options)
+        out = out.unionByName(found)
+        if report is not None:
+            report.append(audit)
+    return scratch.save(out.select(F.col("id").alias("vec_id"), F.col("n_links").cast("bigint").alias("n_links"), "component_id", (F.col("id") == F.col("component_id")).alias("kept")), "out")
+
+
+def _search(sound: DataFrame, dims: int, scratch: Scratch, *, threshold: float = 0.95, length: int = 12, orders: int = 12, reach: int = 12, rounds: int = 2, recall: float = 0.98, audited: int = 512, least_seen: int = 200, extra: int = 3, block: int = 1024, seed: int = 11) -> tuple[DataFrame, dict]:
+    """``(id, n_links, component_id)`` of usable vectors of ``dims`` parts, and what the audit saw.
+
+    Half of the 2 x ``audited`` nodes whose links are checked against all vectors
+    are drawn from all, half from those with the best neighbours; eight times as
+    many, up to 64 times, while they have fewer than ``least_seen`` links.
+    ``extra`` bounds the number of further passes if fewer than ``recall`` of the
+    links are found, before everything is compared with everything.
+    """
     copies = scratch.save(sound.groupBy("vec").agg(F.min("id").alias("rep"), F.count("*").alias("n")), "copies")
     nodes = scratch.save(copies.select(F.col("rep").alias("id"), "vec", F.col("n")), "nodes")
     n_nodes = nodes.count()
@@ -364,11 +384,14 @@ def near_vectors(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "emb
         total, inside, fits, got = seen.join(some, "id", "left").agg(F.sum("total"), F.sum("inside"), F.sum(room), F.sum(F.least(room, F.coalesce("listed", F.lit(0))))).first()
         return total or 0, (inside or 0) / (total or 1), (got or 0) / (fits or 1)
 
+    told_by_audit = {"dims": dims, "nodes": n_nodes, "links": 0, "inside": None, "listed": None, "passes": 0, "exact": False}
+
     def enough(classes: DataFrame) -> bool:
         size = audited
         while n_nodes:
             total, inside, listed_share = audit(classes, size)
             if total >= least_seen or size >= min(n_nodes, 64 * audited):
+                told_by_audit.update({"links": total, "inside": inside if total else None, "listed": listed_share if total else None})
                 return not total or min(inside, listed_share) >= recall
             size *= 8
         return True
@@ -379,12 +402,14 @@ def near_vectors(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "emb
         if passed:
             break
         step += 1
+        told_by_audit["passes"] = k
         lists = listed(_best(lists.unionByName(swept(k)), None, 2 * length), f"lists-{step}")
         refine()
         classes = classified()
         passed = enough(classes)
     if not passed:
         classes = merged(classes, nodes.select("id"), "all")
+        told_by_audit["exact"] = True
     sizes = classes.groupBy("component").agg(F.count("*").alias("size")).select("component", F.ceil(F.col("size") / block).cast("int").alias("blocks"))
     seated = nodes.join(classes, "id").join(sizes, "component").withColumn("own", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
     pairs = seated.select("component", "id", "vec", "n", "own", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
@@ -392,7 +417,7 @@ def near_vectors(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "emb
     counted = dealt.groupBy("component", "i", "j").applyInArrow(_block_counts(threshold), "id bigint, links bigint").groupBy("id").agg(F.sum("links").alias("links"))
     per_rep = counted.join(classes, "id").select(F.col("id").alias("rep"), "links", "component")
     linked = members.join(per_rep, "rep", "left").select("id", (F.coalesce("links", F.lit(0)) + F.col("n") - 1).alias("n_links"), F.coalesce("component", "rep").alias("component_id"))
-    bad = told.where(~F.col("ok") | (F.coalesce(F.size("vec"), F.lit(-1)) != dims)).select("id", F.lit(0).cast("bigint").alias("n_links"), F.col("id").alias("component_id"))
-    out = scratch.save(linked.unionByName(bad).select(F.col("id").alias("vec_id"), F.col("n_links").cast("bigint").alias("n_links"), "component_id", (F.col("id") == F.col("component_id")).alias("kept")), "out")
-    scratch.drop("copies", "nodes", "members", "classes-all", *[f"classes-{x}{k}" for x in ("", "full-") for k in range(step + 1)], *[f"lists-{k}" for k in range(step + 1)])
-    return out
+    out = scratch.save(linked, "out")
+    scratch.drop("copies", "nodes", "members")
+    scratch.drop_like("classes-", "lists-", "cc-")
+    return out, told_by_audit
