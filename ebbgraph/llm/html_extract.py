@@ -3,9 +3,14 @@
 Paragraphs give points for their length and commas to their ancestors, less with
 distance; a container's points are discounted by the share of its text that
 lies in links. The best container is kept, with those siblings that look like
-parts of the same text. If it is part of an article or main element, or of one
-without furniture and with few links, that element is kept whole. Menus, headers, footers, side bars, notices, adverts,
-forms, scripts, styles and comments are cut out wherever they stand.
+parts of the same text: headings, paragraphs, lists and the like of any length,
+and containers that score well or hold paragraphs. If it is part of an article or
+main element, or of one without furniture and with few links, that element is
+kept whole. Menus, headers, footers, side bars, notices, adverts, forms, scripts,
+styles and comments are cut out wherever they stand, however much of the page
+they fill. What names only suggest gives way to structure: an element named like
+furniture stays if the page's main, article or first heading is in it, and names
+count for nothing on a page that has no paragraph without them.
 """
 
 from __future__ import annotations
@@ -35,9 +40,12 @@ _FURNITURE = frozenset(
 )
 _EDGE = frozenset("header footer foot copyright head".split())
 _TEXT = frozenset("article content post entry main body text story prose".split())
+_TALK = frozenset("comment comments commentlist discussion replies respond disqus related recommended recommendations sidebar sidebars aside widget widgets".split())
+_PART = frozenset("h1 h2 h3 h4 h5 h6 p pre ul ol dl table figure blockquote".split())
+_COMMAS = re.compile("[,\u060C\u3001\uFF0C]")
 _ROLES = frozenset("navigation banner contentinfo complementary search form dialog alert alertdialog menu menubar toolbar".split())
 
-_TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']++|\"[^\"]{0,8192}\"|'[^']{0,8192}')*+)>|<(/?)([a-zA-Z][^\s/>]*)([^>]*)>|<[!?][^>]*>|<[/a-zA-Z!?][^<>]*\Z", re.S)
+_TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']++|\"[^\"]*+\"|'[^']*+')*+)>|<(/?)([a-zA-Z][^\s/>]*)([^>]*)>|<[!?][^>]*>|<[/a-zA-Z!?][^<>]*\Z", re.S)
 _ATTR = re.compile(r"([a-zA-Z_:][-\w:.]*)\s*(?:=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+)))?")
 _NAME = re.compile(r"[A-Za-z]+")
 _BLANK = re.compile(r"\s+")
@@ -49,7 +57,7 @@ class _Page:
     def __init__(self) -> None:
         self.tag, self.parent, self.last = ["#page"], [-1], [0]
         self.cut, self.bonus, self.in_text = [False], [0.0], [False]
-        self.by_name = [False]
+        self.by_name, self.talk = [False], [False]
         self.pieces: list[tuple[int, int, int, bool, str]] = []  # element, block element, block number, in a link, text
 
     def open(self, tag: str, attrs: str, parent: int) -> int:
@@ -58,7 +66,7 @@ class _Page:
         self.parent.append(parent)
         self.last.append(at)
         in_text = self.in_text[parent] or tag in ("article", "main")
-        cut, by_name, bonus = tag in _CUT or (tag == "header" and not in_text), False, 0.0
+        cut, by_name, talk, bonus = tag in _CUT or (tag == "header" and not in_text), False, False, 0.0
         if tag == "article":
             bonus = 25.0
         elif tag == "main":
@@ -79,10 +87,12 @@ class _Page:
                     cut = True
             if names and tag not in ("html", "body", "article", "main"):
                 by_name = bool(names & _FURNITURE) or (bool(names & _EDGE) and not in_text)
+                talk = bool(names & _TALK)
             if names & _TEXT and tag in _CONTAINER:
                 bonus += 10.0
         self.cut.append(cut)
         self.by_name.append(by_name)
+        self.talk.append(talk)
         self.bonus.append(bonus)
         self.in_text.append(in_text)
         return at
@@ -199,29 +209,31 @@ def _whole(page: _Page, best: int, total: list[int], linked: list[int]) -> int:
     return best if furnished or linked[up] >= 0.25 * total[up] else up
 
 
-def extract(source: str | None) -> str:
-    """The page's main text; empty if there is none. Each block's white space is one space; blocks are joined by one."""
-    if not source:
-        return ""
-    page = _parse(source)
+def _choose(page: _Page, names: bool) -> list[int] | None:
+    """The elements, in page order, whose text is the page's; marks what is cut. None if nothing scores."""
     n = len(page.tag)
+    # the text's own elements inside each element, those of reader comments and the like left out
+    core = [False] * n
+    first_heading = page.tag.index("h1") if "h1" in page.tag else -1
+    for x in range(n - 1, 0, -1):
+        own = page.tag[x] in ("main", "article") or x == first_heading
+        if (own or core[x]) and not page.talk[x]:
+            core[page.parent[x]] = True
     for x in range(1, n):
-        page.cut[x] = page.cut[x] or page.cut[page.parent[x]]
+        page.cut[x] = page.cut[x] or page.cut[page.parent[x]] or (names and page.by_name[x] and not core[x])
     total, linked = _lengths(page)
-    everything = total[0]
     for x in range(1, n):
-        # a name alone never cuts away most of the page
-        page.cut[x] = page.cut[x] or page.cut[page.parent[x]] or (page.by_name[x] and total[x] <= 0.6 * everything)
+        page.cut[x] = page.cut[x] or page.cut[page.parent[x]]
         if page.tag[x] in ("ul", "ol") and total[x] and linked[x] >= 0.95 * total[x] and sum(t == "a" for t in page.tag[x : page.last[x] + 1]) >= 4:
             page.cut[x] = True
     total, linked = _lengths(page)
     if not total[0]:
-        return ""
+        return None
     own, commas = [0] * n, [0] * n
     for x, b, _, link, piece in page.pieces:
         if not page.cut[x] and not link:
             own[b] += len(piece.strip())
-            commas[b] += piece.count(",")
+            commas[b] += len(_COMMAS.findall(piece))
     points = list(page.bonus)
     fed = [page.tag[x] in ("article", "main") and total[x] > 0 for x in range(n)]
     for x in range(n):
@@ -237,21 +249,38 @@ def extract(source: str | None) -> str:
             up, share = page.parent[up], share / 2
     score = [p * (1 - linked[x] / total[x]) if fed[x] and total[x] and not page.cut[x] else float("-inf") for x, p in enumerate(points)]
     best = max(range(n), key=lambda x: (score[x], -x))
-    chosen = [best]
     if score[best] == float("-inf"):
+        return None
+    limit = max(10.0, score[best] * 0.2)
+    best = _whole(page, best, total, linked)
+    if page.parent[best] < 0 or page.tag[best] in ("body", "html"):
+        return [best]
+    chosen = []
+    # an article or main says itself where it ends; beside it only long paragraphs count
+    bare = page.tag[best] not in ("article", "main")
+    for x in range(1, n):
+        if page.parent[x] != page.parent[best] or page.cut[x]:
+            continue
+        part = linked[x] < 0.5 * total[x] and page.tag[x] in _PART and (bare or page.tag[x] == "p" and own[x] > 80)
+        texts = bare and page.tag[x] in _CONTAINER and linked[x] < 0.25 * total[x] and any(page.tag[y] == "p" and own[y] for y in range(x + 1, page.last[x] + 1))
+        if x == best or score[x] >= limit or part or texts:
+            chosen.append(x)
+    return chosen
+
+
+def extract(source: str | None) -> str:
+    """The page's main text; empty if there is none. Each block's white space is one space; blocks are joined by one."""
+    if not source:
+        return ""
+    page = _parse(source)
+    tagged = list(page.cut)
+    chosen = _choose(page, True)
+    if chosen is None:
+        # no paragraph is left: the names were those of the layout
+        page.cut = tagged
+        chosen = _choose(page, False)
+    if chosen is None:
         chosen = [0]
-    else:
-        limit = max(10.0, score[best] * 0.2)
-        best = _whole(page, best, total, linked)
-        chosen = [best]
-    if chosen != [0] and page.parent[best] >= 0 and page.tag[best] not in ("body", "html"):
-        chosen = []
-        for x in range(1, n):
-            if page.parent[x] != page.parent[best] or page.cut[x]:
-                continue
-            plain = page.tag[x] == "p" and own[x] > 80 and linked[x] < 0.25 * total[x]
-            if x == best or score[x] >= limit or plain:
-                chosen.append(x)
     out: list[str] = []
     held: list[str] = []
     number, k = -1, 0
