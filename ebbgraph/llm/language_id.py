@@ -100,6 +100,11 @@ def fit(labelled: DataFrame, *, per_language: int = 1000, max_chars: int = 20_00
     return BackoffModel(languages, prior, words_at, {g: k + len(words_at) for g, k in grams_at.items()}, scores, longest)
 
 
+def _shared(spark, model: BackoffModel):
+    """The model's fields as a broadcast of plain values, which an executor without this package can read."""
+    return spark.sparkContext.broadcast((model.languages, model.prior, model.words, model.grams, model.scores, model.longest))
+
+
 class Scorer:
     """Adds up the rows of a text's words; remembers words in a bounded table."""
 
@@ -183,10 +188,10 @@ def predict(docs: DataFrame, model: BackoffModel, id_col: str = "doc_id", text_c
     A null id stays null and repeated rows are answered one by one; ties go to
     the language that sorts first.
     """
-    held = docs.sparkSession.sparkContext.broadcast(model)
+    held = _shared(docs.sparkSession, model)
 
     def run(parts):
-        scorer = Scorer(held.value)
+        scorer = Scorer(BackoffModel(*held.value))
         for part in parts:
             for at in range(0, part.num_rows, 200):
                 own = part.slice(at, 200)
@@ -209,11 +214,11 @@ def fit_documents(docs: DataFrame, **bounds) -> BackoffModel:
 
 def accepted(docs: DataFrame, model: BackoffModel, text_col: str = "text", least_score: float = 0.5, languages: list[str] | None = None) -> DataFrame:
     """The rows of ``docs``, unchanged, whose language is known: not ``und``, scored ``least_score`` or more, and one of ``languages`` if given."""
-    held = docs.sparkSession.sparkContext.broadcast(model)
+    held = _shared(docs.sparkSession, model)
     at_text = docs.columns.index(text_col)
 
     def run(parts):
-        scorer = Scorer(held.value)
+        scorer = Scorer(BackoffModel(*held.value))
         for part in parts:
             for at in range(0, part.num_rows, 200):
                 own = part.slice(at, 200)
