@@ -14,7 +14,7 @@ The items are a stated query set: they go to the executors in blocks of at most
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, fields
 
 import numpy as np
 import pyarrow as pa
@@ -56,6 +56,7 @@ class PieceIndex:
     piece: np.ndarray
     offset: np.ndarray
     filter: np.ndarray
+    short: np.ndarray
 
 
 _TABLE_BITS = 21
@@ -66,17 +67,18 @@ def _slot(grams: np.ndarray) -> np.ndarray:
 
 
 def build_index(items: list[tuple[int, str]], piece: int, error: float, least: int) -> PieceIndex:
-    owner, pieces, budget = [], [], []
+    owner, pieces, budget, short = [], [], [], []
     for key, text in items:
         b = normal(text)
-        if len(b) < least:
+        if len(b) < Q:
             continue
         starts = [0] if len(b) <= piece else [*range(0, len(b) - piece, piece // 2), len(b) - piece]
         for s in starts:
             p = b[s : s + piece]
             owner.append(key)
             pieces.append(p)
-            budget.append(min(int(error * len(p)), (len(p) - Q) // Q))
+            short.append(len(b) < least)
+            budget.append(0 if short[-1] else min(int(error * len(p)), (len(p) - Q) // Q))
     all_grams = [qgrams(np.frombuffer(p, np.uint8)) for p in pieces]
     sizes = np.array([len(g) for g in all_grams], dtype=np.int64)
     grams = np.concatenate(all_grams) if all_grams else np.zeros(0, np.uint64)
@@ -89,7 +91,7 @@ def build_index(items: list[tuple[int, str]], piece: int, error: float, least: i
     table[_slot(grams)] = True
     k = np.array(budget, dtype=np.int64)
     m = np.array([len(p) for p in pieces], dtype=np.int64)
-    return PieceIndex(np.array(owner, dtype=np.int64), pieces, k, m + 1 - Q - k * Q, grams[head], np.append(head, len(grams)), which, offset, table)
+    return PieceIndex(np.array(owner, dtype=np.int64), pieces, k, m + 1 - Q - k * Q, grams[head], np.append(head, len(grams)), which, offset, table, np.array(short, dtype=bool))
 
 
 def banded_edits(piece: bytes, text: bytes, start: int, half: int, most: int) -> tuple[int, int, int] | None:
@@ -127,6 +129,16 @@ def banded_edits(piece: bytes, text: bytes, start: int, half: int, most: int) ->
     return (int(cost[c]), int(origin[c]), int(lo + len(p) + c)) if cost[c] <= most else None
 
 
+def _words_only(text: bytes, lo: int, hi: int) -> bool:
+    """Whether a stretch neither begins nor ends inside a word."""
+    inside = (0 < lo and _word_byte(text[lo - 1]) and _word_byte(text[lo]), hi < len(text) and _word_byte(text[hi]) and _word_byte(text[hi - 1]))
+    return not any(inside)
+
+
+def _word_byte(b: int) -> bool:
+    return b >= 128 or chr(b).isalnum()
+
+
 def find_leaks(index: PieceIndex, texts: list[bytes]) -> list[tuple[int, int, int, int, int]]:
     """``(text, item, from, to, edits)`` for each piece found in each text."""
     if not len(index.grams):
@@ -180,10 +192,14 @@ def find_leaks(index: PieceIndex, texts: list[bytes]) -> list[tuple[int, int, in
             if (i, x) in out and out[(i, x)][4] == 0:
                 continue
             text, p = texts[i], index.pieces[x]
-            at = text.find(p, max(0, first - base), max(0, first - base + 2 * (k + 1) + len(p)))
-            if at >= 0:
+            at, most = text.find(p, max(0, first - base)), first - base + 2 * (k + 1)
+            while index.short[x] and 0 <= at <= most and not _words_only(text, at, at + len(p)):
+                at = text.find(p, at + 1)
+            if 0 <= at <= most:
                 out[(i, x)] = (i, int(index.items[x]), at, at + len(p), 0)
                 continue
+            if index.short[x]:
+                continue
             got = banded_edits(p, text, centre - base, 2 * k + 2, k)
             if got and ((i, x) not in out or got[0] < out[(i, x)][4]):
                 out[(i, x)] = (i, int(index.items[x]), got[1], got[2], got[0])
@@ -194,8 +210,10 @@ def leaks(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_co
     """``(doc_id, item_id, span_from, span_to, edits, n_pieces)``: the documents that hold a benchmark item or a piece of one.
 
     The span covers all pieces of the item found, in bytes of the normalised
-    text; ``edits`` is the fewest of any piece. Items of fewer than ``least``
-    bytes name nothing in particular and are not searched. Null or empty texts,
+    text; ``edits`` is the fewest of any piece. A quote of at least 1.5 pieces
+    (144 bytes by default) of a long item is surely found, within the edit budget.
+    Items of fewer than ``least`` bytes are found as they are, without edits, between
+    the ends of words; items of fewer than 8 bytes have no q-gram and are not searched. Null or empty texts,
     items and ids match nothing; a repeated document row or item counts once.
     """
     spark = docs.sparkSession
@@ -206,15 +224,18 @@ def leaks(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_co
     found = None
     for k in range(blocks):
         own = items if blocks == 1 else items.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(blocks)) == k)
-        held = spark.sparkContext.broadcast(build_index([(r[0], r[1]) for r in own.collect()], piece, error, least))
+        index = build_index([(r[0], r[1]) for r in own.collect()], piece, error, least)
+        # plain values, which an executor without this package can read
+        held = spark.sparkContext.broadcast(tuple(getattr(index, f.name) for f in fields(index)))
 
         def run(parts, held=held):
+            index = PieceIndex(*held.value)
             for part in parts:
                 ids = part.column(0).to_pylist()
                 for at in range(0, len(ids), 256):
                     raw = [normal(x) for x in part.column(1).slice(at, 256).to_pylist()]
                     for lo, hi in batches(raw, 1 << 20):
-                        rows = [(ids[at + lo + i], item, a, b, e) for i, item, a, b, e in find_leaks(held.value, raw[lo:hi])]
+                        rows = [(ids[at + lo + i], item, a, b, e) for i, item, a, b, e in find_leaks(index, raw[lo:hi])]
                         if rows:
                             yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*rows)], names=["doc_id", "item_id", "a", "b", "edits"])
 
