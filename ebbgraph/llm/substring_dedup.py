@@ -36,13 +36,13 @@ _PACKED = "bucket int, kind int, docs binary, counts binary, marks binary, at bi
 _FIELDS = pa.schema([("bucket", pa.int32()), ("kind", pa.int32()), ("docs", pa.binary()), ("counts", pa.binary()), ("marks", pa.binary()), ("at", pa.binary())])
 
 
-def _pack(bucket: np.ndarray, kind: int, owner: np.ndarray, ids: np.ndarray, marks: np.ndarray, at: np.ndarray | None, n_buckets: int):
+def _pack(bucket: np.ndarray, kind: int, owner: np.ndarray, ids: np.ndarray, marks: np.ndarray, at: np.ndarray | None):
     """Rows of one batch: entries by bucket, and inside it by document."""
     order = np.argsort(bucket, kind="stable")
-    cuts = np.concatenate([[0], np.cumsum(np.bincount(bucket, minlength=n_buckets))])
+    present, heads = np.unique(bucket[order], return_index=True)
     rows = []
-    for b in np.flatnonzero(np.diff(cuts)):
-        own = order[cuts[b] : cuts[b + 1]]
+    for b, lo, hi in zip(present, heads, [*heads[1:], len(order)]):
+        own = order[lo:hi]
         who, counts = np.unique(owner[own], return_counts=True)
         rows.append((int(b), kind, ids[who].tobytes(), counts.astype(np.uint32).tobytes(), marks[own].tobytes(), at[own].tobytes() if at is not None else b""))
     return rows
@@ -80,11 +80,11 @@ def _anchors(window: int, block: int, bits: int):
                 if not len(keep):
                     continue
                 h = gram_hashes(words, block)[keep]
-                bucket = (h >> np.uint64(64 - bits)).astype(np.uint16)
+                bucket = (h >> np.uint64(64 - bits)).astype(np.int32)
                 mark = (h >> np.uint64(32 - bits)).astype(np.uint32)
                 block_at = np.flatnonzero(place[keep] % block == 0)
-                rows = _pack(bucket[block_at], 0, owner[keep[block_at]], ids, mark[block_at], None, 1 << bits)
-                rows += _pack(bucket, 1, owner[keep], ids, mark, None, 1 << bits)
+                rows = _pack(bucket[block_at], 0, owner[keep[block_at]], ids, mark[block_at], None)
+                rows += _pack(bucket, 1, owner[keep], ids, mark, None)
                 yield _batch(rows)
 
     return run
@@ -202,13 +202,13 @@ def _extend(window: int, block: int, bits: int):
                 if not owners or not sum(map(len, owners)):
                     continue
                 owner, mark, at = np.concatenate(owners), np.concatenate(marks), np.concatenate(ats)
-                bucket = (mark >> np.uint64(64 - bits)).astype(np.uint16)
+                bucket = (mark >> np.uint64(64 - bits)).astype(np.int32)
                 order = np.lexsort((ids[owner], mark))
                 head = np.ones(len(mark), dtype=bool)
                 head[1:] = mark[order][1:] != mark[order][:-1]
                 least = np.sort(order[head])
-                rows = _pack(bucket[least], 0, owner[least], ids, mark[least], None, 1 << bits)
-                rows += _pack(bucket, 1, owner, ids, mark, at, 1 << bits)
+                rows = _pack(bucket[least], 0, owner[least], ids, mark[least], None)
+                rows += _pack(bucket, 1, owner, ids, mark, at)
                 yield _batch(rows)
 
     return run
@@ -247,10 +247,14 @@ def _remove(window: int, keep_text: bool):
 
 
 def _bits(df: DataFrame, bucket_mb: int) -> int:
-    """Leading hash bits that name a bucket: from the size that the source states."""
+    """Leading hash bits that name a bucket: from the size that the source states.
+
+    Up to 30 bits, which at 64 MB a bucket is beyond 10^16 bytes of text. The
+    number never decides what is found, only how finely it is dealt.
+    """
     size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
     want = min(size, 1 << 60) * 1.6 / (bucket_mb << 20)
-    return int(np.clip(np.ceil(np.log2(max(want, 1))), 3, 16))
+    return int(np.clip(np.ceil(np.log2(max(want, 1))), 3, 30))
 
 
 def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", *, window: int = 13, bucket_mb: int = 64, keep_text: bool = True) -> DataFrame:
