@@ -21,6 +21,8 @@ from pyspark.sql import functions as F
 
 from .scratch import Scratch
 
+#: How far a domain may miss its target, as a share of all tokens.
+TOLERANCE = 1e-3
 _WORDS = r"[\x09-\x0D\x20]+"
 
 
@@ -129,7 +131,7 @@ def natural_state() -> Column:
     return F.struct(F.lit(1.0).alias("r"), F.lit(1.0).alias("q"))
 
 
-def fit_rates(members: DataFrame, targets: list[float], *, scratch: Scratch, most_steps: int = 25, tolerance: float = 1e-3, held: int = 5) -> tuple[list[tuple[list[float], float]], list[float], list[float]]:
+def fit_rates(members: DataFrame, targets: list[float], *, scratch: Scratch, most_steps: int = 100, tolerance: float = TOLERANCE, held: int = 5) -> tuple[list[tuple[list[float], float]], list[float], list[float]]:
     """Steps for ``rate_state``, the natural totals, and the totals reached.
 
     ``members`` has ``tokens`` and ``posterior``; ``targets`` are tokens wanted of
@@ -171,7 +173,7 @@ def fit_rates(members: DataFrame, targets: list[float], *, scratch: Scratch, mos
     return steps, natural, now
 
 
-def mix(docs: DataFrame, labels: DataFrame, weights: dict[str, float] | None = None, *, domain: Column | None = None, scale: dict[str, float] | None = None, whole: tuple[str, ...] = (), buckets: int = 4096, **options) -> DataFrame:
+def mix(docs: DataFrame, labels: DataFrame, weights: dict[str, float] | None = None, *, domain: Column | None = None, scale: dict[str, float] | None = None, whole: tuple[str, ...] = (), buckets: int = 4096, keep_text: bool = True, report: dict | None = None, **options) -> DataFrame:
     """All columns of ``docs`` plus ``mix_tokens``, ``mix_posterior`` (by domain name) and ``mix_rate``.
 
     ``weights`` are the wanted shares of all tokens by domain (missing: 0);
@@ -179,8 +181,13 @@ def mix(docs: DataFrame, labels: DataFrame, weights: dict[str, float] | None = N
     ``whole`` is aimed at less than its natural tokens.
     ``scale`` gives the targets as multiples of each domain's natural total
     instead (missing: 1). A null text has no tokens and the prior; without
-    labels, domains or tokens all rates are 1. Rows are handed through one by
-    one, repeats and null ids included.
+    labels, domains or tokens all rates are 1. ``keep_text`` off leaves the text out. Rows are handed through one by
+    one, repeats and null ids included. A document that ``labels`` puts into two
+    domains teaches neither, as it says nothing of the difference between them.
+    ``report`` takes, by domain, the ``targets``, the ``natural`` totals and the
+    totals ``reached``, and whether all lie within the tolerance (``met``);
+    targets that no rates can meet, as when two domains share all their
+    documents, are come as close to as least squares do, and ``met`` is false.
     """
     spark = docs.sparkSession
     scratch = Scratch(spark, "mixing")
@@ -189,10 +196,10 @@ def mix(docs: DataFrame, labels: DataFrame, weights: dict[str, float] | None = N
     if not model:
         return docs.withColumns({"mix_tokens": F.size(words()).cast("bigint"), "mix_posterior": F.create_map().cast("map<string,double>"), "mix_rate": F.lit(1.0)})
     names = sorted(model)
-    spare = {c: f"own_{i}" for i, c in enumerate(docs.columns)}
-    # the texts are read once for the posteriors; the rows' own columns stay beside them
-    members = posteriors(docs.select(*[F.col(c).alias(spare[c]) for c in docs.columns], F.col("text").alias("text")), model, buckets)
-    small = scratch.save(members.select("tokens", "posterior"), "members")
+    spare = {c: f"own_{i}" for i, c in enumerate(docs.columns) if keep_text or c != "text"}
+    # every text is read and scored once; its posterior is written beside the row's own columns
+    members = scratch.save(posteriors(docs.select(*[F.col(c).alias(name) for c, name in spare.items()], F.col("text").alias("text")), model, buckets).drop("text"), "members")
+    small = members.select("tokens", "posterior")
     told = [float(x or 0.0) for x in small.agg(*[F.sum(F.col("tokens") * F.col("posterior")[i]) for i in range(len(names))]).first()]
     if weights is not None:
         share = {k: w / (sum(weights.values()) or 1.0) for k, w in weights.items()}
@@ -200,9 +207,12 @@ def mix(docs: DataFrame, labels: DataFrame, weights: dict[str, float] | None = N
         targets = [total * share.get(k, 0.0) for k in names]
     else:
         targets = [t * (scale or {}).get(k, 1.0) for k, t in zip(names, told)]
-    steps, _, _ = fit_rates(small, targets, scratch=scratch, **options)
+    steps, natural, reached = fit_rates(small, targets, scratch=scratch, **options)
+    if report is not None:
+        by_name = {k: dict(zip(names, v)) for k, v in (("targets", targets), ("natural", natural), ("reached", reached))}
+        report.update(by_name, met=max(abs(a - t) for a, t in zip(reached, targets)) <= options.get("tolerance", TOLERANCE) * max(sum(told), 1.0))
     rated = _settled(members, mix_state=rate_state(steps, natural_state())).select(
-        *[F.col(spare[c]).alias(c) for c in docs.columns],
+        *[F.col(name).alias(c) for c, name in spare.items()],
         F.col("tokens").alias("mix_tokens"),
         F.map_from_arrays(F.array(*[F.lit(k) for k in names]), "posterior").alias("mix_posterior"),
         F.col("mix_state")["r"].alias("mix_rate"),
@@ -210,13 +220,14 @@ def mix(docs: DataFrame, labels: DataFrame, weights: dict[str, float] | None = N
     return rated
 
 
-def draw(mixed: DataFrame, key: str = "doc_id", keep_from: float = 0.5) -> DataFrame:
+def draw(mixed: DataFrame, key: str = "doc_id") -> DataFrame:
     """Each row as often as its rate says, with ``mix_copy`` counting from 1.
 
     The whole part of the rate counts fully, the rest with its probability, by a
-    hash of the key; rates from ``keep_from`` to 1 keep the row once.
+    hash of the key, so the expected number of copies is the rate, below 1 as
+    well as above. Rows that share a key, or have none, share their luck.
     """
     rate = F.col("mix_rate")
     luck = F.shiftrightunsigned(F.xxhash64(F.lit("mixing"), F.col(key)), 11).cast("double") / float(1 << 53)
-    times = F.when((rate >= keep_from) & (rate < 1), F.lit(1)).otherwise(F.floor(rate) + (luck < rate - F.floor(rate)).cast("int")).cast("int")
+    times = (F.floor(rate) + (luck < rate - F.floor(rate)).cast("int")).cast("int")
     return _settled(mixed, mix_copy=times).where("mix_copy > 0").withColumn("mix_copy", F.explode(F.sequence(F.lit(1), F.col("mix_copy"))))
