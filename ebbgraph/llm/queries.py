@@ -18,24 +18,29 @@ def _read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
 def op1_warc_transaction_assembly(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Pages to archives and back; revisits take the length and digest of the record they refer to."""
     scratch = Scratch(spark, "warc")
+    pages = _read(spark, sf_dir, "pages")
     with scratch.releasing():
-        warc.write_archives(warc.capture_records(_read(spark, sf_dir, "pages")), scratch.path("archives"))
+        warc.write_archives(warc.capture_records(pages), scratch.path("archives"), warc.records_per_file(pages))
     records = warc.read_archives(spark, scratch.path("archives"))
     measured = records.withColumn("payload_bytes", F.octet_length("payload").cast("bigint")).withColumn("payload_digest", F.sha2("payload", 256)).drop("payload")
     told = scratch.save(measured, "records")
+    scratch.drop("archives")
     captures = warc.assemble(told, keep=["record_id", "record_type", "target_uri", "refers_to", "headers", "payload_bytes", "payload_digest"])
-    own = captures.select(F.col("response.record_type").alias("record_type"), F.regexp_extract("capture_id", r"(\d+)$", 1).cast("bigint").alias("page_id"), F.col("response.refers_to").alias("refers"), F.col("response.payload_bytes").alias("bytes"), F.col("response.payload_digest").alias("digest"), F.size("requests").alias("n_requests"), F.size("metadata").alias("n_metadata"))
-    origin = told.where("record_type = 'response'").select(F.col("record_id").alias("refers"), F.col("payload_bytes").alias("first_bytes"), F.col("payload_digest").alias("first_digest"))
+    own = captures.select(F.col("response.record_type").alias("record_type"), F.regexp_extract("capture_id", r"(-?\d+)$", 1).cast("bigint").alias("page_id"), F.col("response.refers_to").alias("refers"), F.col("response.payload_bytes").alias("bytes"), F.col("response.payload_digest").alias("digest"), F.size("requests").alias("n_requests"), F.size("metadata").alias("n_metadata"))
+    origin = told.where("record_type = 'response'").select(F.col("record_id").alias("refers"), F.col("payload_bytes").alias("first_bytes"), F.col("payload_digest").alias("first_digest")).dropDuplicates(["refers"])
     again = F.col("record_type") == "revisit"
-    return own.join(origin, "refers", "left").select(
+    out = own.join(origin, "refers", "left").select(
         "page_id",
         F.when(again, F.col("first_bytes")).otherwise(F.col("bytes")).alias("payload_bytes"),
         F.when(again, F.col("first_digest")).otherwise(F.col("digest")).alias("payload_digest"),
         "record_type",
-        F.when(again, F.regexp_extract("refers", r"(\d+)$", 1).cast("bigint")).alias("refers_to"),
+        F.when(again, F.regexp_extract("refers", r"(-?\d+)$", 1).cast("bigint")).alias("refers_to"),
         F.col("n_requests").cast("bigint").alias("n_requests"),
         F.col("n_metadata").cast("bigint").alias("n_metadata"),
     )
+    out = scratch.save(out, "out")
+    scratch.drop("records")
+    return out
 
 
 _OP1_SQL = """
@@ -83,7 +88,7 @@ def op8_qgram_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op9_soft_membership_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    mixed = mixing.mix(_read(spark, sf_dir, "documents"), _read(spark, sf_dir, "labels"), weights={"high": 0.70, "low": 0.28, "toxic": 0.02})
+    mixed = mixing.mix(_read(spark, sf_dir, "documents"), _read(spark, sf_dir, "labels"), weights={"high": 0.70, "low": 0.28, "toxic": 0.02}, keep_text=False)
     return mixed.select("doc_id", "mix_tokens", *[F.coalesce(F.col("mix_posterior")[k], F.lit(0.0)).alias(f"p_{k}") for k in ("high", "low", "toxic")], "mix_rate")
 
 

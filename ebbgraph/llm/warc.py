@@ -47,15 +47,17 @@ def record(kind: str, record_id: Column, headers: list[tuple[str, Column | str]]
     return F.concat(F.concat(*lines).cast("binary"), block).cast("string")
 
 
-def mark_revisits(pages: DataFrame, key: str, payload: str, least_bytes: int = 100) -> DataFrame:
+def mark_revisits(pages: DataFrame, key: str, payload: str, least_bytes: int = 100, tie: str | None = None) -> DataFrame:
     """Adds ``digest`` (SHA-256 in hex), ``size`` and ``first``: the smallest key with an equal payload.
 
     ``first`` is null for a payload that is alone or shorter than ``least_bytes``,
-    and for the row with the smallest key itself.
+    and for the row with the smallest key itself. ``tie`` decides between rows of
+    the same key; ``first`` then is a struct of key and tie.
     """
+    own = F.struct(key, tie) if tie else F.col(key)
     told = pages.withColumn("digest", F.sha2(F.col(payload), 256)).withColumn("size", F.octet_length(payload).cast("bigint"))
-    repeated = told.where(F.col("size") >= least_bytes).groupBy("digest").agg(F.min(key).alias("first"), F.count("*").alias("n")).where("n > 1").select("digest", "first")
-    return told.join(repeated, "digest", "left").withColumn("first", F.when((F.col("first") < F.col(key)) & (F.col("size") >= least_bytes), F.col("first")))
+    repeated = told.where(F.col("size") >= least_bytes).groupBy("digest").agg(F.min(own).alias("first"), F.count("*").alias("n")).where("n > 1").select("digest", "first")
+    return told.join(repeated, "digest", "left").withColumn("first", F.when((F.col("first") < own) & (F.col("size") >= least_bytes), F.col("first")))
 
 
 def capture_records(pages: DataFrame, key: str = "page_id", url: str = "url", html: str = "html", date: str = "2024-01-01T00:00:00Z") -> DataFrame:
@@ -64,13 +66,17 @@ def capture_records(pages: DataFrame, key: str = "page_id", url: str = "url", ht
     The request and the metadata name the response in ``WARC-Concurrent-To``. A
     revisit has an empty body, and names the record with the equal payload.
     Null html is an empty payload, a null url an empty target. Rows with a null
-    key are left out. Keys are expected to be unique.
+    key are left out. Where keys repeat, record ids hold a hash of url and payload
+    beside the key: rows that repeat a key with another url or payload are captures
+    of their own, rows equal in all three are one capture, written as often as it comes.
     """
     rows = pages.select(F.col(key).cast("bigint").alias("k"), _clean(F.col(url)).alias("uri"), F.coalesce(F.col(html).cast("string").cast("binary"), F.lit(b"")).alias("body")).where("k is not null")
-    told = mark_revisits(rows, "k", "body")
+    unique = rows.groupBy("k").agg(F.count("*").alias("n")).where("n > 1").isEmpty()
+    tie = F.lit("") if unique else F.concat(F.hex(F.xxhash64("uri", "body")), F.lit(":"))
+    told = mark_revisits(rows.withColumn("tie", tie), "k", "body", tie="tie")
 
-    def name(kind: str, k: str = "k") -> Column:
-        return F.concat(F.lit(f"urn:capture:{kind}:"), F.col(k).cast("string"))
+    def name(kind: str, k: str = "k", tie: str = "tie") -> Column:
+        return F.concat(F.lit(f"urn:capture:{kind}:"), F.col(tie), F.col(k).cast("string"))
 
     def angled(c: Column) -> Column:
         return F.concat(F.lit("<"), c, F.lit(">"))
@@ -84,7 +90,7 @@ def capture_records(pages: DataFrame, key: str = "page_id", url: str = "url", ht
     revisit = record(
         "revisit",
         name("response"),
-        [target, when, digest, ("WARC-Refers-To", angled(name("response", "first"))), ("WARC-Profile", "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"), ("Content-Type", "application/http; msgtype=response")],
+        [target, when, digest, ("WARC-Refers-To", angled(name("response", "first.k", "first.tie"))), ("WARC-Profile", "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"), ("Content-Type", "application/http; msgtype=response")],
         http,
     )
     request = record("request", name("request"), [target, when, ("WARC-Concurrent-To", angled(name("response"))), ("Content-Type", "application/http; msgtype=request")], get)
@@ -93,6 +99,12 @@ def capture_records(pages: DataFrame, key: str = "page_id", url: str = "url", ht
     return told.select(F.explode(F.array(request, F.when(F.col("first").isNull(), response).otherwise(revisit), metadata)).alias("value"))
 
 
+def records_per_file(pages: DataFrame, html: str = "html", file_mb: int = 64, most: int = 6000) -> int:
+    """How many records of these pages fill a file of about ``file_mb``; three come of each page."""
+    mean = pages.agg(F.avg(F.octet_length(html))).first()[0] or 0.0
+    return max(3, min(most, int(3 * (file_mb << 20) / (mean + 1500))))
+
+
 def write_archives(records: DataFrame, path: str, records_per_file: int = 6000) -> None:
     """Writes ``records(value)`` as gzip archives; a file holds at most ``records_per_file`` records."""
     records.write.mode("overwrite").option("lineSep", _END).option("compression", "gzip").option("maxRecordsPerFile", records_per_file).text(path)
@@ -187,11 +199,12 @@ def assemble(records: DataFrame, keep: list[str] | None = None) -> DataFrame:
     metadata belong to the anchor that they name in ``concurrent_to``, or that
     names them; or, in a second step, to the anchor of a record that they name
     or that names them. Records that reach no anchor are left out; a record
-    named twice counts once. ``keep`` limits the nested columns.
+    named twice counts once, and so does a record that is there twice. ``keep``
+    limits the nested columns.
     """
     fields = keep or [c for c in records.columns if c not in ("concurrent_to",)]
     whole = F.struct(*fields)
-    anchors = records.where(F.col("record_type").isin("response", "revisit", "resource"))
+    anchors = records.where(F.col("record_type").isin("response", "revisit", "resource")).dropDuplicates(["record_id"])
     others = records.where(F.col("record_type").isin("request", "metadata")).dropDuplicates(["record_id"])
     ids = others.select("record_id", "concurrent_to")
     names = ids.select("record_id", F.explode("concurrent_to").alias("other"))

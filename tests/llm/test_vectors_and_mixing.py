@@ -44,6 +44,28 @@ def test_vectors_equal_brute_force(spark):
     assert vector_dedup.near_vectors(df.limit(0)).collect() == []
 
 
+def test_every_length_and_size_of_vectors_is_compared(spark):
+    rows = [(1, [-1.0, 2.0]), (2, [-1.0, 2.0]), (3, [5.0, -1.0]), (4, [1.0, 1.0, 1.0]), (5, [1.0, 1.0, 1.0]), (6, [1e200, 1e200]), (7, [2e200, 2.1e200]), (8, [1e-300, 1.2e-300]), (9, [1.0]), (10, [3.0]), (11, [-3.0])]
+    report = []
+    got = {r.vec_id: (r.n_links, r.component_id) for r in vector_dedup.near_vectors(spark.createDataFrame(rows, "vec_id bigint, embedding array<double>"), report=report).collect()}
+    assert got == {1: (1, 1), 2: (1, 1), 3: (0, 3), 4: (1, 4), 5: (1, 4), 6: (2, 6), 7: (2, 6), 8: (2, 6), 9: (1, 9), 10: (1, 9), 11: (0, 11)}
+    assert [r["dims"] for r in report] == [2, 1, 3]
+
+
+@pytest.mark.parametrize("n", [1500, 6000])
+def test_the_audit_tells_the_recall(spark, n):
+    rng = np.random.default_rng(n)
+    centres = rng.standard_normal((n // 3, 16))
+    x = np.repeat(centres, 3, axis=0) + 0.12 * rng.standard_normal((n // 3 * 3, 16))
+    report = []
+    got = {r.vec_id: r.n_links for r in vector_dedup.near_vectors(as_table(spark, x), report=report).collect()}
+    unit = x / np.linalg.norm(x, axis=1, keepdims=True)
+    want = (unit @ unit.T >= 0.95).sum(axis=1) - 1
+    found = sum(got.values()) / want.sum()
+    assert report[0]["links"] >= 200 and report[0]["inside"] >= 0.98 and report[0]["nodes"] == len(x)
+    assert found >= 0.98 and all(got[k] <= want[k] for k in got)
+
+
 def near_groups(rng, groups=5, each=60, dims=64, across=0.965, inside=0.0006):
     """Tight groups around directions that have the cosine ``across`` with each other, in random directions."""
     base = np.linalg.qr(rng.standard_normal((dims, groups + 1)))[0].T
@@ -141,6 +163,46 @@ def test_draw(spark):
     assert 8800 < sum(v for k, v in got.items() if k < 4000) < 9200 and set(got.values()) == {1, 2, 3}
 
 
+def test_rates_below_one_take_effect(spark):
+    df = spark.createDataFrame([(i, 0.6) for i in range(4000)], "doc_id bigint, mix_rate double")
+    assert 2300 < mixing.draw(df).count() < 2500
+
+
+def test_report_says_whether_targets_are_met(spark, corpus):
+    docs, labels = corpus
+    report = {}
+    mixing.mix(docs, labels, weights={"high": 0.4, "low": 0.6}, report=report)
+    assert report["met"] and set(report["reached"]) == {"high", "low"}
+    for name in ("high", "low"):
+        assert abs(report["reached"][name] - report["targets"][name]) <= mixing.TOLERANCE * sum(report["targets"].values())
+    same = spark.createDataFrame([(i, "same words here") for i in range(50)], "doc_id bigint, text string")
+    halves = spark.createDataFrame([(i, i % 2, 0) for i in range(50)], "doc_id bigint, quality int, toxic int")
+    mixing.mix(same, halves, weights={"high": 0.9, "low": 0.1}, report=report)
+    assert not report["met"]
+
+
+def test_posteriors_equal_a_plain_classifier(spark, corpus):
+    import math
+    from collections import Counter
+
+    docs, labels = corpus
+    buckets = 64
+    model = mixing.fit_domains(docs, labels, mixing.domain_of_labels(), buckets=buckets)
+    slot = {r.w: r.s for r in spark.createDataFrame([("good",), ("fine",), ("nice",), ("bad",), ("poor",), ("vile",)], "w string").selectExpr("w", f"pmod(xxhash64(w), {buckets}) as s").collect()}
+    side = {r.doc_id: r.quality for r in labels.collect() if r.doc_id is not None and r.quality is not None}
+    rows = [(r.doc_id, r.text) for r in docs.collect()]
+    counts = {q: Counter(slot[w] for k, t in rows if side.get(k) == q for w in (t or "").split()) for q in (0, 1)}
+    prior = {q: math.log(sum(v == q for v in side.values()) / len(side)) for q in (0, 1)}
+    for name, q in (("low", 0), ("high", 1)):
+        mass = sum(counts[q].values()) + 0.5 * buckets
+        assert model[name][0] == pytest.approx(prior[q])
+        assert model[name][1] == pytest.approx([math.log((counts[q][k] + 0.5) / mass) for k in range(buckets)])
+    for r in mixing.posteriors(docs, model, buckets).collect():
+        words = (r.text or "").split()
+        s = {n: model[n][0] + sum(model[n][1][slot[w]] for w in words) / math.sqrt(max(1, len(words))) for n in ("high", "low")}
+        assert r.posterior[0] == pytest.approx(1 / (1 + math.exp(s["low"] - s["high"])))
+
+
 def test_drawn_tokens_meet_the_pipelines_targets(spark, tmp_path):
     import corpus_pipeline
 

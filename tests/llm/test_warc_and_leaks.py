@@ -27,6 +27,21 @@ def test_archives_round_trip(spark, tmp_path):
     assert len(list(warc.parse_archive(raw))) == 27
 
 
+def test_repeated_pages_are_captures_of_their_own(spark, tmp_path):
+    from ebbgraph.llm.queries import op1_warc_transaction_assembly
+
+    body, other = "x" * 300, "y" * 300
+    rows = [(1, "u", body, 7), (1, "u", other, 7), (1, "v", body, 7), (2, "u", body, 7), (2, "u", body, 7), (-4, "u", "short", 7), (None, "u", body, 7)]
+    spark.createDataFrame(rows, "page_id bigint, url string, html string, record_type int").write.parquet(f"{tmp_path}/pages.parquet")
+    got = sorted((r.page_id, r.payload_bytes, r.record_type, r.refers_to or 0) for r in op1_warc_transaction_assembly(spark, str(tmp_path)).collect())
+    assert got == [(-4, 5, "response", 0), (1, 300, "response", 0), (1, 300, "response", 0), (1, 300, "revisit", 1), (2, 300, "revisit", 1)]
+
+
+def test_files_are_bounded_by_bytes(spark):
+    pages = spark.createDataFrame([(k, "z" * 3_000_000) for k in range(3)], "page_id bigint, html string")
+    assert warc.records_per_file(pages) < 70 and warc.records_per_file(pages.limit(0)) == 6000
+
+
 def test_links_in_either_direction_and_over_two_steps(spark):
     rows = [
         ("r1", "response", ["q1"]), ("q1", "request", []), ("m1", "metadata", ["q1"]),
@@ -88,6 +103,13 @@ def test_leaks_equal_brute_force():
     assert found == expected
 
 
+def test_short_items_are_found_between_words(spark):
+    bench = spark.createDataFrame([(1, "What is 2+2? Four of them"), (2, "red apple"), (3, "seven b")], "item_id bigint, text string")
+    texts = ["so, what is 2+2?  Four of them!", "what is 2+2? five of them", "a Red Apple.", "scared apples and red apples", "a b c d red apple red applesauce", "seven b", "x" * 500 + " red apple"]
+    got = decontaminate.leaks(spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string"), bench)
+    assert sorted((r.doc_id, r.item_id, r.edits) for r in got.collect()) == [(0, 1, 0), (2, 2, 0), (4, 2, 0), (6, 2, 0)]
+
+
 def test_leak_query_and_odd_rows(spark):
     item = "the quick brown fox jumps over the lazy dog and runs away from the angry farmer with a stick in hand, at last"
     bench = spark.createDataFrame([(1, item), (1, item), (2, None), (None, item), (3, "tiny")], "item_id bigint, text string")
