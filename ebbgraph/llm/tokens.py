@@ -86,31 +86,39 @@ class Encoder:
     def _pack(self, ids: list[int]) -> bytes:
         return b"".join(map(self.packed.__getitem__, ids))
 
-    def _word(self, spelled: str) -> bytes:
-        return self._pack([t.id for t in self.model.tokenize(spelled)])
+    def _piece(self, piece: str) -> tuple[bytes, bool]:
+        """Ids of one piece, and whether to remember it; straight from the model for a word of letters below U+0180.
 
-    def _piece(self, piece: str) -> bytes:
-        """Ids of one piece: straight from the model for a word of letters below U+0180 with ASCII marks behind it."""
+        The word is remembered without the marks behind it, and with them once it
+        comes again; of a piece with line ends in it only the parts are.
+        """
         plain = _PLAIN.fullmatch(piece)
         if plain:
             blank, word, marks = plain.groups()
+            if marks:
+                bare = blank + word
+                again = bare in self.known or bare in self.older
+                return self._known(bare) + self._known(marks), again
             if not word.isascii():
                 if not word.isalpha():
-                    return self._plain(piece)
+                    return self._plain(piece), True
                 word = word.encode().decode("latin-1").translate(self.letters)
-            own = self._word(self.blank + word if blank else word)
-            return own + self._known(marks) if marks else own
+            return self._pack([t.id for t in self.model.tokenize(self.blank + word if blank else word)]), True
         if "\n" in piece:
             parts = piece.split("\n")
             # a line end between two other characters stands alone
             if all(parts) and not any(x[0].isspace() for x in parts[1:]) and not any(x[-1].isspace() for x in parts[:-1]):
-                return self._known("\n").join(map(self._known, parts))
-        return self._plain(piece)
+                return self._known("\n").join(map(self._known, parts)), False
+        return self._plain(piece), len(piece) <= 64
 
     def _known(self, piece: str) -> bytes:
-        got = self.known.get(piece) or self.older.get(piece) or self._piece(piece)
-        if len(piece) <= 64:
-            self.known[piece] = got
+        got = self.known.get(piece)
+        if got is None:
+            got, keep = self.older.get(piece), True
+            if got is None:
+                got, keep = self._piece(piece)
+            if keep:
+                self.known[piece] = got
         return got
 
     def encode(self, text: str | None) -> list[int]:
