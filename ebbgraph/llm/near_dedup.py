@@ -168,11 +168,11 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     met = scratch.save(keyed.join(full, "bucket"), "met")
     shared = scratch.save(met.groupBy("id").agg(F.sum("n").alias("weight")), "shared")
     light = shared.join(reps.select("id", "n_shingles", "sketch"), "id")
-    wanted = reps.select("id", "doc_id", "same").join(shared.select("id"), "id", "left_semi")
+    wanted = scratch.save(reps.select("id", "doc_id", "same").join(shared.select("id"), "id", "left_semi"), "wanted")
     sets = texts.join(wanted, "doc_id").select("id", "text", "same").mapInArrow(_setter(shingle, lower), "id bigint, grams array<bigint>")
     sets = scratch.save(sets.dropDuplicates(["id"]) if doubled else sets, "sets")
     seats = scratch.save(met.select("bucket", "id").join(light, "id"), "seats")
-    scratch.drop("met", "told", "first", "nodes", "reps")
+    scratch.drop("met", "told", "first", "nodes", "reps", "wanted")
 
     def alike(a, b):
         common = F.size(F.array_intersect(a, b))
