@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import uuid
+from dataclasses import replace
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -19,9 +20,7 @@ def shortest_path(edges: DataFrame, a: int, b: int, cfg: RunConfig | None = None
     each lookup is pruned to one level.
     """
     spark = edges.sparkSession
-    base = cfg or RunConfig()
-    base.targets = [b]
-    known = trim_bfs(edges, [a], base).vertices
+    known = trim_bfs(edges, [a], replace(cfg or RunConfig(), targets=[b])).vertices
     row = known.where(F.col("v") == b).first()
     path = []
     while row is not None:
@@ -34,9 +33,7 @@ def shortest_path(edges: DataFrame, a: int, b: int, cfg: RunConfig | None = None
 
 def khop(edges: DataFrame, roots: list[int], k: int, cfg: RunConfig | None = None) -> DataFrame:
     """``(v, level)`` of the vertices at most ``k`` steps away."""
-    base = cfg or RunConfig()
-    base.max_level = k
-    return trim_bfs(edges, roots, base).vertices.select("v", "level")
+    return trim_bfs(edges, roots, replace(cfg or RunConfig(), max_level=k)).vertices.select("v", "level")
 
 
 def eccentricity(edges: DataFrame, v: int, cfg: RunConfig | None = None) -> tuple[int, int]:

@@ -5,7 +5,7 @@ from __future__ import annotations
 import time
 import uuid
 from collections import deque
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -17,8 +17,7 @@ from ..plans.traverse import TraversalResult, trim_bfs
 
 def edge_stream_bfs(edges: DataFrame, roots: list[int], cfg: RunConfig | None = None) -> TraversalResult:
     """Scatter and gather over the whole edge list in every iteration: no trimming, no skipping."""
-    base = cfg or RunConfig()
-    return trim_bfs(edges, roots, RunConfig(layout=base.layout, policy=TrimPolicy.never(), skip=None, store=base.store, fuse=base.fuse, volumes=base.volumes, broadcast_rows=base.broadcast_rows, max_level=base.max_level))
+    return trim_bfs(edges, roots, replace(cfg or RunConfig(), policy=TrimPolicy.never(), skip=None, tail_edges=None))
 
 
 @dataclass

@@ -85,7 +85,8 @@ class RunConfig:
     skip: str | None = None
     #: ``files`` or ``memory``.
     store: str = "files"
-    #: ``async``: residuals are written in the background while updates are gathered; ``sync``: before the next iteration.
+    #: ``async``: residuals are written in the background while updates are gathered; ``sync``: before the next iteration;
+    #: ``single_pass``: one scan writes updates and residual side by side, and the gather waits for both.
     write: str = "sync"
     #: Seconds to wait for a background residual before it is cancelled; None waits for good.
     residual_timeout_s: float | None = 60.0
@@ -102,6 +103,12 @@ class RunConfig:
     volumes: list[str] | None = None
     #: Frontiers and visited sets up to so many rows are broadcast; larger ones are shuffled.
     broadcast_rows: int = 1_000_000
+    #: Edges by source, degrees and levels by vertex lie in as many buckets, so that beyond ``broadcast_rows`` only updates
+    #: move; 0: no buckets; None: as many as shuffle partitions if the edges are estimated above ``bucket_bytes``.
+    buckets: int | None = None
+    bucket_bytes: int = 4 << 30
+    #: Upper bound of the bytes of edges that one task reads; None: the session's.
+    max_partition_bytes: int | None = None
     #: Once so few edges are live, one task finishes all levels that are left, without parents; None: never.
     tail_edges: int | None = None
     max_level: int | None = None

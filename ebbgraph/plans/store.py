@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import itertools
 import json
 import tempfile
 import threading
@@ -14,13 +15,15 @@ from pyspark.sql import functions as F
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder of checkpoints, which driver and executors share; a new local one where none is set."""
+    """The folder of checkpoints, which driver and executors share; a new local one where none is set and the master is local."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if root:
         return root.rstrip("/")
     known = spark.sparkContext._jsc.sc().getCheckpointDir()
     if known.isDefined():
         return known.get().rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
     root = tempfile.mkdtemp(prefix="ebbgraph-")
     spark.sparkContext.setCheckpointDir(root)
     return root
@@ -99,40 +102,66 @@ class Manifest:
 
 
 class GenerationStore:
-    """Edge lists by generation; each lies in folders ``sp=...`` and is never rewritten."""
+    """Edge lists by generation; each lies in folders ``sp=...`` and is never rewritten.
 
-    def __init__(self, spark: SparkSession, volumes: list[str] | None, memory: bool = False, rows_per_file: int = 0) -> None:
+    With ``buckets`` a list is an external table bucketed by source, so that joins
+    on the source read it in place. With ``memory`` lists are written as well, which
+    cuts their lineage, and are kept in memory from their first reading on.
+    """
+
+    def __init__(self, spark: SparkSession, volumes: list[str] | None, memory: bool = False, rows_per_file: int = 0, buckets: int = 0) -> None:
         run = uuid.uuid4().hex
-        self.spark, self.memory, self.rows_per_file = spark, memory, rows_per_file
+        self.spark, self.memory, self.rows_per_file, self.buckets, self.run = spark, memory, rows_per_file, buckets, run
         self.roots = [f"{v.rstrip('/')}/traversal-{run}" for v in (volumes or [shared_folder(spark)])]
         self.manifest = Manifest(spark, self.roots[0])
         self.held: dict[str, DataFrame] = {}
+        self.tables: dict[str, str] = {}
+        self.numbers = itertools.count()
 
     def root(self, turn: int) -> str:
         """The volume whose turn it is."""
         return self.roots[turn % len(self.roots)]
 
-    def write(self, df: DataFrame, path: str) -> None:
-        if self.memory:
-            self.held[path] = df.persist()
-            self.held[path].count()
-            return
-        out = df.write.mode("overwrite")
+    def write(self, df: DataFrame, path: str, key: str = "src", folder: str = "sp", mode: str = "overwrite") -> None:
+        out = df.write.mode(mode)
         if self.rows_per_file:
             out = out.option("maxRecordsPerFile", self.rows_per_file)
-        out.partitionBy("sp").parquet(path)
+        if not self.buckets:
+            out.partitionBy(folder).parquet(path)
+            return
+        name = self.tables.setdefault(path, f"ebbgraph_{self.run}_{next(self.numbers)}")
+        out.format("parquet").option("path", path).partitionBy(folder).bucketBy(self.buckets, key).saveAsTable(name)
+
+    def scan(self, path: str, schema: str = "src bigint, dst bigint, sp int") -> DataFrame:
+        if path in self.tables:
+            df = self.spark.table(self.tables[path])
+        else:
+            df = self.spark.read.schema(schema).parquet(path)
+        if self.memory and schema.startswith("src"):
+            if path not in self.held:
+                self.held[path] = df.persist()
+            return self.held[path]
+        return df
+
+    def frames(self, active: list[int]) -> list[DataFrame]:
+        """Current lists of the active partitions, one frame a generation; folders of the others are not opened."""
+        return [self.scan(path).where(F.col("sp").isin(parts)) for path, parts in self.manifest.paths(active).items()]
 
     def read(self, active: list[int]) -> DataFrame | None:
-        """Current lists of the active partitions; folders of the others are not opened."""
-        frames = []
-        for path, parts in self.manifest.paths(active).items():
-            df = self.held[path] if self.memory else self.spark.read.schema("src bigint, dst bigint, sp int").parquet(path)
-            frames.append(df.where(F.col("sp").isin(parts)))
+        """All current lists of the active partitions as one."""
         out = None
-        for f in frames:
+        for f in self.frames(active):
             out = f if out is None else out.unionByName(f)
         return out
 
+    def forget(self, path: str) -> None:
+        """Removes a list and its files."""
+        if path in self.held:
+            self.held.pop(path).unpersist()
+        if path in self.tables:
+            self.spark.sql(f"DROP TABLE IF EXISTS {self.tables.pop(path)}")
+        remove(self.spark, path)
+
     def drop_unused(self, keep_from: int) -> None:
         """Removes generations before ``keep_from`` that no partition uses."""
         used = {e.path for e in self.manifest.entries.values()}
@@ -140,16 +169,14 @@ class GenerationStore:
             path = h.get("path")
             if path and path not in used and h["gen"] < keep_from and not h.get("dropped"):
                 h["dropped"] = True
-                if self.memory:
-                    if path in self.held:
-                        self.held.pop(path).unpersist()
-                else:
-                    remove(self.spark, path)
+                self.forget(path)
 
     def close(self) -> None:
         for df in self.held.values():
             df.unpersist()
         self.held = {}
+        for path in list(self.tables):
+            self.forget(path)
         for r in self.roots:
             remove(self.spark, r)
 
@@ -185,6 +212,9 @@ class ResidualWriter:
         self.jobs[key] = (thread, state)
         thread.start()
 
+    def finished(self, key: str) -> bool:
+        return not self.jobs[key][0].is_alive()
+
     def await_or_cancel(self, key: str, timeout_s: float | None) -> bool:
         """True if the list is complete; else the write is cancelled and what it left is removed."""
         thread, state = self.jobs.pop(key)
@@ -194,7 +224,6 @@ class ResidualWriter:
             thread.join()
             state["error"] = state["error"] or TimeoutError(key)
         if state["error"] is not None:
-            if not self.store.memory:
-                remove(self.store.spark, state["path"])
+            self.store.forget(state["path"])
             return False
         return True

@@ -63,6 +63,11 @@ def test_golden_ledger(golden, options, reads, kept):
         {"policy": ALWAYS, "broadcast_rows": 0, "layout": layout_hash(3)},
         {"policy": TrimPolicy.when_kept_at_most(0.6), "layout": layout_range(4, 100)},
         {"policy": ALWAYS, "tail_edges": 150},
+        {"policy": ALWAYS, "buckets": 3, "broadcast_rows": 0},
+        {"policy": TrimPolicy.when_kept_at_most(0.8), "buckets": 4, "write": "async", "skip": "no_new"},
+        {"policy": ALWAYS, "write": "single_pass"},
+        {"policy": ALWAYS, "write": "single_pass", "skip": "no_new", "broadcast_rows": 0, "layout": layout_mod(30)},
+        {"policy": ALWAYS, "max_partition_bytes": 4096, "max_pending_writes": 1, "write": "async", "write_groups": 3, "rows_per_file": 20},
     ],
 )
 def test_options_do_not_change_levels(spark, options):
@@ -142,6 +147,57 @@ def test_residual_needs_no_exchange(spark, golden):
     assert "LeftAnti" in plan and "hashpartitioning" not in plan
 
 
+def test_large_frontiers_move_no_edges(spark, golden):
+    """Beyond the broadcast limit scatter, residual and gather read bucketed lists in place; only updates are exchanged."""
+    import ebbgraph.plans.traverse as t
+    from ebbgraph.plans.store import GenerationStore
+
+    usual = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        cfg = RunConfig(layout=layout_mod(2), buckets=4)
+        store = GenerationStore(spark, None, buckets=4)
+        degrees, live = t.lay_out(golden, cfg, store)
+        levels = t._Levels(store)
+        start = spark.createDataFrame([(0, 0, None, 0, 2)], levels.schema)
+        frontier = levels.add(start, 0)
+        edges = store.frames(sorted(live))[0]
+
+        def exchanges_above(df, what):
+            """Exchanges between the top of the plan and scans of columns ``what``."""
+            lines = df._jdf.queryExecution().executedPlan().toString().split("\n")
+            found = []
+            for k, line in enumerate(lines):
+                if "Scan" in line and what in line:
+                    depth, above = len(line) - len(line.lstrip(" :+-")), 0
+                    for up in reversed(lines[:k]):
+                        d = len(up) - len(up.lstrip(" :+-"))
+                        if d < depth:
+                            depth = d
+                            above += "Exchange" in up
+                    found.append(above)
+            return found
+
+        updates = t.scatter(edges, frontier, False)
+        assert exchanges_above(updates, "src") == [0] and "Join" in updates._jdf.queryExecution().executedPlan().toString()
+        kept = t.residual(edges, frontier, levels.all(), "visited", False)
+        assert exchanges_above(kept, "src") == [0]
+        fresh = t.gather(t.combine(updates), levels.all(), 1, cfg, False)
+        plan = fresh.join(degrees.select("v", "degree"), "v", "left")
+        assert exchanges_above(plan, "degree") == [0]
+        assert plan._jdf.queryExecution().executedPlan().toString().count("Exchange hashpartitioning") == 1
+        store.close()
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", usual)
+
+
+def test_options_are_only_read(golden):
+    cfg = RunConfig(layout=layout_mod(2))
+    apps.khop(golden, [0], 1, cfg)
+    apps.shortest_path(golden, 0, 4, cfg)
+    assert cfg.max_level is None and cfg.targets is None and max(levels(trim_bfs(golden, [0], cfg)).values()) == 3
+
+
 def test_applications(spark, golden):
     assert [tuple(r) for r in apps.shortest_path(golden, 0, 4).collect()] == [(0, 0), (1, 1), (2, 3), (3, 4)]
     assert apps.shortest_path(golden, 4, 0).count() == 0
