@@ -159,6 +159,36 @@ def ledger_cancel(graph: str, parts: int) -> str:
     return _ledger(graph, read)
 
 
+def shard_ledger(graph: str, intervals: int) -> str:
+    """Rounds over shards: the edges in the windows of the intervals that hold a vertex of the frontier."""
+    return f"""{with_iterations(graph)},
+span AS (SELECT min(dst) AS lo, (max(dst) - min(dst) + {intervals}) // {intervals} AS width FROM e),
+own AS MATERIALIZED (SELECT DISTINCT level AS i, greatest(0, least({intervals - 1}, CAST(floor((v - lo) / width) AS BIGINT))) AS j FROM bfs, span),
+cut AS MATERIALIZED (SELECT greatest(0, least({intervals - 1}, CAST(floor((src - lo) / width) AS BIGINT))) AS j, count(*) AS n FROM e, span GROUP BY 1),
+rd AS (SELECT i, count(own.j) AS parts, CAST(coalesce(sum(cut.n), 0) AS BIGINT) AS read FROM own LEFT JOIN cut USING (j) GROUP BY i)
+SELECT it.i AS iteration, frontier, read AS edges_in, u AS updates_out, fresh AS new_visited, parts AS parts_active FROM it JOIN rd USING (i)"""
+
+
+def ledger_skip_new(graph: str, parts: int) -> str:
+    """Partitions without a newly visited vertex are not read."""
+    stride = GRAPHS[graph].stride
+    more = f""", own AS (SELECT DISTINCT level AS i, {_part('v', stride, parts)} AS p FROM bfs WHERE {_part('v', stride, parts)} IN (SELECT {_part('src', stride, parts)} FROM e)),
+rd AS (SELECT own.i, count(lv.src) AS read, count(DISTINCT own.p) AS n_active FROM own LEFT JOIN lv ON {_part('lv.src', stride, parts)} = own.p AND (lv.level IS NULL OR lv.level >= own.i) GROUP BY own.i)"""
+    live = f"(SELECT count(DISTINCT {_part('src', stride, parts)}) FROM e)"
+    return f"{with_iterations(graph)}{more} SELECT i AS iteration, frontier, coalesce(read, 0) AS edges_in, u AS updates_out, coalesce(read, 0) - u AS residual_out, fresh AS new_visited, coalesce(n_active, 0) AS parts_active, {live} - coalesce(n_active, 0) AS parts_skipped FROM it LEFT JOIN rd USING (i)"
+
+
+def double_sweep(graph: str) -> str:
+    """The eccentricity of the smallest of the vertices that lie farthest from the root, or the root's, if larger."""
+    return f"""{with_levels(graph)},
+far AS MATERIALIZED (SELECT v, level FROM bfs ORDER BY level DESC, v LIMIT 1),
+again(v, level) USING KEY (v) AS (
+  SELECT v, CAST(0 AS BIGINT) FROM far
+  UNION
+  SELECT DISTINCT e.dst, b.level + 1 FROM again b JOIN e ON e.src = b.v LEFT JOIN recurring.again r ON r.v = e.dst WHERE r.v IS NULL
+) SELECT greatest((SELECT level FROM far), (SELECT max(level) FROM again)) AS diameter"""
+
+
 def read_cut(graph: str) -> str:
     return f"{with_iterations(graph)} SELECT CAST(sum((SELECT n FROM total)) AS BIGINT) AS untrimmed, CAST(sum(kept + u) AS BIGINT) AS trimmed, round(1 - sum(kept + u) / sum((SELECT n FROM total)), 6) AS read_cut FROM it"
 

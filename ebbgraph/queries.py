@@ -51,8 +51,8 @@ def _profile(spark: SparkSession, d: str, graph: str) -> DataFrame:
     return measures.graph_profile(build(spark, d, graph), traverse(spark, d, graph).vertices)
 
 
-def _shards(spark: SparkSession, d: str, graph: str, mode: str) -> DataFrame:
-    return baselines.interval_shard_bfs(baselines.build_shards(build(spark, d, graph), 4), [root_of(graph)], mode).vertices.select("v", "level")
+def _shards(spark: SparkSession, d: str, graph: str, mode: str) -> TraversalResult:
+    return baselines.interval_shard_bfs(baselines.build_shards(build(spark, d, graph), 4), [root_of(graph)], mode)
 
 
 def _unreached(spark: SparkSession, d: str, graph: str) -> DataFrame:
@@ -97,6 +97,11 @@ def catalogue() -> dict[str, tuple[Query, str]]:
         add(f"ledger_cancel_{g}", _ledger(g, policy=always, cancel_plan=lambda i, p: i % 2 == 0 and p % 2 == 1), sql.ledger_cancel(g, PARTS))
         add(f"curve_{g}", lambda s, d, g=g: measures.convergence_curve(traverse(s, d, g, policy=always).ledger), sql.curve(g))
         add(f"total_data_{g}", lambda s, d, g=g: _total(s, d, g), sql.total_data(g))
+        add(f"ledger_skip_new_{g}", _ledger(g, ("parts_active", "parts_skipped"), policy=always, skip="no_new"), sql.ledger_skip_new(g, PARTS))
+    for g in ("order_part", "star_und", "part_next", "rmat10"):
+        add(f"shard_ledger_{g}", lambda s, d, g=g: _shards(s, d, g, "sync").ledger.select("iteration", "frontier", "edges_in", "updates_out", "new_visited", "parts_active"), sql.shard_ledger(g, 4))
+    for g in ("order_part", "page_link"):
+        add(f"diam_{g}", lambda s, d, g=g: s.createDataFrame([(apps.double_sweep_diameter(build(s, d, g), root_of(g)),)], "diameter bigint"), sql.double_sweep(g))
     g = "star_und"
     variants = {
         "async_two_volumes": {"policy": always, "write": "async", "write_groups": 2},
@@ -106,13 +111,17 @@ def catalogue() -> dict[str, tuple[Query, str]]:
         "skip_no_new": {"policy": always, "skip": "no_new"},
         "both_ends": {"policy": always, "rule": "both_ends"},
         "shuffled": {"policy": always, "broadcast_rows": 0},
+        "bucketed": {"policy": always, "broadcast_rows": 0, "buckets": 8},
+        "bucketed_skip": {"policy": TrimPolicy.when_kept_at_most(0.75), "buckets": 4, "skip": "no_new", "write": "async"},
+        "single_pass": {"policy": always, "write": "single_pass"},
+        "bounded_reads": {"policy": always, "max_partition_bytes": 1 << 20},
     }
     for name, options in variants.items():
         add(f"variant_{name}_{g}", lambda s, d, options=options: traverse(s, d, "star_und", **options).vertices.select("v", "level", "parent"), sql.parents(g))
     for g in ("order_part", "part_next"):
         add(f"stream_levels_{g}", lambda s, d, g=g: baselines.edge_stream_bfs(build(s, d, g), [root_of(g)]).vertices.select("v", "level"), sql.levels(g))
-        add(f"shard_levels_{g}_sync", lambda s, d, g=g: _shards(s, d, g, "sync"), sql.levels(g))
-        add(f"shard_levels_{g}_in_place", lambda s, d, g=g: _shards(s, d, g, "in_place"), sql.levels(g))
+        add(f"shard_levels_{g}_sync", lambda s, d, g=g: _shards(s, d, g, "sync").vertices.select("v", "level"), sql.levels(g))
+        add(f"shard_levels_{g}_in_place", lambda s, d, g=g: _shards(s, d, g, "in_place").vertices.select("v", "level"), sql.levels(g))
     add("recursive_sql_star_dag", lambda s, d: baselines.recursive_sql_bfs(build(s, d, "star_dag"), root_of("star_dag"), 8), sql.levels("star_dag"))
     for g in ("order_part", "page_link"):
         add(f"khop2_{g}", lambda s, d, g=g: apps.khop(build(s, d, g), [root_of(g)], 2), sql.khop(g, 2))

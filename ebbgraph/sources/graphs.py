@@ -9,6 +9,8 @@ from __future__ import annotations
 from collections.abc import Callable
 from dataclasses import dataclass
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -189,20 +191,24 @@ QUADRANTS = (57, 19, 19, 5)
 def rmat(spark: SparkSession, scale: int, edge_factor: int = 16) -> DataFrame:
     """Recursive-matrix graph from integer arithmetic alone: both directions, no loops, each edge once.
 
-    A linear congruential walk per edge picks a quadrant per bit; the chain of
-    projections is one code-generated stage.
+    A linear congruential walk per edge picks a quadrant per bit. As one expression
+    the walk outgrows what Spark compiles, so it runs over Arrow batches.
     """
-    df = spark.range(edge_factor << scale).select(((F.col("id") * 48271 + 12345) % 2147483647).alias("x"), F.lit(0).cast("bigint").alias("src"), F.lit(0).cast("bigint").alias("dst"))
     a, b, c, _ = QUADRANTS
-    for _ in range(scale):
-        df = df.select(((F.col("x") * 48271 + 11) % 2147483647).alias("x"), "src", "dst")
-        q = F.expr("(x div 7) % 100")
-        df = df.select(
-            "x",
-            (F.col("src") * 2 + (q >= a + b).cast("bigint")).alias("src"),
-            (F.col("dst") * 2 + (((q >= a) & (q < a + b)) | (q >= a + b + c)).cast("bigint")).alias("dst"),
-        )
-    return symmetrize(df.select("src", "dst").where("src <> dst"))
+
+    def walk(parts):
+        for part in parts:
+            x = (part.column(0).to_numpy() * 48271 + 12345) % 2147483647
+            src, dst = np.zeros(len(x), np.int64), np.zeros(len(x), np.int64)
+            for _ in range(scale):
+                x = (x * 48271 + 11) % 2147483647
+                q = x // 7 % 100
+                src = src * 2 + (q >= a + b)
+                dst = dst * 2 + (((q >= a) & (q < a + b)) | (q >= a + b + c))
+            apart = src != dst
+            yield pa.RecordBatch.from_arrays([pa.array(src[apart]), pa.array(dst[apart])], names=["src", "dst"])
+
+    return symmetrize(spark.range(edge_factor << scale).mapInArrow(walk, "src bigint, dst bigint"))
 
 
 def path_graph(spark: SparkSession, n: int) -> DataFrame:

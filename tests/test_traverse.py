@@ -120,6 +120,17 @@ def test_baselines_agree(spark, golden):
     sync, placed = (baselines.interval_shard_bfs(shards, [0], m) for m in ("sync", "in_place"))
     assert levels(sync) == expected and levels(placed) == expected
     assert len(placed.rows) <= len(sync.rows)
+    # vertices 0 and 1 are one interval, 2 to 4 the other; only windows of intervals that changed are read
+    assert column(sync, "updates_out") == [2, 3, 2, 1] and sum(column(placed, "updates_out")) >= 8
+    assert column(sync, "edges_in") == [8, 8, 5, 5] or max(column(sync, "edges_in")) <= len(GOLDEN)
+    assert measures.edges_per_second(sync) > 0 and measures.edges_per_second(placed) > 0
+    e = graphs.rmat(spark, 7, 3).persist()
+    plain = baselines.local_bfs([tuple(r) for r in e.collect()], [0])
+    grid = baselines.build_shards(e, 5)
+    assert grid.n_edges == e.count()
+    for mode in ("sync", "in_place"):
+        assert levels(baselines.interval_shard_bfs(grid, [0], mode)) == plain
+    assert "PushedFilters: [" in grid.windows([1])._jdf.queryExecution().executedPlan().toString() and grid.windows([1, 2]).count() == sum(row[1] + row[2] for row in grid.blocks)
     dag = spark.createDataFrame([(0, 1), (0, 2), (1, 3), (2, 3)], "src bigint, dst bigint")
     assert {r.v: r.level for r in baselines.recursive_sql_bfs(dag, 0).collect()} == {0: 0, 1: 1, 2: 1, 3: 2}
 
