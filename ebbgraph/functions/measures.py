@@ -2,6 +2,10 @@
 
 from __future__ import annotations
 
+import time
+from collections.abc import Callable
+from dataclasses import dataclass
+
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -67,13 +71,14 @@ def partition_balance(edges: DataFrame, sp) -> DataFrame:
     return n.join(e, "sp", "left").select("sp", "n_vertices", F.coalesce("n_edges", F.lit(0)).alias("n_edges"))
 
 
-def stage_metrics(spark: SparkSession) -> list[dict]:
-    """Bytes read, shuffled and run times of the stages that Spark still remembers."""
+def stage_metrics(spark: SparkSession, after: int = -1) -> list[dict]:
+    """Bytes read, written and shuffled and run times of the stages after ``after`` that Spark still remembers."""
     stages = spark.sparkContext._jsc.sc().statusStore().stageList(None, False, False, spark.sparkContext._gateway.new_array(spark._jvm.double, 0), None)
     out = []
     for i in range(stages.size()):
         s = stages.apply(i)
-        out.append({"stage": s.stageId(), "input_bytes": s.inputBytes(), "shuffle_write_bytes": s.shuffleWriteBytes(), "run_ms": s.executorRunTime(), "cpu_ms": s.executorCpuTime() / 1e6})
+        if s.stageId() > after:
+            out.append({"stage": s.stageId(), "input_bytes": s.inputBytes(), "output_bytes": s.outputBytes(), "shuffle_write_bytes": s.shuffleWriteBytes(), "run_ms": s.executorRunTime(), "cpu_ms": s.executorCpuTime() / 1e6})
     return out
 
 
@@ -81,3 +86,31 @@ def wait_ratio(stages: list[dict]) -> float:
     """Share of task time in which the CPU was not busy: a stand-in for time spent waiting for data."""
     run = sum(s["run_ms"] for s in stages)
     return max(0.0, 1 - sum(s["cpu_ms"] for s in stages) / run) if run else 0.0
+
+
+@dataclass(frozen=True)
+class Cost:
+    """What a run has cost: seconds, physical bytes, and the share of task time spent waiting."""
+
+    seconds: float
+    read_bytes: int
+    written_bytes: int
+    shuffled_bytes: int
+    wait: float
+
+
+def measured(spark: SparkSession, run: Callable[[], TraversalResult]) -> tuple[TraversalResult, Cost]:
+    """Runs and measures; jobs of others that run meanwhile would be counted too."""
+    before = max((s["stage"] for s in stage_metrics(spark)), default=-1)
+    began = time.time()
+    result = run()
+    seconds = time.time() - began
+    stages = stage_metrics(spark, before)
+    total = {k: sum(s[k] for s in stages) for k in ("input_bytes", "output_bytes", "shuffle_write_bytes")}
+    return result, Cost(seconds, total["input_bytes"], total["output_bytes"], total["shuffle_write_bytes"], wait_ratio(stages))
+
+
+def fusion_saving(fused: TraversalResult, split: TraversalResult) -> float:
+    """Share of vertex reads that running scatter and gather as one job saves."""
+    reads = [sum(r["vertex_reads"] for r in x.rows) for x in (fused, split)]
+    return reduction(*reads)

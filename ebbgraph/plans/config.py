@@ -68,9 +68,12 @@ class TrimPolicy:
         return TrimPolicy(f"kept <= {share}", lambda i, read, kept: kept <= share * read)
 
     @staticmethod
-    def break_even(write_cost: float = 2.0, horizon: int = 3) -> TrimPolicy:
-        """When what is dropped, over the iterations expected to follow, outweighs the writing of what stays."""
-        return TrimPolicy("break even", lambda i, read, kept: (read - kept) * horizon > kept * write_cost)
+    def break_even(write_cost: float = 2.0, horizon: int = 3, job_edges: int = 0) -> TrimPolicy:
+        """When what is dropped, over the iterations expected to follow, outweighs the writing of what stays.
+
+        ``job_edges`` is what the job of writing itself costs, in edges that could be read meanwhile.
+        """
+        return TrimPolicy("break even", lambda i, read, kept: (read - kept) * horizon > kept * write_cost + job_edges)
 
 
 @dataclass
