@@ -106,7 +106,7 @@ def _sketcher(size: int, bands: int, rows: int, longs: int, lower: bool):
 
 
 def _setter(size: int, lower: bool):
-    """Rows ``(node, text, same)``: the shingle sets of the texts that are the node's own."""
+    """Rows ``(node, text, same)``: the shingle sets of the texts that are the node's own (null: any text is)."""
 
     def run(parts):
         for part in parts:
@@ -115,7 +115,7 @@ def _setter(size: int, lower: bool):
                 own = [t.lower() if lower else t for t in texts[lo:hi]]
                 words, first = word_hashes(own)
                 whole = [words[first[i] : first[i + 1]] for i in range(len(own))]
-                mine = [i for i, w in enumerate(whole) if xxhash.xxh3_128_digest(w.tobytes()) == wanted[lo + i]]
+                mine = [i for i, w in enumerate(whole) if wanted[lo + i] is None or xxhash.xxh3_128_digest(w.tobytes()) == wanted[lo + i]]
                 yield pa.RecordBatch.from_arrays([pa.array([nodes[lo + i] for i in mine], pa.int64()), pa.array([shingle_set(whole[i], size).view(np.int64) for i in mine], pa.list_(pa.int64()))], names=["id", "grams"])
 
     return run
@@ -158,21 +158,26 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         .unionByName(told.where("n_shingles = 0").select("doc_id", "n_shingles", F.lit(None).cast("bigint").alias("node"))),
         "members",
     )
-    named = first.select("same", "rep", "node")
-    reps = filled.join(named.withColumnRenamed("rep", "doc_id"), ["doc_id", "same"])
+    # the rows that stand for a node; their bands and sketches are not written a second time
     if doubled:
-        reps = reps.dropDuplicates(["node"])
-    reps = scratch.save(reps.select(F.col("node").alias("id"), "doc_id", "same", "n_shingles", "bands", "sketch"), "reps")
+        named = first.select("same", F.col("rep").alias("doc_id"), F.col("node").alias("id"))
+        reps = filled.join(named, ["doc_id", "same"]).dropDuplicates(["id"])
+    else:
+        reps = filled.join(first.select(F.col("rep").alias("doc_id")), "doc_id", "left_semi").withColumn("id", F.col("doc_id"))
     keyed = reps.select("id", F.explode("bands").alias("bucket"))
     full = keyed.groupBy("bucket").agg(F.count("*").alias("n")).where("n > 1")
     met = scratch.save(keyed.join(full, "bucket"), "met")
     shared = scratch.save(met.groupBy("id").agg(F.sum("n").alias("weight")), "shared")
     light = shared.join(reps.select("id", "n_shingles", "sketch"), "id")
-    wanted = scratch.save(reps.select("id", "doc_id", "same").join(shared.select("id"), "id", "left_semi"), "wanted")
-    sets = texts.join(wanted, "doc_id").select("id", "text", "same").mapInArrow(_setter(shingle, lower), "id bigint, grams array<bigint>")
+    if doubled:
+        wanted = scratch.save(reps.select("id", "doc_id", "same").join(shared.select("id"), "id", "left_semi"), "wanted")
+        chosen = texts.join(wanted, "doc_id").select("id", "text", "same")
+    else:
+        chosen = texts.join(shared.select(F.col("id").alias("doc_id")), "doc_id", "left_semi").select(F.col("doc_id").alias("id"), "text", F.lit(None).cast("binary").alias("same"))
+    sets = chosen.mapInArrow(_setter(shingle, lower), "id bigint, grams array<bigint>")
     sets = scratch.save(sets.dropDuplicates(["id"]) if doubled else sets, "sets")
     seats = scratch.save(met.select("bucket", "id").join(light, "id"), "seats")
-    scratch.drop("met", "told", "first", "nodes", "reps", "wanted")
+    scratch.drop("met", "told", "first", "nodes", "wanted")
 
     def alike(a, b):
         common = F.size(F.array_intersect(a, b))
