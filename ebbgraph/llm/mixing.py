@@ -197,9 +197,13 @@ def mix(docs: DataFrame, labels: DataFrame, weights: dict[str, float] | None = N
         return docs.withColumns({"mix_tokens": F.size(words()).cast("bigint"), "mix_posterior": F.create_map().cast("map<string,double>"), "mix_rate": F.lit(1.0)})
     names = sorted(model)
     spare = {c: f"own_{i}" for i, c in enumerate(docs.columns) if keep_text or c != "text"}
-    # every text is read and scored once; its posterior is written beside the row's own columns
-    members = scratch.save(posteriors(docs.select(*[F.col(c).alias(name) for c, name in spare.items()], F.col("text").alias("text")), model, buckets).drop("text"), "members")
-    small = members.select("tokens", "posterior")
+    members = posteriors(docs.select(*[F.col(c).alias(name) for c, name in spare.items()], F.col("text").alias("text")), model, buckets).drop("text")
+    if keep_text:
+        # texts are scored again for the result, as a copy of them would cost more disk than that costs time
+        small = scratch.save(members.select("tokens", "posterior"), "members")
+    else:
+        members = scratch.save(members, "members")
+        small = members.select("tokens", "posterior")
     told = [float(x or 0.0) for x in small.agg(*[F.sum(F.col("tokens") * F.col("posterior")[i]) for i in range(len(names))]).first()]
     if weights is not None:
         share = {k: w / (sum(weights.values()) or 1.0) for k, w in weights.items()}
