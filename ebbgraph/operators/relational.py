@@ -66,15 +66,7 @@ def catalogue() -> dict[str, tuple[Query, str]]:
     add("join_anti", lambda s, d: od(s, d).join(li(s, d), F.col("o_orderkey") == F.col("l_orderkey"), "left_anti").select("o_orderkey"), "SELECT o_orderkey FROM orders WHERE o_orderkey NOT IN (SELECT l_orderkey FROM lineitem)")
     per_order = lambda s, d: li(s, d).groupBy("l_orderkey").agg(F.count("*").alias("lines"))
     add("join_left", lambda s, d: od(s, d).join(per_order(s, d), F.col("o_orderkey") == F.col("l_orderkey"), "left").select("o_orderkey", F.coalesce("lines", F.lit(0)).alias("lines")), "SELECT o_orderkey, count(l_orderkey) AS lines FROM orders LEFT JOIN lineitem ON o_orderkey = l_orderkey GROUP BY 1")
-    halves = lambda s, d: (od(s, d).where("o_orderkey < 200").select(F.col("o_orderkey").alias("k")), li(s, d).where("l_orderkey between 100 and 300").select(F.col("l_orderkey").alias("j")).distinct())
-
-    def full(s, d, how):
-        a, b = halves(s, d)
-        return a.join(b, a.k == b.j, how)
-
-    for how, word in (("full", "FULL"), ("right", "RIGHT")):
-        add(f"join_{how}", lambda s, d, how=how: full(s, d, how), f"SELECT k, j FROM (SELECT o_orderkey AS k FROM orders WHERE o_orderkey < 200) {word} JOIN (SELECT DISTINCT l_orderkey AS j FROM lineitem WHERE l_orderkey BETWEEN 100 AND 300) ON k = j")
-    # the same joins over the whole tables: either side has keys that the other lacks
+    # outer joins of whole tables: either side has keys that the other lacks
     flagged = lambda s, d: (od(s, d).where("o_orderstatus = 'F'").select(F.col("o_orderkey").alias("k")), li(s, d).where("l_returnflag = 'R'").select(F.col("l_orderkey").alias("j")).distinct())
     for how, word in (("full", "FULL"), ("right", "RIGHT")):
 

@@ -135,8 +135,9 @@ def catalogue() -> dict[str, tuple[Query, str]]:
         add(f"components_{g}", lambda s, d, g=g: apps.components(build(s, d, g)), sql.components(g))
     add("balance_star_und", lambda s, d: measures.partition_balance(build(s, d, "star_und"), layout_mod(PARTS, 16).of), sql.balance("star_und", PARTS))
     from .operators.relational import catalogue as relational
+    from .operators.surface import catalogue as surface
 
-    return out | relational()
+    return out | relational() | surface()
 
 
 def queries() -> dict[str, Query]:

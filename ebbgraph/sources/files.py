@@ -69,9 +69,12 @@ def read_edge_binary(spark: SparkSession, path: str) -> DataFrame:
     return spark.read.format("binaryFile").option("pathGlobFilter", "part-*").load(path).select("content").mapInArrow(unpack, EDGE_SCHEMA)
 
 
-def save_bucketed(edges: DataFrame, name: str, buckets: int) -> DataFrame:
-    """A table bucketed and sorted by source: joins on the source need no exchange of edges."""
-    edges.write.mode("overwrite").bucketBy(buckets, "src").sortBy("src").saveAsTable(name)
+def save_bucketed(edges: DataFrame, name: str, buckets: int, path: str | None = None, key: str = "src") -> DataFrame:
+    """A table bucketed and sorted by ``key``: joins on it need no exchange; with ``path`` its files lie there."""
+    out = edges.write.mode("overwrite").format("parquet")
+    if path:
+        out = out.option("path", path)
+    out.bucketBy(buckets, key).sortBy(key).saveAsTable(name)
     return edges.sparkSession.table(name)
 
 

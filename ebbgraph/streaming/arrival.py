@@ -12,8 +12,10 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 EVENTS = "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double, props string"
 
 
-def stream_events(spark: SparkSession, path: str, files_per_trigger: int = 1) -> DataFrame:
-    return spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", files_per_trigger).parquet(path).withColumn("ts", F.col("ts").cast("timestamp"))
+def stream_events(spark: SparkSession, path: str, files_per_trigger: int = 1, glob: str | None = None) -> DataFrame:
+    """Events from the files of a folder as they come, or from those whose names match ``glob``."""
+    reader = spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", files_per_trigger)
+    return (reader.option("pathGlobFilter", glob) if glob else reader).parquet(path).withColumn("ts", F.col("ts").cast("timestamp"))
 
 
 def windowed_counts(events: DataFrame, size: str = "1 hour", slide: str | None = None, late: str = "1 hour") -> DataFrame:
