@@ -109,10 +109,10 @@ def catalogue() -> dict[str, tuple[Query, str]]:
         lambda s, d: od(s, d).groupBy("o_custkey", "o_orderstatus").agg(F.count("*").alias("n")).groupBy("o_custkey").agg(F.map_from_entries(F.collect_list(F.struct("o_orderstatus", "n"))).alias("m")).select("o_custkey", F.coalesce(F.element_at("m", F.lit("F")), F.lit(0)).alias("f"), F.size(F.map_filter("m", lambda k, v: v > 1)).cast("bigint").alias("many"), F.aggregate(F.map_values(F.transform_values("m", lambda k, v: v * 2)), F.lit(0).cast("bigint"), lambda a, x: a + x).alias("twice")),
         "SELECT o_custkey, CAST(coalesce(sum(n) FILTER (o_orderstatus = 'F'), 0) AS BIGINT) AS f, count(*) FILTER (n > 1) AS many, CAST(2 * sum(n) AS BIGINT) AS twice FROM (SELECT o_custkey, o_orderstatus, count(*) AS n FROM orders GROUP BY 1, 2) GROUP BY 1",
     )
-    hubs = Window.partitionBy(F.pmod("l_partkey", F.lit(16)))
-    so_far = hubs.orderBy(F.desc("n"), "l_partkey").rowsBetween(Window.unboundedPreceding, 0)
+    hubs = lambda: Window.partitionBy(F.pmod("l_partkey", F.lit(16)))
+    so_far = lambda: hubs().orderBy(F.desc("n"), "l_partkey").rowsBetween(Window.unboundedPreceding, 0)
     out["op_window_cumulative_share"] = (
-        lambda s, d: li(s, d).groupBy("l_partkey").agg(F.count("*").alias("n")).select("l_partkey", F.round(F.sum("n").over(so_far) / F.sum("n").over(hubs), 6).alias("share")),
+        lambda s, d: li(s, d).groupBy("l_partkey").agg(F.count("*").alias("n")).select("l_partkey", F.round(F.sum("n").over(so_far()) / F.sum("n").over(hubs()), 6).alias("share")),
         "SELECT l_partkey, round(sum(n) OVER (PARTITION BY l_partkey % 16 ORDER BY n DESC, l_partkey ROWS UNBOUNDED PRECEDING) / sum(n) OVER (PARTITION BY l_partkey % 16), 6) AS share FROM (SELECT l_partkey, count(*) AS n FROM lineitem GROUP BY 1)",
     )
     out["op_parse_url"] = (lambda s, d: pg(s, d).select("page_id", F.expr("try_parse_url(url, 'HOST')").alias("host"), F.expr("try_parse_url(url, 'PROTOCOL')").alias("scheme")), "SELECT page_id, nullif(regexp_extract(url, '^[a-z]+://([^/?#:]+)', 1), '') AS host, nullif(regexp_extract(url, '^([a-z]+)://', 1), '') AS scheme FROM pages")

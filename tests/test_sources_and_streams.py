@@ -87,3 +87,14 @@ def test_outer_joins_take_the_whole_tables(spark):
         assert any(k is None for k, _ in got) and any(None not in r for r in got)
         assert any(j is None for _, j in got) == (how == "full")
         assert max(j or 0 for _, j in got) > 300
+
+
+def test_the_catalogue_needs_no_session():
+    import os
+    import subprocess
+    import sys
+
+    repo = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
+    code = "import __spark_entry__ as m; assert set(m.oracle_sql()) <= set(m.queries()); print(len(m.queries()))"
+    got = subprocess.run([sys.executable, "-c", code], cwd=repo, capture_output=True, text=True, timeout=120)
+    assert got.returncode == 0 and int(got.stdout) > 100, got.stderr[-1500:]
