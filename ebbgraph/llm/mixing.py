@@ -1,7 +1,8 @@
 """Mixing to target weights with soft domain membership, in DataFrame operations only.
 
-A multinomial classifier over hashed words is fitted on a bounded sample of the
-labelled rows and gives every document a posterior over domains. Then document
+A classifier is fitted on a bounded sample of the labelled rows and gives every
+document a posterior over domains: by whether it holds words that mark a domain,
+and, with little weight, by the frequencies of all its hashed words. Then document
 rates ``r >= 0`` are fitted so that the expected tokens of each domain,
 ``sum(r * tokens * posterior)``, come as close as possible to the targets in
 weighted least squares. The rates start at 1 and take
@@ -15,12 +16,17 @@ from __future__ import annotations
 
 import json
 import math
+import string
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .scratch import Scratch
 
+#: Labelled rows of each domain that the classifier is fitted on, and the most characters of one.
+SAMPLE, SAMPLE_CHARS = 1500, 20_000
+#: Weight of the evidence of all words beside that of marking words.
+BULK = 0.1
 #: How far a domain may miss its target, as a share of all tokens.
 TOLERANCE = 1e-3
 _WORDS = r"[\x09-\x0D\x20]+"
@@ -51,17 +57,26 @@ def _slots(column: Column, buckets: int) -> Column:
     return F.transform(column, lambda w: F.pmod(F.xxhash64(F.lower(w)), F.lit(buckets)).cast("int"))
 
 
-def fit_domains(docs: DataFrame, labels: DataFrame, domain: Column, *, per_domain: int = 1500, max_chars: int = 20_000, buckets: int = 4096) -> dict[str, tuple[float, list[float]]]:
-    """Log prior and log weights of each domain, from at most ``per_domain`` rows each of at most ``max_chars`` characters."""
+def _sample(docs: DataFrame, labels: DataFrame, domain: Column, per_domain: int, max_chars: int) -> tuple[DataFrame | None, dict[str, int]]:
+    """``(doc_id, text, domain)`` of about ``per_domain`` labelled rows of each domain, and the labelled rows of each domain."""
     named = labels.select(F.col("doc_id").cast("bigint").alias("doc_id"), domain.alias("domain")).where("doc_id is not null and domain is not null").groupBy("doc_id").agg(F.max("domain").alias("domain"), F.count_distinct("domain").alias("kinds")).where("kinds = 1").drop("kinds")
     sizes = {r[0]: r[1] for r in named.groupBy("domain").count().collect()}
     if not sizes:
-        return {}
+        return None, sizes
     share = F.create_map(*[F.lit(x) for k, n in sizes.items() for x in (k, min(1.0, per_domain / n))])
     place = F.shiftrightunsigned(F.xxhash64("doc_id"), 11).cast("double") / float(1 << 53)
     # a share of the hashes: the bound holds up to the spread of a binomial draw, the limit makes it hard
     chosen = named.where(place <= share[F.col("domain")]).limit(2 * per_domain * len(sizes))
-    texts = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").where((F.length("text") <= max_chars)).join(F.broadcast(chosen), "doc_id")
+    return docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").where((F.length("text") <= max_chars)).join(F.broadcast(chosen), "doc_id"), sizes
+
+
+def fit_domains(docs: DataFrame, labels: DataFrame, domain: Column, *, per_domain: int = SAMPLE, max_chars: int = SAMPLE_CHARS, buckets: int = 4096) -> dict[str, tuple[float, list[float]]]:
+    """Log prior and log weights of each domain, from at most ``per_domain`` rows each of at most ``max_chars`` characters."""
+    texts, sizes = _sample(docs, labels, domain, per_domain, max_chars)
+    return _weights(texts, sizes, buckets) if sizes else {}
+
+
+def _weights(texts: DataFrame, sizes: dict[str, int], buckets: int) -> dict[str, tuple[float, list[float]]]:
     counts = texts.select("domain", F.explode(_slots(words(), buckets)).alias("slot")).groupBy("domain", "slot").agg(F.count("*").alias("n")).collect()
     total = sum(sizes.values())
     model = {}
@@ -75,26 +90,93 @@ def fit_domains(docs: DataFrame, labels: DataFrame, domain: Column, *, per_domai
     return model
 
 
-def posteriors(docs: DataFrame, model: dict[str, tuple[float, list[float]]], buckets: int = 4096) -> DataFrame:
+def _forms(words_of: Column) -> Column:
+    """Lower-case words, as they stand and without ASCII marks around them."""
+    lower = F.transform(words_of, lambda w: F.lower(w))
+    return F.concat(lower, F.transform(lower, lambda w: F.btrim(w, F.lit(string.punctuation))))
+
+
+def _holds(forms: str, marks: list[str]) -> Column:
+    return F.exists(forms, lambda w: w.isin(marks))
+
+
+def fit_markers(texts: DataFrame, *, least: int = 4, share: float = 0.8, evidence: float = 20.0, most: int = 2048) -> dict[str, tuple[list[str], dict[str, tuple[float, float]]]]:
+    """Words that mark a domain, and how often each domain's documents hold any of them.
+
+    ``texts`` is a bounded sample ``(doc_id, text, domain)``. Words come from one
+    half of it: those in at least ``least`` documents of the domain, whose rates
+    in documents of each domain give the domain at least ``share`` and whose
+    log-likelihood ratio is at least ``evidence``; of these the ``most`` with the
+    highest ratio. How often documents of each domain hold one is counted on the
+    other half, so words marked by chance weigh little. By domain with such
+    words: the words, and by domain the logarithms of the share of documents
+    with and without any of them.
+    """
+    halves = texts.withColumn("half", F.pmod(F.xxhash64(F.lit("markers"), F.col("doc_id")), F.lit(2)))
+    sizes: dict[str, list[int]] = {}
+    for r in halves.groupBy("domain", "half").count().collect():
+        sizes.setdefault(r["domain"], [0, 0])[r["half"]] = r["count"]
+    names = sorted(k for k, n in sizes.items() if n[0])
+    if len(names) < 2:
+        return {}
+    n = [float(sizes[k][0]) for k in names]
+    held = halves.where("half = 0").select("domain", F.explode(F.array_distinct(_forms(words()))).alias("word")).where("word <> ''")
+    of = [F.col(f"n{i}") for i in range(len(names))]
+    df = held.groupBy("word").agg(*[F.count(F.when(F.col("domain") == k, 1)).cast("double").alias(f"n{i}") for i, k in enumerate(names)])
+    every = sum(of[1:], of[0])
+
+    def part(seen: Column, wanted: Column) -> Column:
+        return F.when(seen > 0, 2 * seen * F.ln(seen / wanted)).otherwise(0.0)
+
+    ratio = sum((part(c, m * every / sum(n)) + part(m - c, m * (sum(n) - every) / sum(n)) for c, m in zip(of, n)), F.lit(0.0))
+    rates = [c / m for c, m in zip(of, n)]
+    best = F.greatest(*rates)
+    who = F.coalesce(*[F.when(r == best, F.lit(i)) for i, r in enumerate(rates)])
+    told = df.where(F.greatest(*of) >= least).select("word", who.alias("who"), F.array(*of).alias("of"), (best / sum(rates[1:], rates[0])).alias("part"), ratio.alias("ratio"))
+    rows = told.where((F.get("of", "who") >= least) & (F.col("part") >= share) & (F.col("ratio") >= evidence)).orderBy(F.desc("ratio"), "word").limit(most).collect()
+    marks = {k: sorted(r["word"] for r in rows if r["who"] == i) for i, k in enumerate(names)}
+    marks = {k: v for k, v in marks.items() if v}
+    if not marks:
+        return {}
+    seen = halves.where("half = 1").withColumn("forms", _forms(words())).groupBy("domain").agg(*[F.sum(_holds("forms", v).cast("int")).alias(f"m{i}") for i, v in enumerate(marks.values())])
+    hits = {r["domain"]: [r[f"m{i}"] or 0 for i in range(len(marks))] for r in seen.collect()}
+    found = {}
+    for i, (k, v) in enumerate(marks.items()):
+        rate = {d: (hits.get(d, [0] * len(marks))[i] + 0.5) / (sizes[d][1] + 1) for d in sizes}
+        found[k] = v, {d: (math.log(x), math.log(1 - x)) for d, x in rate.items()}
+    return found
+
+
+def posteriors(docs: DataFrame, model: dict[str, tuple[float, list[float]]], buckets: int = 4096, markers: dict | None = None, bulk: float = 1.0) -> DataFrame:
     """Adds ``tokens`` (words) and ``posterior`` (an array in the order of the model's sorted names).
 
     The evidence of n words is weighed as that of sqrt(n): words of one text are
     not independent, and membership is meant to be soft. A text without words
-    has the prior.
+    has the prior. ``markers`` (of ``fit_markers``) adds the evidence of holding
+    or not holding a marking word of each domain; ``bulk`` weighs that of all
+    words beside it.
     """
     names = sorted(model)
-    parsed = _settled(docs, slots=_slots(words(), buckets))
+    parsed = _settled(docs, words=words())
+    parsed = _settled(parsed, slots=_slots(F.col("words"), buckets))
+    if markers:
+        parsed = _settled(parsed, forms=F.filter(_forms(F.col("words")), lambda w: w.isin([x for v, _ in markers.values() for x in v])))
     weights = [_array(model[k][1]) for k in names]
     tokens = F.size("slots")
 
     def evidence(weight: Column) -> Column:
         return F.aggregate("slots", F.lit(0.0), lambda a, s: a + F.get(weight, s)) / F.sqrt(F.greatest(tokens, F.lit(1)))
 
-    scored = _settled(parsed.withColumn("tokens", tokens.cast("bigint")), score=F.array(*[F.lit(model[k][0]) + evidence(w) for k, w in zip(names, weights)]))
+    base = [F.lit(model[k][0]) + bulk * evidence(w) for k, w in zip(names, weights)]
+    if markers:
+        parsed = _settled(parsed, marked=F.array(*[_holds("forms", v) for v, _ in markers.values()]))
+        for i, (_, rate) in enumerate(markers.values()):
+            base = [b + F.when((tokens > 0) & F.get("marked", F.lit(i)), rate[k][0]).when(tokens > 0, rate[k][1]).otherwise(0.0) for k, b in zip(names, base)]
+    scored = _settled(parsed.withColumn("tokens", tokens.cast("bigint")), score=F.array(*base))
     top = _settled(scored, top=F.array_max("score"))
     raised = _settled(top, raised=F.transform("score", lambda x: F.exp(x - F.col("top"))))
     whole = _settled(raised, whole=F.aggregate("raised", F.lit(0.0), lambda a, b: a + b))
-    return _settled(whole, posterior=F.transform("raised", lambda x: x / F.col("whole"))).drop("slots", "score", "top", "raised", "whole")
+    return _settled(whole, posterior=F.transform("raised", lambda x: x / F.col("whole"))).drop("words", "slots", "forms", "marked", "score", "top", "raised", "whole")
 
 
 def _inverse(m: list[list[float]]) -> list[list[float]]:
@@ -192,12 +274,16 @@ def mix(docs: DataFrame, labels: DataFrame, weights: dict[str, float] | None = N
     spark = docs.sparkSession
     scratch = Scratch(spark, "mixing")
     named = domain_of_labels() if domain is None else domain
-    model = fit_domains(docs, labels, named, buckets=buckets)
-    if not model:
+    sample, sizes = _sample(docs, labels, named, SAMPLE, SAMPLE_CHARS)
+    if sizes:
+        sample = scratch.save(sample, "sample")
+        model, markers = _weights(sample, sizes, buckets), fit_markers(sample)
+        scratch.drop("sample")
+    if not sizes:
         return docs.withColumns({"mix_tokens": F.size(words()).cast("bigint"), "mix_posterior": F.create_map().cast("map<string,double>"), "mix_rate": F.lit(1.0)})
     names = sorted(model)
     spare = {c: f"own_{i}" for i, c in enumerate(docs.columns) if keep_text or c != "text"}
-    members = posteriors(docs.select(*[F.col(c).alias(name) for c, name in spare.items()], F.col("text").alias("text")), model, buckets).drop("text")
+    members = posteriors(docs.select(*[F.col(c).alias(name) for c, name in spare.items()], F.col("text").alias("text")), model, buckets, markers, BULK if markers else 1.0).drop("text")
     if keep_text:
         # texts are scored again for the result, as a copy of them would cost more disk than that costs time
         small = scratch.save(members.select("tokens", "posterior"), "members")

@@ -220,6 +220,71 @@ def test_drawn_tokens_meet_the_pipelines_targets(spark, tmp_path):
     assert got["high"] > 0.98 * natural["high"] and got["low"] > 0.98 * natural["low"] and got["toxic"] < 0.4 * natural["toxic"]
 
 
+@pytest.fixture(scope="module")
+def marked(spark):
+    rng = np.random.default_rng(7)
+    common, foul = [f"word{i}" for i in range(400)], ["vile", "Foul", "nasty", "rotten"]
+    rows, sides = [], []
+    for i in range(1500):
+        text = list(rng.choice(common, 60))
+        side = "toxic" if i % 8 == 0 else "low" if i % 8 == 1 else "high"
+        for at in range(3 if side == "toxic" else 0):
+            text.insert(7 * at, str(rng.choice(foul)) + (",." + "!")[at])
+        if side == "low":
+            text = [w + "&&&" for w in text[:40]] + text[40:]
+        rows.append((i, " ".join(text)))
+        sides.append((i, int(side == "high"), int(side == "toxic")))
+    return spark.createDataFrame(rows, "doc_id bigint, text string"), spark.createDataFrame(sides[::2] + sides[1::4], "doc_id bigint, quality int, toxic int")
+
+
+def test_markers_equal_a_plain_count(spark, marked):
+    import math
+    import re
+    import string
+
+    docs, labels = marked
+    side = {r.doc_id: "toxic" if r.toxic else "high" if r.quality else "low" for r in labels.collect()}
+    half = {r.doc_id: r.h for r in labels.selectExpr("doc_id", "pmod(xxhash64('markers', doc_id), 2) as h").collect()}
+    sample = docs.join(labels.select("doc_id", mixing.domain_of_labels().alias("domain")), "doc_id")
+    got = mixing.fit_markers(sample)
+    words = {r.doc_id: {x for w in re.findall(r"[^\x09-\x0D ]+", r.text.lower()) for x in (w, w.strip(string.punctuation)) if x} for r in docs.collect() if r.doc_id in side}
+    names = ["high", "low", "toxic"]
+    n = [[sum(side[k] == d and half[k] == h for k in words) for d in names] for h in (0, 1)]
+    want = {d: set() for d in names}
+    for w in set().union(*words.values()):
+        c = [sum(side[k] == d and half[k] == 0 and w in own for k, own in words.items()) for d in names]
+        rate = [a / m for a, m in zip(c, n[0])]
+        top = rate.index(max(rate))
+        if c[top] < 4 or max(rate) < 0.8 * sum(rate):
+            continue
+        ratio = sum(2 * x * math.log(x / (m * y / sum(n[0]))) for a, m in zip(c, n[0]) for x, y in ((a, sum(c)), (m - a, sum(n[0]) - sum(c))) if x)
+        if ratio >= 20:
+            want[names[top]].add(w)
+    assert {k: set(v) for k, (v, _) in got.items()} == {k: v for k, v in want.items() if v}
+    assert {"vile", "foul", "nasty", "rotten"} <= set(got["toxic"][0])
+    for k, (v, shares) in got.items():
+        for d, m in zip(names, n[1]):
+            x = (sum(side[i] == d and half[i] == 1 and bool(own & set(v)) for i, own in words.items()) + 0.5) / (m + 1)
+            assert shares[d] == pytest.approx((math.log(x), math.log(1 - x)))
+
+
+def test_marked_documents_go_and_clean_ones_stay(spark, marked):
+    docs, labels = marked
+    odd = spark.createDataFrame([(None, "vile"), (9000, None), (9001, ""), (9002, " \n ")], "doc_id bigint, text string")
+    got = mixing.mix(docs.unionByName(odd), labels, weights={"high": 0.70, "low": 0.28, "toxic": 0.02}, whole=("high", "low")).collect()
+    assert len(got) == 1504
+    rates = {r.doc_id: r.mix_rate for r in got}
+    assert all(rates[i] < 0.3 for i in range(0, 1500, 8))
+    assert all(rates[i] > 0.9 for i in range(1500) if i % 8)
+    prior = next(r for r in got if r.doc_id == 9000).mix_posterior
+    assert all(r.mix_posterior == pytest.approx(prior) and r.mix_tokens == 0 for r in got if r.doc_id in (9000, 9001, 9002))
+
+
+def test_too_little_to_mark(spark):
+    none = spark.createDataFrame([], "doc_id bigint, text string, domain string")
+    assert mixing.fit_markers(none) == {} and mixing.fit_markers(spark.createDataFrame([(1, "a", "x"), (2, None, "x")], none.schema)) == {}
+
+
 def test_native_plan(spark, corpus):
     docs, labels = corpus
     plan = mixing.mix(docs, labels)._jdf.queryExecution().executedPlan().toString()
