@@ -49,8 +49,8 @@ def _settled(df: DataFrame, **columns: Column) -> DataFrame:
     return df
 
 
-def words(text: str = "text") -> Column:
-    return F.filter(F.split(F.coalesce(F.col(text), F.lit("")), _WORDS), lambda w: w != "")
+def words(text: Column | str = "text") -> Column:
+    return F.filter(F.split(F.coalesce(F.col(text) if isinstance(text, str) else text, F.lit("")), _WORDS), lambda w: w != "")
 
 
 def _slots(column: Column, buckets: int) -> Column:
@@ -157,10 +157,12 @@ def posteriors(docs: DataFrame, model: dict[str, tuple[float, list[float]]], buc
     words beside it.
     """
     names = sorted(model)
-    parsed = _settled(docs, words=words())
-    parsed = _settled(parsed, slots=_slots(F.col("words"), buckets))
+    parsed = _settled(docs, words=words(F.lower("text")))
+    parsed = _settled(parsed, slots=F.transform("words", lambda w: F.pmod(F.xxhash64(w), F.lit(buckets)).cast("int")))
     if markers:
-        parsed = _settled(parsed, forms=F.filter(_forms(F.col("words")), lambda w: w.isin([x for v, _ in markers.values() for x in v])))
+        marks = [x for v, _ in markers.values() for x in v]
+        # the few words that mark at all, in either form
+        parsed = _settled(parsed, forms=_forms(F.filter("words", lambda w: w.isin(marks) | F.btrim(w, F.lit(string.punctuation)).isin(marks))))
     weights = [_array(model[k][1]) for k in names]
     tokens = F.size("slots")
 
