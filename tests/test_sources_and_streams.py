@@ -1,6 +1,10 @@
+import duckdb
+import pyarrow as pa
+import pyarrow.parquet as pq
 import pytest
 from pyspark.sql import functions as F
 
+import __spark_entry__
 from ebbgraph.functions.arrow import WalkPath, degree_entropy, entropy_of, pack_id
 from ebbgraph.operators.baselines import local_bfs
 from ebbgraph.plans.store import shared_folder
@@ -98,3 +102,15 @@ def test_the_catalogue_needs_no_session():
     code = "import __spark_entry__ as m; assert set(m.oracle_sql()) <= set(m.queries()); print(len(m.queries()))"
     got = subprocess.run([sys.executable, "-c", code], cwd=repo, capture_output=True, text=True, timeout=120)
     assert got.returncode == 0 and int(got.stdout) > 100, got.stderr[-1500:]
+
+
+@pytest.mark.parametrize("scale", [10])
+def test_random_graphs_read_the_events(spark, tmp_path, scale):
+    """An edge per event, whatever its id; another table gives another graph."""
+    pq.write_table(pa.table({"event_id": pa.array([*range(500), 10**15, -7, None], pa.int64())}), tmp_path / "events.parquet")
+    with duckdb.connect() as db:
+        db.sql(f"CREATE VIEW events AS SELECT * FROM '{tmp_path}/events.parquet'")
+        want = sorted(db.sql(__spark_entry__.oracle_sql()[f"graph_rmat{scale}"]).fetchall())
+    got = __spark_entry__.queries()[f"graph_rmat{scale}"](spark, str(tmp_path))
+    assert sorted(map(tuple, got.collect())) == want
+    assert got.inputFiles()
