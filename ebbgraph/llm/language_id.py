@@ -12,6 +12,7 @@ from __future__ import annotations
 
 import math
 import re
+from collections import Counter
 from dataclasses import dataclass
 
 import numpy as np
@@ -143,24 +144,73 @@ class Scorer:
                 row[-1] += 1
         return row
 
+    def _found(self, word: str) -> list[int]:
+        """The rows whose mean is the word's."""
+        m = self.model
+        at = m.words.get(word)
+        if at is not None:
+            return [at]
+        get, longest, framed, at, found = m.grams.get, m.longest, f"^{word}$", 0, []
+        end = len(framed)
+        while at < end:
+            stop = min(at + longest, end)
+            while stop > at:
+                row = get(framed[at:stop])
+                if row is not None:
+                    found.append(row)
+                    break
+                stop -= 1
+            else:
+                stop = at + 1
+            at = stop
+        return found
+
+    def tokens(self, tokens: list[str]) -> np.ndarray:
+        """``token`` of many tokens, a row each, by few operations on arrays."""
+        found: list[int] = []
+        sizes: list[int] = []  # rows of each word that has any
+        owners: list[int] = []  # its token
+        counts = [0] * len(tokens)
+        for k, token in enumerate(tokens):
+            lower = token.lower()
+            for word in [lower] if lower.isalpha() else _LETTERS.findall(lower):
+                if word.isalpha() or any(map(str.isalpha, word)):
+                    counts[k] += 1
+                    rows = self._found(word)
+                    if rows:
+                        found += rows
+                        sizes.append(len(rows))
+                        owners.append(k)
+        out = np.zeros((len(tokens), self.rows.shape[1]), dtype=np.float32)
+        out[:, -1] = counts
+        if sizes:
+            size = np.array(sizes)
+            ends = np.cumsum(size)
+            means = np.add.reduceat(self.model.scores[found], ends - size, axis=0) / size[:, None].astype(np.float32)
+            owner = np.array(owners)
+            first = np.flatnonzero(np.concatenate([[True], owner[1:] != owner[:-1]]))
+            out[owner[first], :-1] = np.add.reduceat(means, first, axis=0)
+        return out
+
     def text(self, text: str) -> np.ndarray:
         """Summed scores over languages, and the number of words."""
         total = np.zeros(self.rows.shape[1], dtype=np.float64)
         tokens = text.split()
         for at in range(0, len(tokens), 100_000):
             part = tokens[at : at + 100_000]
-            for token in part:
-                if token in self.known:
-                    continue
-                row = self.token(token)
-                if len(token) > 60:
-                    total += row
-                    continue
-                if self.used == len(self.rows):
+            new = [t for t in dict.fromkeys(part) if t not in self.known]
+            long = [t for t in new if len(t) > 60]
+            if long:
+                # not remembered, so each occurrence counts here
+                times = Counter(t for t in part if len(t) > 60)
+                total += self.tokens(long).T.astype(np.float64) @ np.array([times[t] for t in long], np.float64)
+                new = [t for t in new if len(t) <= 60]
+            if new:
+                while self.used + len(new) > len(self.rows):
                     self.rows = np.concatenate([self.rows, np.zeros_like(self.rows)])
-                self.rows[self.used] = row
-                self.known[token] = self.used
-                self.used += 1
+                self.rows[self.used : self.used + len(new)] = self.tokens(new)
+                self.known.update(zip(new, range(self.used, self.used + len(new))))
+                self.used += len(new)
             get = self.known.get
             total += self.rows[[get(t, 0) for t in part]].sum(axis=0, dtype=np.float64)
             if self.used > self.most:

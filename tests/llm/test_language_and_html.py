@@ -4,6 +4,7 @@ import random
 import subprocess
 import sys
 
+import numpy as np
 import pytest
 
 from ebbgraph.llm import html_extract, language_id
@@ -80,6 +81,16 @@ def test_predictions_equal_a_plain_version(docs, model):
         assert said[r.doc_id].lang_pred == lang and said[r.doc_id].score == pytest.approx(score, abs=1e-4)
 
 
+def test_many_tokens_at_once_score_like_single_ones(model):
+    tokens = ["Haus,", "the", "x", "²", "don't", "42", "İstanbul", "ungheit-verkeit/zz", "q" * 70, "--", "日本語", "naïve.", "_a_b"]
+    scorer = language_id.Scorer(model)
+    np.testing.assert_allclose(scorer.tokens(tokens), np.stack([scorer.token(t) for t in tokens]), rtol=1e-5, atol=1e-5)
+    text = " ".join(tokens * 3)
+    np.testing.assert_allclose(scorer.text(text), 3 * np.sum([scorer.token(t) for t in tokens], axis=0), rtol=1e-5)
+    scorer.most = 3
+    np.testing.assert_allclose(scorer.text(text), scorer.text(text))
+
+
 def test_executors_need_not_have_the_package(tmp_path):
     repo = os.path.dirname(os.path.dirname(os.path.dirname(os.path.abspath(__file__))))
     code = f"""
