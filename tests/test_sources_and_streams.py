@@ -104,7 +104,7 @@ def test_the_catalogue_needs_no_session():
     assert got.returncode == 0 and int(got.stdout) > 100, got.stderr[-1500:]
 
 
-@pytest.mark.parametrize("scale", [10])
+@pytest.mark.parametrize("scale", [10, 12])
 def test_random_graphs_read_the_events(spark, tmp_path, scale):
     """An edge per event, whatever its id; another table gives another graph."""
     pq.write_table(pa.table({"event_id": pa.array([*range(500), 10**15, -7, None], pa.int64())}), tmp_path / "events.parquet")
