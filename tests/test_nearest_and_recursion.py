@@ -7,6 +7,7 @@ import pyarrow.parquet as pq
 import pytest
 
 import __spark_entry__
+from ebbgraph import queries as engine
 from ebbgraph.operators import baselines
 from ebbgraph.sources.nearest import nearest
 
@@ -52,6 +53,26 @@ def test_nearest_over_several_blocks(spark):
     assert spark.createDataFrame([], "vec_id bigint, x array<double>").transform(nearest, 3).count() == 0
 
 
+def test_levels_of_more_than_a_few_neighbour_lists_end_in_one_task(spark, tmp_path, monkeypatch):
+    x = np.random.default_rng(9).normal(size=(5200, 4)).astype(np.float32)
+    pq.write_table(pa.table({"vec_id": pa.array(range(5200), pa.int64()), "embedding": pa.array(x.tolist(), pa.list_(pa.float32()))}), tmp_path / "embeddings.parquet")
+    runs, plain = [], engine.trim_bfs
+    monkeypatch.setattr(engine, "trim_bfs", lambda *a: runs.append(plain(*a)) or runs[-1])
+    got = {name: sorted(map(tuple, engine.queries()[name](spark, str(tmp_path)).collect())) for name in ("bfs_hist_knn",)}
+    assert [len(r.rows) for r in runs] == [2]
+    edges = engine.build(spark, str(tmp_path), "knn").collect()
+    after = {}
+    for src, dst in edges:
+        after.setdefault(src, []).append(dst)
+    level, now = {0: 0}, [0]
+    while now:
+        reach = sorted({w for v in now for w in after[v]} - level.keys())
+        level |= dict.fromkeys(reach, level[now[0]] + 1)
+        now = reach
+    assert len(edges) == 20_800 and max(level.values()) > 5
+    assert [r[:2] for r in got["bfs_hist_knn"]] == [(k, list(level.values()).count(k)) for k in range(max(level.values()) + 1)]
+
+
 def test_recursion_does_not_multiply_paths(spark):
     """Seven layers of ten: a million paths to the last one, more rows than a recursion may have by default."""
     pairs = [(10 * layer + a, 10 * (layer + 1) + b) for layer in range(7) for a in range(10) for b in range(10)]
