@@ -58,8 +58,8 @@ def test_levels_of_more_than_a_few_neighbour_lists_end_in_one_task(spark, tmp_pa
     pq.write_table(pa.table({"vec_id": pa.array(range(5200), pa.int64()), "embedding": pa.array(x.tolist(), pa.list_(pa.float32()))}), tmp_path / "embeddings.parquet")
     runs, plain = [], engine.trim_bfs
     monkeypatch.setattr(engine, "trim_bfs", lambda *a: runs.append(plain(*a)) or runs[-1])
-    got = {name: sorted(map(tuple, engine.queries()[name](spark, str(tmp_path)).collect())) for name in ("bfs_hist_knn",)}
-    assert [len(r.rows) for r in runs] == [2]
+    got = {name: sorted(map(tuple, engine.queries()[name](spark, str(tmp_path)).collect())) for name in ("bfs_levels_knn", "bfs_hist_knn")}
+    assert [len(r.rows) for r in runs] == [2, 2]
     edges = engine.build(spark, str(tmp_path), "knn").collect()
     after = {}
     for src, dst in edges:
@@ -70,6 +70,7 @@ def test_levels_of_more_than_a_few_neighbour_lists_end_in_one_task(spark, tmp_pa
         level |= dict.fromkeys(reach, level[now[0]] + 1)
         now = reach
     assert len(edges) == 20_800 and max(level.values()) > 5
+    assert got["bfs_levels_knn"] == sorted(level.items())
     assert [r[:2] for r in got["bfs_hist_knn"]] == [(k, list(level.values()).count(k)) for k in range(max(level.values()) + 1)]
 
 
