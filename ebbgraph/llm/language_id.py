@@ -20,6 +20,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .scratch import tidy
+
 UNDETERMINED = "und"
 _LETTERS = re.compile(r"[^\W\d_]+")
 
@@ -248,7 +250,7 @@ def predict(docs: DataFrame, model: BackoffModel, id_col: str = "doc_id", text_c
                 answers = [predict_text(scorer, t) for t in own.column(1).to_pylist()]
                 yield pa.RecordBatch.from_arrays([own.column(0), pa.array([a for a, _ in answers], pa.string()), pa.array([s for _, s in answers], pa.float64())], names=["doc_id", "lang_pred", "score"])
 
-    return docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, "doc_id bigint, lang_pred string, score double")
+    return docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(tidy(run), "doc_id bigint, lang_pred string, score double")
 
 
 def held_out(id_col: str = "doc_id"):
@@ -275,4 +277,4 @@ def accepted(docs: DataFrame, model: BackoffModel, text_col: str = "text", least
                 said = [predict_text(scorer, t) for t in own.column(at_text).to_pylist()]
                 yield own.filter(pa.array([lang != UNDETERMINED and score >= least_score and (languages is None or lang in languages) for lang, score in said], pa.bool_()))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(tidy(run), docs.schema)

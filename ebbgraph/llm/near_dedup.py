@@ -29,7 +29,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .components import components, join_skewed
-from .scratch import Scratch
+from .scratch import Scratch, tidy
 from .wordhash import batches, gram_hashes, mix, utf8, word_hashes
 
 SKETCH_LONGS = 8
@@ -139,7 +139,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     texts = docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).cast("string").alias("text")).where("doc_id is not null")
     samples = bands * rows
     told = scratch.save(
-        texts.mapInArrow(_sketcher(shingle, bands, rows, SKETCH_LONGS, lower), "doc_id bigint, same binary, n_shingles bigint, bands array<bigint>, sketch array<bigint>"),
+        texts.mapInArrow(tidy(_sketcher(shingle, bands, rows, SKETCH_LONGS, lower)), "doc_id bigint, same binary, n_shingles bigint, bands array<bigint>, sketch array<bigint>"),
         "told",
     )
     n_rows = told.count()
@@ -174,7 +174,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         chosen = texts.join(wanted, "doc_id").select("id", "text", "same")
     else:
         chosen = texts.join(shared.select(F.col("id").alias("doc_id")), "doc_id", "left_semi").select(F.col("doc_id").alias("id"), "text", F.lit(None).cast("binary").alias("same"))
-    sets = chosen.mapInArrow(_setter(shingle, lower), "id bigint, grams array<bigint>")
+    sets = chosen.mapInArrow(tidy(_setter(shingle, lower)), "id bigint, grams array<bigint>")
     sets = scratch.save(sets.dropDuplicates(["id"]) if doubled else sets, "sets")
     seats = scratch.save(met.select("bucket", "id").join(light, "id"), "seats")
     scratch.drop("met", "told", "first", "nodes", "wanted")

@@ -14,7 +14,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from . import token_codec
-from .scratch import Scratch
+from .scratch import KEPT, Scratch, release
 
 END_ID = 0
 _GAP = b"\n"
@@ -45,6 +45,7 @@ def quiet(run):
             yield from run(parts)
         finally:
             gc.enable()
+            release()
 
     return with_rest
 
@@ -152,7 +153,7 @@ def encoder(path: str) -> Encoder:
     """This worker's encoder; kept on a module of the standard library so that it outlives a task."""
     import builtins
 
-    held = builtins.__dict__.setdefault("_ebbgraph_encoders", {})
+    held = builtins.__dict__.setdefault(KEPT, {})
     if path not in held:
         import os
 

@@ -14,7 +14,7 @@ import re
 
 import numpy as np
 
-SEGMENT = 1 << 19
+SEGMENT = 1 << 17
 _BASE = 0x9E3779B97F4A7C15 | 1
 _INVERSE = pow(_BASE, -1, 1 << 64)
 _SPACE = np.zeros(256, dtype=bool)
@@ -118,7 +118,7 @@ def gram_hashes(words: np.ndarray, n: int, seed: int = 0) -> np.ndarray:
     return mix(total ^ np.uint64(0xA24BAED4963EE407))
 
 
-def batches(texts: list[bytes], most: int = SEGMENT * 4):
+def batches(texts: list[bytes], most: int = 1 << 21):
     """Index ranges of ``texts`` with about ``most`` bytes each."""
     at = size = 0
     for i, t in enumerate(texts):

@@ -1,9 +1,10 @@
+import builtins
 import random
 import re
 
 import numpy as np
 
-from ebbgraph.llm import near_dedup, wordhash
+from ebbgraph.llm import near_dedup, scratch, wordhash
 from ebbgraph.llm.components import components
 from ebbgraph.llm.scratch import Scratch
 
@@ -118,3 +119,15 @@ def test_components_of_a_chain_and_a_star(spark):
     df = spark.createDataFrame([(b, a) for a, b in edges], "a bigint, b bigint")
     got = dict(map(tuple, components(df, Scratch(spark, "test")).collect()))
     assert got == {**{i: 0 for i in range(41)}, **{k: 100 for k in range(100, 150)}}
+
+
+def test_workers_keep_nothing_after_their_tasks(spark, monkeypatch):
+    ends = []
+    monkeypatch.setattr(scratch, "release", lambda: ends.append(scratch.KEPT in builtins.__dict__))
+    monkeypatch.setitem(builtins.__dict__, scratch.KEPT, {"an encoder": 1})
+    assert list(scratch.tidy(lambda parts: (x + 1 for x in parts))([1, 2])) == [2, 3] and ends == [False]
+    passed = []
+    monkeypatch.setattr(near_dedup, "tidy", lambda run: passed.append(run) or run)
+    docs = spark.createDataFrame([(1, "a b c d e f"), (2, "a b c d e f"), (3, "x y z")], "doc_id bigint, text string")
+    assert sorted(r.component_id for r in near_dedup.near_duplicates(docs).collect()) == [1, 1, 3]
+    assert len(passed) == 2
