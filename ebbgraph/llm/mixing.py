@@ -50,7 +50,7 @@ def _settled(df: DataFrame, **columns: Column) -> DataFrame:
 
 
 def words(text: Column | str = "text") -> Column:
-    return F.filter(F.split(F.coalesce(F.col(text) if isinstance(text, str) else text, F.lit("")), _WORDS), lambda w: w != "")
+    return F.array_remove(F.split(F.coalesce(F.col(text) if isinstance(text, str) else text, F.lit("")), _WORDS), "")
 
 
 def _slots(column: Column, buckets: int) -> Column:
@@ -96,6 +96,12 @@ def _forms(words_of: Column) -> Column:
     return F.concat(lower, F.transform(lower, lambda w: F.btrim(w, F.lit(string.punctuation))))
 
 
+def _edged(word: Column) -> Column:
+    """Whether trimming changes the word: far cheaper than to trim it."""
+    marks = list(string.punctuation)
+    return F.substring(word, -1, 1).isin(marks) | F.substring(word, 1, 1).isin(marks)
+
+
 def _holds(forms: str, marks: list[str]) -> Column:
     return F.exists(forms, lambda w: w.isin(marks))
 
@@ -162,14 +168,15 @@ def posteriors(docs: DataFrame, model: dict[str, tuple[float, list[float]]], buc
     if markers:
         marks = [x for v, _ in markers.values() for x in v]
         # the few words that mark at all, in either form
-        parsed = _settled(parsed, forms=_forms(F.filter("words", lambda w: w.isin(marks) | F.btrim(w, F.lit(string.punctuation)).isin(marks))))
-    weights = [_array(model[k][1]) for k in names]
+        parsed = _settled(parsed, forms=_forms(F.filter("words", lambda w: w.isin(marks) | (_edged(w) & F.btrim(w, F.lit(string.punctuation)).isin(marks)))))
+    # only differences between domains count, so the first one's evidence is 0 and needs no pass
+    weights = [_array([x - y for x, y in zip(model[k][1], model[names[0]][1])]) for k in names[1:]]
     tokens = F.size("slots")
 
     def evidence(weight: Column) -> Column:
         return F.aggregate("slots", F.lit(0.0), lambda a, s: a + F.get(weight, s)) / F.sqrt(F.greatest(tokens, F.lit(1)))
 
-    base = [F.lit(model[k][0]) + bulk * evidence(w) for k, w in zip(names, weights)]
+    base = [F.lit(model[names[0]][0]), *[F.lit(model[k][0]) + bulk * evidence(w) for k, w in zip(names[1:], weights)]]
     if markers:
         parsed = _settled(parsed, marked=F.array(*[_holds("forms", v) for v, _ in markers.values()]))
         for i, (_, rate) in enumerate(markers.values()):

@@ -307,3 +307,15 @@ def test_pipeline_and_registered_queries(spark):
     assert {r.doc_id for r in left} <= ids and len(left) > 0.8 * len(ids)
     assert [r.doc_id for r in left] == sorted(r.doc_id for r in left)
     assert [r.start for r in left] == [sum(x.n_tokens for x in left[:i]) for i in range(len(left))]
+
+
+def test_scoring_needs_no_pass_for_the_first_domain(spark):
+    from ebbgraph.llm import mixing as m
+
+    model = {k: (0.0, [w] * 8) for k, w in (("high", -1.0), ("low", -2.0), ("toxic", -3.0))}
+    docs = spark.createDataFrame([(1, "a b"), (2, None)], "doc_id bigint, text string")
+    scored = m.posteriors(docs, model, 8)
+    got = {r.doc_id: r.posterior for r in scored.collect()}
+    whole = sum(2.718281828459045 ** (-k * 2**0.5) for k in range(3))
+    assert abs(got[1][0] - 1 / whole) < 1e-12 and abs(got[2][2] - 1 / 3) < 1e-12
+    assert scored._jdf.queryExecution().optimizedPlan().toString().count("aggregate(slots") == 2
