@@ -27,7 +27,7 @@ import zlib
 
 import numpy as np
 
-MAGIC = b"TKB1"
+MAGIC = b"TKB2"
 HEAD = "<4sIIIII"
 HEAD_SIZE = struct.calcsize(HEAD)
 BLOCK_IDS = 1 << 19
@@ -35,13 +35,14 @@ LANES = 4096
 _BITS2 = 18
 _RENEW = 8
 _GAIN = 24
-# a position in the mixture has 36 bits: 14 for its three parts, 22 for the ids by order 0
-_PARTS, _ORDER0 = 14, 22
+# a position in the mixture has 33 bits: 14 for its three parts, 19 (more for vocabularies above 2^17) for the ids by order 0
+_PARTS = 14
+_SPREAD2, _SPREAD1, _KEPT2 = np.uint32(0x9E3779B1), np.uint32(0x85EBCA6B), np.uint32(32 - _BITS2)
 _U = np.uint64
 _TOP = _U(1 << 48)
 _LEAST = _U(1 << 40)
 _LEAST_MASK = _U((1 << 40) - 1)
-_16, _48, _SCALE = _U(16), _U(48), _U(_PARTS + _ORDER0)
+_16, _48 = _U(16), _U(48)
 
 
 class _Model:
@@ -49,23 +50,27 @@ class _Model:
 
     def __init__(self, vocabulary: int) -> None:
         self.vocabulary = vocabulary
-        self.after2 = np.zeros(1 << _BITS2, np.int64)
-        self.after1 = np.zeros(vocabulary, np.int64)
+        self.bits0 = max(19, vocabulary.bit_length() + 2)
+        self.after2 = np.zeros(1 << _BITS2, np.int32)
+        self.after1 = np.zeros(vocabulary, np.int32)
         self.weights = np.tile(np.array([2, 1, 4], np.int64), (32, 1))
         self.seen = np.ones(vocabulary, np.int64)
         self.fresh: list[np.ndarray] = []
         self.below = np.zeros(vocabulary + 1, np.int64)
         self.every = np.arange(vocabulary + 1)
+        self.ids = np.arange(vocabulary, dtype=np.int32)
         self.step = 0
         self.renew()
 
     def renew(self) -> None:
-        """Order 0: the counts so far, scaled to 22 bits with room for every id."""
+        """Order 0: the counts so far, scaled to ``bits0`` bits with room for every id; the id of every place once a decoder asks."""
         if self.fresh:
             self.seen += _GAIN * np.bincount(np.concatenate(self.fresh), minlength=self.vocabulary)
             self.fresh = []
         np.cumsum(self.seen, out=self.below[1:])
-        self.low0 = self.below * ((1 << _ORDER0) - self.vocabulary) // int(self.below[-1]) + self.every
+        self.low0 = self.below * ((1 << self.bits0) - self.vocabulary) // int(self.below[-1]) + self.every
+        self.size0 = np.diff(self.low0)
+        self.id0 = None
         w = self.weights
         whole = w.sum(axis=1)
         room = (1 << _PARTS) - 48
@@ -73,11 +78,17 @@ class _Model:
         self.cut1 = one
         self.cut2 = one + np.maximum(w[:, 1] * room // whole, 16)
 
+    def at_places(self, places: np.ndarray) -> np.ndarray:
+        """Ids by order 0."""
+        if self.id0 is None:
+            self.id0 = np.repeat(self.ids, self.size0)
+        return self.id0[places]
+
     def predict(self, last2: np.ndarray, last1: np.ndarray) -> None:
         """Looks both predictions up; sets where the parts of the mixture end, in units of 14 bits."""
-        self.at2 = ((last2 * 0x9E3779B1 + last1 * 0x85EBCA6B) & 0xFFFFFFFF) >> (32 - _BITS2)
-        self.at1 = last1
-        self.e2, self.e1 = self.after2[self.at2], self.after1[last1]
+        self.at2 = ((last2.view(np.uint32) * _SPREAD2 + last1.view(np.uint32) * _SPREAD1) >> _KEPT2).astype(np.intp)
+        self.at1 = last1.astype(np.intp)
+        self.e2, self.e1 = self.after2[self.at2], self.after1[self.at1]
         self.guess2, self.guess1 = self.e2 >> 2, self.e1 >> 2
         self.context = ((self.e2 & 3) << 3) | ((self.e1 & 3) << 1) | (self.guess2 == self.guess1)
         self.end1, self.end2 = self.cut1[self.context], self.cut2[self.context]
@@ -96,15 +107,16 @@ class _Model:
 
 
 class _Writer:
-    def __init__(self, lanes: int, steps: int) -> None:
+    def __init__(self, lanes: int, steps: int, bits: int) -> None:
+        self.scale = _U(bits)
         self.low = np.zeros(lanes, _U)
         self.range = np.full(lanes, np.iinfo(_U).max, _U)
         self.words = np.zeros((lanes, steps * 3 + 8), np.uint16)
         self.count = np.zeros(lanes, np.int64)
 
     def code(self, n: int, start: np.ndarray, size: np.ndarray) -> None:
-        """Narrows the range of the first ``n`` lanes to ``size`` of 2^36 from ``start``."""
-        unit = self.range[:n] >> _SCALE
+        """Narrows the range of the first ``n`` lanes to ``size`` of 2^bits from ``start``."""
+        unit = self.range[:n] >> self.scale
         low = self.low[:n] + unit * start.view(_U)
         r = unit * size.view(_U)
         due = np.flatnonzero(((low ^ (low + r)) < _TOP) | (r < _LEAST))
@@ -131,7 +143,8 @@ class _Writer:
 
 
 class _Reader:
-    def __init__(self, counts: np.ndarray, words: np.ndarray) -> None:
+    def __init__(self, counts: np.ndarray, words: np.ndarray, bits: int) -> None:
+        self.scale, self.last = _U(bits), _U((1 << bits) - 1)
         lanes = len(counts)
         self.low = np.zeros(lanes, _U)
         self.range = np.full(lanes, np.iinfo(_U).max, _U)
@@ -146,8 +159,8 @@ class _Reader:
 
     def peek(self, n: int) -> np.ndarray:
         """Places in the mixture of the first ``n`` lanes."""
-        self.unit = self.range[:n] >> _SCALE
-        return np.minimum((self.value[:n] - self.low[:n]) // self.unit, _U((1 << (_PARTS + _ORDER0)) - 1)).view(np.int64)
+        self.unit = self.range[:n] >> self.scale
+        return np.minimum((self.value[:n] - self.low[:n]) // self.unit, self.last).view(np.int64)
 
     def take(self, n: int, start: np.ndarray, size: np.ndarray) -> None:
         """Follows the writer; uses the unit that ``peek`` has left."""
@@ -179,14 +192,14 @@ def _lanes(n: int) -> tuple[np.ndarray, int, int]:
 
 def _intervals(model: _Model, outcome: np.ndarray, rest: np.ndarray, other: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Start and size in the mixture of each lane's id; ``other`` are the ids of the lanes ``rest``, coded by order 0."""
-    start = np.where(outcome == 0, 0, model.end1) << _ORDER0
-    size = np.where(outcome == 0, model.end1, model.end2 - model.end1) << _ORDER0
+    start = np.where(outcome == 0, 0, model.end1) << model.bits0
+    size = np.where(outcome == 0, model.end1, model.end2 - model.end1) << model.bits0
     if len(rest):
         end2 = model.end2[rest]
         unit = (1 << _PARTS) - end2
         low = model.low0[other]
-        start[rest] = (end2 << _ORDER0) + unit * low
-        size[rest] = unit * (model.low0[other + 1] - low)
+        start[rest] = (end2 << model.bits0) + unit * low
+        size[rest] = unit * model.size0[other]
     return start, size
 
 
@@ -199,9 +212,10 @@ def encode_ids(ids: np.ndarray) -> bytes:
     if vocabulary > 1 << 20:
         raise ValueError("ids must be below 2^20")
     first, steps, last = _lanes(n)
-    ids = ids.astype(np.int64)
-    model, out = _Model(vocabulary), _Writer(len(first), steps)
-    last1 = last2 = np.zeros(len(first), np.int64)
+    ids = ids.astype(np.int32)
+    model = _Model(vocabulary)
+    out = _Writer(len(first), steps, _PARTS + model.bits0)
+    last1 = last2 = np.zeros(len(first), np.int32)
     for t in range(steps):
         live = last if t == steps - 1 else len(first)
         x = ids[first[:live] + t]
@@ -226,20 +240,21 @@ def decode_ids(payload: bytes, n: int) -> np.ndarray:
     counts = np.frombuffer(payload, "<u4", lanes, 8).astype(np.int64)
     words = np.frombuffer(payload, "<u2", int(counts.sum()), 8 + 4 * lanes)
     first, steps, last = _lanes(n)
-    model, source = _Model(vocabulary), _Reader(counts, words)
-    ids = np.zeros(n, np.int64)
-    last1 = last2 = np.zeros(lanes, np.int64)
+    model = _Model(vocabulary)
+    source = _Reader(counts, words, _PARTS + model.bits0)
+    ids = np.zeros(n, np.int32)
+    last1 = last2 = np.zeros(lanes, np.int32)
     for t in range(steps):
         live = last if t == steps - 1 else lanes
         model.predict(last2[:live], last1[:live])
         place = source.peek(live)
-        part = place >> _ORDER0
+        part = place >> model.bits0
         hit2 = part < model.end1
         outcome = np.where(hit2, 0, 1 + (part >= model.end2))
         x = np.where(hit2, model.guess2, model.guess1)
         rest = np.flatnonzero(outcome == 2)
         end2 = model.end2[rest]
-        other = np.searchsorted(model.low0, (place[rest] - (end2 << _ORDER0)) // ((1 << _PARTS) - end2), side="right") - 1
+        other = model.at_places((place[rest] - (end2 << model.bits0)) // ((1 << _PARTS) - end2))
         x[rest] = other
         source.take(live, *_intervals(model, outcome, rest, other))
         model.fresh.append(other)

@@ -4,6 +4,7 @@ import re
 import zlib
 
 import numpy as np
+import pyarrow as pa
 import pytest
 
 from ebbgraph.llm import substring_dedup, token_codec, tokens
@@ -92,6 +93,33 @@ def test_pieces_give_the_ids_of_whole_texts():
     assert [e.encode(t) for t in texts] == reference_ids(texts)
 
 
+@pytest.mark.parametrize("segment, remembered", [(1 << 21, 300_000), (40, 30), (40, 0)])
+def test_columns_give_the_ids_of_whole_texts(segment, remembered):
+    rng = random.Random(2)
+    letters = [" \n\tab1.é'", " \nabAZé.,9", "ab ", " ab×÷çñ'sdltm9", "漢字 aя \x1f\x85ÿĀſƀ'!? \r\n\0"]
+    texts = ["".join(rng.choice(letters[k % 5]) for _ in range(rng.choice([0, 1, 2, 5, 60]))) for k in range(3000)]
+    texts[100:100] = [None, "<|endoftext|>", "a <|endoftext|> b", "word " * 100, "x" * 300, "\n", " "]
+    e = tokens.Encoder(tokens.default_tokenizer(), remembered)
+    e.SEGMENT = segment
+    assert not e.whole
+    got = []
+    for at in range(0, len(texts), 500):
+        for row, ids, sizes in e.encode_column(pa.array([*texts[at : at + 500], "not asked"], pa.string()).slice(0, len(texts[at : at + 500]))):
+            assert row == len(got) - at and len(ids) == sizes.sum()
+            got += [x.tolist() for x in np.split(ids, np.cumsum(sizes)[:-1])]
+    assert got == reference_ids(t or "" for t in texts)
+    assert len(e.memory[0]) <= max(remembered, 500)
+
+
+def test_order_0_ids_are_looked_up_for_any_vocabulary():
+    for vocabulary in (1, 2, 300, 1 << 20):
+        ids = np.array([vocabulary - 1, 0, vocabulary // 2] * 500, np.uint32)
+        model = token_codec._Model(vocabulary)
+        assert len(model.low0) == vocabulary + 1 and model.low0[-1] == 1 << model.bits0 and model.size0.min() >= 1
+        assert (model.at_places(model.low0[ids]) == ids).all() and (model.at_places(model.low0[ids + np.uint32(1)] - 1) == ids).all()
+        assert (token_codec.decode_ids(token_codec.encode_ids(ids), len(ids)) == ids).all()
+
+
 def test_token_files(spark, monkeypatch):
     monkeypatch.setattr(token_codec, "BLOCK_IDS", 500)
     rows = [(7, "some text here"), (-3, None), (2, ""), (11, "word " * 3000), (5, "two  blanks\nand a line"), (None, "lost")]
