@@ -21,6 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .scratch import tidy
 from .wordhash import batches
 
 Q = 8
@@ -239,7 +240,7 @@ def leaks(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_co
                         if rows:
                             yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*rows)], names=["doc_id", "item_id", "a", "b", "edits"])
 
-        hits = texts.mapInArrow(run, "doc_id bigint, item_id bigint, a bigint, b bigint, edits bigint")
+        hits = texts.mapInArrow(tidy(run), "doc_id bigint, item_id bigint, a bigint, b bigint, edits bigint")
         found = hits if found is None else found.unionByName(hits)
     return found.groupBy("doc_id", "item_id").agg(F.min("a").alias("span_from"), F.max("b").alias("span_to"), F.min("edits").alias("edits"), F.count("*").alias("n_pieces"))
 

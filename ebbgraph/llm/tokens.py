@@ -16,9 +16,11 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from . import token_codec
-from .scratch import KEPT, Scratch, release
+from .scratch import KEPT, Scratch, release, setting, tidy
 
 END_ID = 0
+#: Bytes of rows that a worker gets at once; a batch is held by the executor's JVM and by the worker.
+BATCH_BYTES = 4 << 20
 _GAP = b"\n"
 #: Kinds of bytes; all others, also the apostrophe, which begins endings such as "'s", are odd.
 _ODD, _LETTER, _DIGIT, _SIGN, _BLANK, _LINE, _EDGE = range(7)
@@ -275,7 +277,8 @@ def write_token_files(docs: DataFrame, path: str, *, id_col: str = "doc_id", tex
 
     dealt = rows.repartitionByRange(_files(docs, file_mb), *order).sortWithinPartitions(*order)
     blocks = dealt.mapInArrow(quiet(run), "value binary")
-    blocks.select(F.col("value").cast("string").alias("value")).write.mode("overwrite").option("lineSep", _GAP.decode()).text(path)
+    with setting(docs.sparkSession, "spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH_BYTES)):
+        blocks.select(F.col("value").cast("string").alias("value")).write.mode("overwrite").option("lineSep", _GAP.decode()).text(path)
 
 
 def read_token_files(spark: SparkSession, path: str) -> DataFrame:
@@ -303,7 +306,7 @@ def read_token_files(spark: SparkSession, path: str) -> DataFrame:
                     yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows), kinds)], names=["file", "number", "doc_id", "place", "n_tokens", "ids_crc32"])
 
     files = spark.read.format("binaryFile").option("pathGlobFilter", "part-*").load(path).select(F.regexp_extract("path", r"part-(\d+)", 1).alias("file"), "content")
-    return files.mapInArrow(run, "file string, number bigint, doc_id bigint, place bigint, n_tokens bigint, ids_crc32 bigint")
+    return files.mapInArrow(tidy(run), "file string, number bigint, doc_id bigint, place bigint, n_tokens bigint, ids_crc32 bigint")
 
 
 def with_starts(read: DataFrame) -> DataFrame:

@@ -7,7 +7,8 @@ import numpy as np
 import pyarrow as pa
 import pytest
 
-from ebbgraph.llm import substring_dedup, token_codec, tokens
+from ebbgraph.llm import decontaminate, substring_dedup, token_codec, tokens
+from ebbgraph.llm.scratch import setting, tidy
 
 WORDS = re.compile(r"[^\x20\x09-\x0D]+")
 
@@ -133,6 +134,24 @@ def test_token_files(spark, monkeypatch):
     assert tokens.token_files(spark.createDataFrame([], "doc_id bigint, text string")).count() == 0
 
 
+def test_later_stages_take_small_batches_and_hand_memory_back(spark, monkeypatch):
+    name, seen, tidied = "spark.sql.execution.arrow.maxBytesPerBatch", [], []
+
+    def noted(session, key, value):
+        seen.append((key, int(value)))
+        return setting(session, key, value)
+
+    monkeypatch.setattr(tokens, "setting", noted)
+    for module in (tokens, decontaminate):
+        monkeypatch.setattr(module, "tidy", lambda run, module=module: tidied.append(module) or tidy(run))
+    before = spark.conf.get(name)
+    docs = spark.range(400).selectExpr("id doc_id", "repeat('word ', 200) text")
+    assert tokens.token_files(docs).count() == 400
+    assert spark.conf.get(name) == before and seen == [(name, tokens.BATCH_BYTES)]
+    decontaminate.leaks(docs, spark.createDataFrame([(1, "an item of the benchmark, long enough")], "item_id bigint, text string"))
+    assert tidied == [tokens, decontaminate]
+
+
 def test_length_histogram(spark):
     lengths = [0, 0, 3, 3, 3, 10, 250]
     h = tokens.length_histogram(spark.createDataFrame([(i, n) for i, n in enumerate(lengths)], "doc_id bigint, n_tokens bigint")).collect()
