@@ -40,7 +40,7 @@ def mix_to_targets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def write_tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Writes range-coded token files and returns what they hold per document."""
+    """Writes coded token files and returns what they hold per document."""
     return tokens.token_files(docs, name="corpus-tokens")
 
 

@@ -1,9 +1,9 @@
-"""Adaptive context-mixing range coder for token ids, in independent blocks.
+"""Adaptive context-mixing coder for token ids, in independent blocks.
 
 A block's ids are cut into lanes of consecutive ids; all lanes advance together,
 one id each per step, so every operation works on an array of lanes. They share
-one model, which starts empty in each block and is updated after each step in
-the same way by coder and decoder:
+one model, which starts empty in each block and is updated in the same way by
+coder and decoder:
 
 * order 2: the id that followed the last two ids, with a confidence;
 * order 1: the id that followed the last id, with a confidence;
@@ -11,13 +11,18 @@ the same way by coder and decoder:
 
 The probability of an id mixes the three: weights for "as order 2 says", "as
 order 1 says" and "by order 0" are learned for every pair of confidences and
-for whether the two predictions agree. The mixture drives a carry-less range
-coder with 64-bit state and 16-bit output words.
+for whether the two predictions agree. Predictions are learned after each step,
+weights and frequencies at steps that lie ever further apart.
+
+The mixture drives asymmetric numeral systems, a 64-bit state for each lane. The
+model runs forward and leaves an interval for each id; the states then run from
+the last step to the first, and each id moves at most one word of 32 bits from a
+state to the words that all lanes share. The decoder gets them in its order.
 
 Block: ``HEAD`` (magic, ids, documents, table bytes, payload bytes, CRC-32 of
 the rest of the block), document table, payload. The table has the document ids
 (int64) and their numbers of ids in this block (uint32). The payload has the
-vocabulary size, the number of lanes, the lanes' word counts and their words.
+vocabulary size, the number of lanes, the lanes' states (uint64) and the words.
 """
 
 from __future__ import annotations
@@ -27,56 +32,66 @@ import zlib
 
 import numpy as np
 
-MAGIC = b"TKB2"
+MAGIC = b"TKB3"
 HEAD = "<4sIIIII"
 HEAD_SIZE = struct.calcsize(HEAD)
-BLOCK_IDS = 1 << 19
-LANES = 4096
+BLOCK_IDS = 1 << 20
+LANES = 8192
 _BITS2 = 18
-_RENEW = 8
+#: The steps between two renewals, at most; they begin with one.
+_RENEW = 16
 _GAIN = 24
-# a position in the mixture has 33 bits: 14 for its three parts, 19 (more for vocabularies above 2^17) for the ids by order 0
-_PARTS = 14
+#: Bits of a position in the mixture: 19 (more for vocabularies above 2^17) for the ids by order 0, the others for its three parts.
+_BITS = 32
 _SPREAD2, _SPREAD1, _KEPT2 = np.uint32(0x9E3779B1), np.uint32(0x85EBCA6B), np.uint32(32 - _BITS2)
 _U = np.uint64
-_TOP = _U(1 << 48)
-_LEAST = _U(1 << 40)
-_LEAST_MASK = _U((1 << 40) - 1)
-_16, _48 = _U(16), _U(48)
+_WORD, _LEAST = _U(32), _U(1 << 32)
+_LOW = _LEAST - _U(1)
 
 
 class _Model:
-    """Shared, adaptive state of one block. A table entry is ``4 * id + confidence``."""
+    """Shared, adaptive state of one block. A table entry is ``4 * id + confidence``; a kind is ``32 * outcome + context``."""
 
     def __init__(self, vocabulary: int) -> None:
         self.vocabulary = vocabulary
         self.bits0 = max(19, vocabulary.bit_length() + 2)
+        self.parts = _BITS - self.bits0
         self.after2 = np.zeros(1 << _BITS2, np.int32)
         self.after1 = np.zeros(vocabulary, np.int32)
-        self.weights = np.tile(np.array([2, 1, 4], np.int64), (32, 1))
+        self.weights = np.tile(np.array([[2], [1], [4]], np.int64), 32)
         self.seen = np.ones(vocabulary, np.int64)
-        self.fresh: list[np.ndarray] = []
         self.below = np.zeros(vocabulary + 1, np.int64)
         self.every = np.arange(vocabulary + 1)
-        self.ids = np.arange(vocabulary, dtype=np.int32)
-        self.step = 0
+        self.ids, self.none = np.arange(vocabulary, dtype=np.int32), np.int32(vocabulary)
+        #: Since the last renewal: the kinds, and the ids by order 0; ``vocabulary`` stands for an id that a prediction hit.
+        self.kinds: list[np.ndarray] = []
+        self.fresh: list[np.ndarray] = []
+        self.step, self.next = 0, 1
         self.renew()
 
     def renew(self) -> None:
-        """Order 0: the counts so far, scaled to ``bits0`` bits with room for every id; the id of every place once a decoder asks."""
-        if self.fresh:
-            self.seen += _GAIN * np.bincount(np.concatenate(self.fresh), minlength=self.vocabulary)
-            self.fresh = []
+        """Order 0: the counts so far, scaled to ``bits0`` bits with room for every id; the id of every place once a decoder asks. Parts of the mixture."""
+        if self.kinds:
+            self.weights += 2 * np.bincount(np.concatenate(self.kinds), minlength=96).reshape(3, 32)
+            large = self.weights.sum(axis=0) > 16384
+            self.weights[:, large] = (self.weights[:, large] >> 1) + 1
+            self.seen += _GAIN * np.bincount(np.concatenate(self.fresh), minlength=self.vocabulary + 1)[:-1]
+            self.kinds, self.fresh = [], []
         np.cumsum(self.seen, out=self.below[1:])
         self.low0 = self.below * ((1 << self.bits0) - self.vocabulary) // int(self.below[-1]) + self.every
         self.size0 = np.diff(self.low0)
         self.id0 = None
         w = self.weights
-        whole = w.sum(axis=1)
-        room = (1 << _PARTS) - 48
-        one = np.maximum(w[:, 0] * room // whole, 16)
-        self.cut1 = one
-        self.cut2 = one + np.maximum(w[:, 1] * room // whole, 16)
+        whole = w.sum(axis=0)
+        least = max(1, 1 << self.parts >> 10)
+        room = (1 << self.parts) - 3 * least
+        one = np.maximum(w[0] * room // whole, least)
+        two = np.maximum(w[1] * room // whole, least)
+        self.cut1, self.cut2 = one, one + two
+        # two numbers in one entry: start and size of an id within its part, start of a part and size of a place in it
+        self.inner = np.append(self.low0[:-1] << 32 | self.size0, 1 << self.bits0).view(_U)
+        begin, unit = np.concatenate([0 * one, one, one + two]), np.concatenate([one, two, (1 << self.parts) - one - two])
+        self.outer = (begin << self.bits0).astype(_U) << _WORD | unit.astype(_U)
 
     def at_places(self, places: np.ndarray) -> np.ndarray:
         """Ids by order 0."""
@@ -85,124 +100,40 @@ class _Model:
         return self.id0[places]
 
     def predict(self, last2: np.ndarray, last1: np.ndarray) -> None:
-        """Looks both predictions up; sets where the parts of the mixture end, in units of 14 bits."""
+        """Looks both predictions up."""
         self.at2 = ((last2.view(np.uint32) * _SPREAD2 + last1.view(np.uint32) * _SPREAD1) >> _KEPT2).astype(np.intp)
         self.at1 = last1.astype(np.intp)
-        self.e2, self.e1 = self.after2[self.at2], self.after1[self.at1]
+        self.e2, self.e1 = self.after2.take(self.at2), self.after1.take(self.at1)
         self.guess2, self.guess1 = self.e2 >> 2, self.e1 >> 2
-        self.context = ((self.e2 & 3) << 3) | ((self.e1 & 3) << 1) | (self.guess2 == self.guess1)
-        self.end1, self.end2 = self.cut1[self.context], self.cut2[self.context]
-
-    def learn(self, ids: np.ndarray, hit2: np.ndarray, outcome: np.ndarray) -> None:
-        self.weights += 2 * np.bincount(self.context * 3 + outcome, minlength=96).reshape(32, 3)
-        for table, at, e, hit in ((self.after2, self.at2, self.e2, hit2), (self.after1, self.at1, self.e1, ids == self.guess1)):
-            sure = e & 3
-            table[at] = np.where(hit, e + (sure < 3), np.where(sure > 1, e - (sure >> 1) - (sure & 1), ids << 2))
+        self.sure2, self.sure1 = self.e2 & 3, self.e1 & 3
+        self.context = (self.sure2 << 3) + (self.sure1 << 1) + (self.guess2 == self.guess1)
+
+    def learn(self, ids: np.ndarray, hit2: np.ndarray, kinds: np.ndarray, fresh: np.ndarray) -> None:
+        """Takes a step into both predictions, and into weights and counts where they are due."""
+        for table, at, e, sure, hit in ((self.after2, self.at2, self.e2, self.sure2, hit2), (self.after1, self.at1, self.e1, self.sure1, ids == self.guess1)):
+            entry = ids << 2
+            right = hit.nonzero()[0]
+            old = e[right]
+            entry[right] = np.minimum(old + 1, old | 3)
+            kept = ((sure > 1) > hit).nonzero()[0]
+            entry[kept] = e[kept] & -4 | 1
+            table[at] = entry
+        self.kinds.append(kinds)
+        self.fresh.append(fresh)
         self.step += 1
-        if self.step % _RENEW == 0 or self.step < 4:
-            large = self.weights.sum(axis=1) > 16384
-            if large.any():
-                self.weights[large] = (self.weights[large] >> 1) + 1
+        if self.step == self.next:
+            self.next += min(_RENEW, max(1, self.step // 2))
             self.renew()
 
 
-class _Writer:
-    def __init__(self, lanes: int, steps: int, bits: int) -> None:
-        self.scale = _U(bits)
-        self.low = np.zeros(lanes, _U)
-        self.range = np.full(lanes, np.iinfo(_U).max, _U)
-        self.words = np.zeros((lanes, steps * 3 + 8), np.uint16)
-        self.count = np.zeros(lanes, np.int64)
-
-    def code(self, n: int, start: np.ndarray, size: np.ndarray) -> None:
-        """Narrows the range of the first ``n`` lanes to ``size`` of 2^bits from ``start``."""
-        unit = self.range[:n] >> self.scale
-        low = self.low[:n] + unit * start.view(_U)
-        r = unit * size.view(_U)
-        due = np.flatnonzero(((low ^ (low + r)) < _TOP) | (r < _LEAST))
-        while len(due):
-            a, b = low[due], r[due]
-            forced = (a ^ (a + b)) >= _TOP
-            if forced.any():
-                b = np.where(forced, (~a + _U(1)) & _LEAST_MASK, b)
-            at = self.count[due]
-            self.words[due, at] = a >> _48
-            self.count[due] = at + 1
-            a, b = a << _16, b << _16
-            low[due], r[due] = a, b
-            due = due[((a ^ (a + b)) < _TOP) | (b < _LEAST)]
-        self.low[:n], self.range[:n] = low, r
-
-    def finish(self) -> tuple[np.ndarray, np.ndarray]:
-        last = self.low + _U((1 << 32) - 1)
-        for shift in (_48, _U(32)):
-            self.words[np.arange(len(last)), self.count] = (last >> shift) & _U(0xFFFF)
-            self.count += 1
-        kept = np.arange(self.words.shape[1])[None, :] < self.count[:, None]
-        return self.count, self.words[kept]
-
-
-class _Reader:
-    def __init__(self, counts: np.ndarray, words: np.ndarray, bits: int) -> None:
-        self.scale, self.last = _U(bits), _U((1 << bits) - 1)
-        lanes = len(counts)
-        self.low = np.zeros(lanes, _U)
-        self.range = np.full(lanes, np.iinfo(_U).max, _U)
-        # each lane is followed by two empty words, which is as far as the last ids look ahead
-        self.at = np.concatenate([[0], np.cumsum(counts + 2)[:-1]])
-        self.words = np.zeros(int((counts + 2).sum()) + 4, _U)
-        self.words[np.repeat(self.at - np.concatenate([[0], np.cumsum(counts)[:-1]]), counts) + np.arange(len(words))] = words
-        self.value = np.zeros(lanes, _U)
-        for _ in range(4):
-            self.value = (self.value << _16) | self.words[self.at]
-            self.at += 1
-
-    def peek(self, n: int) -> np.ndarray:
-        """Places in the mixture of the first ``n`` lanes."""
-        self.unit = self.range[:n] >> self.scale
-        return np.minimum((self.value[:n] - self.low[:n]) // self.unit, self.last).view(np.int64)
-
-    def take(self, n: int, start: np.ndarray, size: np.ndarray) -> None:
-        """Follows the writer; uses the unit that ``peek`` has left."""
-        low = self.low[:n] + self.unit * start.view(_U)
-        r = self.unit * size.view(_U)
-        v = self.value
-        due = np.flatnonzero(((low ^ (low + r)) < _TOP) | (r < _LEAST))
-        while len(due):
-            a, b = low[due], r[due]
-            forced = (a ^ (a + b)) >= _TOP
-            if forced.any():
-                b = np.where(forced, (~a + _U(1)) & _LEAST_MASK, b)
-            at = self.at[due]
-            v[due] = (v[due] << _16) | self.words[at]
-            self.at[due] = at + 1
-            a, b = a << _16, b << _16
-            low[due], r[due] = a, b
-            due = due[((a ^ (a + b)) < _TOP) | (b < _LEAST)]
-        self.low[:n], self.range[:n] = low, r
-
-
 def _lanes(n: int) -> tuple[np.ndarray, int, int]:
     """First places of the lanes, the number of steps, and how many lanes take part in the last one."""
-    lanes = int(np.clip(n // 64, 1, LANES))
+    lanes = int(np.clip(n // 128, 1, LANES))
     sizes = np.full(lanes, n // lanes, np.int64)
     sizes[: n % lanes] += 1
     return np.concatenate([[0], np.cumsum(sizes)[:-1]]), int(sizes[0]), n % lanes or lanes
 
 
-def _intervals(model: _Model, outcome: np.ndarray, rest: np.ndarray, other: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Start and size in the mixture of each lane's id; ``other`` are the ids of the lanes ``rest``, coded by order 0."""
-    start = np.where(outcome == 0, 0, model.end1) << model.bits0
-    size = np.where(outcome == 0, model.end1, model.end2 - model.end1) << model.bits0
-    if len(rest):
-        end2 = model.end2[rest]
-        unit = (1 << _PARTS) - end2
-        low = model.low0[other]
-        start[rest] = (end2 << model.bits0) + unit * low
-        size[rest] = unit * model.size0[other]
-    return start, size
-
-
 def encode_ids(ids: np.ndarray) -> bytes:
     """The payload of one block."""
     n = len(ids)
@@ -212,24 +143,35 @@ def encode_ids(ids: np.ndarray) -> bytes:
     if vocabulary > 1 << 20:
         raise ValueError("ids must be below 2^20")
     first, steps, last = _lanes(n)
+    lanes = len(first)
     ids = ids.astype(np.int32)
     model = _Model(vocabulary)
-    out = _Writer(len(first), steps, _PARTS + model.bits0)
-    last1 = last2 = np.zeros(len(first), np.int32)
+    starts, sizes = np.empty(n, np.uint32), np.empty(n, np.uint32)
+    last1 = last2 = np.zeros(lanes, np.int32)
     for t in range(steps):
-        live = last if t == steps - 1 else len(first)
+        live = last if t == steps - 1 else lanes
         x = ids[first[:live] + t]
         model.predict(last2[:live], last1[:live])
-        hit2 = x == model.guess2
-        outcome = np.where(hit2, 0, 2 - (x == model.guess1))
-        rest = np.flatnonzero(outcome == 2)
-        other = x[rest]
-        out.code(live, *_intervals(model, outcome, rest, other))
-        model.fresh.append(other)
-        model.learn(x, hit2, outcome)
+        hit2, hit1 = x == model.guess2, x == model.guess1
+        late = ~(hit2 | hit1)
+        kinds = model.context + (((~hit2).view(np.int8) + late.view(np.int8)) << 5)
+        fresh = np.where(late, x, model.none)
+        inner, outer = model.inner.take(fresh), model.outer.take(kinds)
+        unit, own = outer & _LOW, slice(t * lanes, t * lanes + live)
+        starts[own] = (outer >> _WORD) + unit * (inner >> _WORD)
+        sizes[own] = unit * (inner & _LOW)
+        model.learn(x, hit2, kinds, fresh)
         last2, last1 = last1, x
-    counts, words = out.finish()
-    return struct.pack("<II", vocabulary, len(first)) + counts.astype("<u4").tobytes() + words.astype("<u2").tobytes()
+    state, words, whole = np.full(lanes, _LEAST, _U), [], _U(1 << _BITS)
+    for t in reversed(range(steps)):
+        size = sizes[t * lanes : (t + 1) * lanes].astype(_U)
+        s = state[: len(size)]
+        due = (s >= size << _WORD).nonzero()[0]
+        full = s[due]
+        words.append(full.astype("<u4"))
+        s[due] = full >> _WORD
+        s += s // size * (whole - size) + starts[t * lanes : (t + 1) * lanes]
+    return struct.pack("<II", vocabulary, lanes) + state.astype("<u8").tobytes() + np.concatenate(words[::-1]).tobytes()
 
 
 def decode_ids(payload: bytes, n: int) -> np.ndarray:
@@ -237,31 +179,39 @@ def decode_ids(payload: bytes, n: int) -> np.ndarray:
     vocabulary, lanes = struct.unpack_from("<II", payload)
     if not n:
         return np.zeros(0, np.uint32)
-    counts = np.frombuffer(payload, "<u4", lanes, 8).astype(np.int64)
-    words = np.frombuffer(payload, "<u2", int(counts.sum()), 8 + 4 * lanes)
+    state = np.frombuffer(payload, "<u8", lanes, 8).astype(_U)
+    words = np.frombuffer(payload, "<u4", -1, 8 + 8 * lanes)
     first, steps, last = _lanes(n)
     model = _Model(vocabulary)
-    source = _Reader(counts, words, _PARTS + model.bits0)
-    ids = np.zeros(n, np.int32)
+    scale = _U(model.bits0)
+    ids = np.zeros(n, np.uint32)
     last1 = last2 = np.zeros(lanes, np.int32)
+    read = 0
     for t in range(steps):
         live = last if t == steps - 1 else lanes
         model.predict(last2[:live], last1[:live])
-        place = source.peek(live)
-        part = place >> model.bits0
-        hit2 = part < model.end1
-        outcome = np.where(hit2, 0, 1 + (part >= model.end2))
-        x = np.where(hit2, model.guess2, model.guess1)
-        rest = np.flatnonzero(outcome == 2)
-        end2 = model.end2[rest]
-        other = model.at_places((place[rest] - (end2 << model.bits0)) // ((1 << _PARTS) - end2))
-        x[rest] = other
-        source.take(live, *_intervals(model, outcome, rest, other))
-        model.fresh.append(other)
-        model.learn(x, hit2, outcome)
+        s = state[:live]
+        place = s & _LOW
+        part = (place >> scale).view(np.int64)
+        hit2, late = part < model.cut1.take(model.context), part >= model.cut2.take(model.context)
+        kinds = model.context + (((~hit2).view(np.int8) + late.view(np.int8)) << 5)
+        outer = model.outer.take(kinds)
+        unit = outer & _LOW
+        place -= outer >> _WORD
+        other = model.at_places((place // unit).view(np.int64))
+        fresh = np.where(late, other, model.none)
+        x = np.where(late, other, np.where(hit2, model.guess2, model.guess1))
+        inner = model.inner.take(fresh)
+        s >>= _WORD
+        s *= unit * (inner & _LOW)
+        s += place - unit * (inner >> _WORD)
+        due = (s < _LEAST).nonzero()[0]
+        s[due] = s[due] << _WORD | words[read : read + len(due)]
+        read += len(due)
+        model.learn(x, hit2, kinds, fresh)
         ids[first[:live] + t] = x
         last2, last1 = last1, x
-    return ids.astype(np.uint32)
+    return ids
 
 
 def encode_block(ids: np.ndarray, doc_ids: np.ndarray, counts: np.ndarray) -> bytes:

@@ -1,4 +1,4 @@
-"""Token ids of documents: encoding, range-coded files, and length histograms."""
+"""Token ids of documents: encoding, coded files, and length histograms."""
 
 from __future__ import annotations
 
@@ -134,12 +134,12 @@ class Encoder:
         kept = outer | ~rough
         return at[kept], rough[kept]
 
-    def _modelled(self, pieces: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    def _modelled(self, pieces: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """Ids by the model alone, where each piece's ids begin, and how many they are."""
         ids = [np.zeros(0, np.uint32)]
-        for k in range(0, len(pieces), self.STRIDE):
-            joined = self.mark.join([*pieces[k : k + self.STRIDE], b""])
-            ids.append(np.array(self.model.encode_batch_fast([codecs.charmap_decode(joined, "strict", self.letters)[0]], add_special_tokens=False)[0].ids, np.uint32))
+        strides = pa.array(np.append(np.arange(0, len(pieces), self.STRIDE), len(pieces)), pa.int32())
+        for joined in pc.binary_join(pa.ListArray.from_arrays(strides, pieces), self.mark).to_pylist():
+            ids.append(np.array(self.model.encode_batch_fast([codecs.charmap_decode(joined + self.mark, "strict", self.letters)[0]], add_special_tokens=False)[0].ids, np.uint32))
         pool = np.concatenate(ids)
         ends = np.flatnonzero(pool == self.mark_id)
         if len(ends) != len(pieces):
@@ -156,11 +156,13 @@ class Encoder:
         hard = np.empty(len(pieces), bool)
         hard[which] = rough
         known, pool, begins, sizes = self.memory
-        place = pc.index_in(pieces, value_set=known).fill_null(-1).to_numpy()
+        # the segment's pieces are mostly far fewer than those known: they make the table to search
+        found, place = pc.index_in(known, value_set=pieces), np.full(len(pieces), -1, np.int64)
+        place[found.drop_null().to_numpy()] = found.is_valid().to_numpy(zero_copy_only=False).nonzero()[0]
         new = place < 0
         begin, n = begins[place], sizes[place]
         easy = new & ~hard
-        more, start, n[easy] = self._modelled(pieces.filter(pa.array(easy)).to_pylist())
+        more, start, n[easy] = self._modelled(pieces.filter(pa.array(easy)))
         begin[easy] = len(pool) + start
         pool = np.concatenate([pool, more])
         hard &= new

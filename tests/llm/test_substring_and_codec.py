@@ -79,6 +79,31 @@ def test_codec_learns_and_blocks_are_checked():
         list(token_codec.decode_blocks(bytes(broken)))
 
 
+def test_codec_takes_few_steps_and_one_word_an_id(monkeypatch):
+    rng = np.random.default_rng(5)
+    ids = rng.zipf(1.2, 1 << 20).clip(0, 50_256).astype(np.uint32)
+    ids[200_000:500_000] = ids[:300_000]
+    ids[600_000:700_000] = 7
+    calls = []
+    for name in ("predict", "renew"):
+        monkeypatch.setattr(token_codec._Model, name, lambda self, *a, name=name, run=getattr(token_codec._Model, name): calls.append(name) or run(self, *a))
+    payload = token_codec.encode_ids(ids)
+    assert calls.count("predict") <= 128 and calls.count("renew") <= 24
+    assert len(payload) <= 8 + 8 * token_codec.LANES + 4 * len(ids)
+    calls.clear()
+    assert (token_codec.decode_ids(payload, len(ids)) == ids).all()
+    assert calls.count("predict") <= 128 and calls.count("renew") <= 24
+
+
+@pytest.mark.parametrize("n", [127, 128, 129, 40_001])
+def test_codec_round_trip_of_unlikely_ids(n):
+    rng = np.random.default_rng(n)
+    often = np.full(n, 3, np.uint32)
+    often[rng.integers(0, n, 9)] = (1 << 20) - 1
+    for ids in (rng.integers(0, 1 << 20, n).astype(np.uint32), often, np.arange(n, dtype=np.uint32) % 2):
+        assert (token_codec.decode_ids(token_codec.encode_ids(ids), n) == ids).all()
+
+
 def reference_ids(texts):
     from tokenizers import Tokenizer
 
@@ -112,6 +137,15 @@ def test_columns_give_the_ids_of_whole_texts(segment, remembered):
     assert len(e.memory[0]) <= max(remembered, 500)
 
 
+def test_known_pieces_are_searched_by_a_table_of_the_segments_pieces(monkeypatch):
+    e, tables, index_in = tokens.Encoder(tokens.default_tokenizer()), [], tokens.pc.index_in
+    monkeypatch.setattr(tokens.pc, "index_in", lambda values, value_set: tables.append(len(value_set)) or index_in(values, value_set=value_set))
+    many = " ".join(f"word{k:x}" for k in range(5000))
+    for text in (many, "word1 and word2", "", "word2 word3", many):
+        assert e.encode(text) == reference_ids([text])[0]
+    assert len(e.memory[0]) > 1000 and len(tables) == 4 and max(tables[1:3]) < 10
+
+
 def test_order_0_ids_are_looked_up_for_any_vocabulary():
     for vocabulary in (1, 2, 300, 1 << 20):
         ids = np.array([vocabulary - 1, 0, vocabulary // 2] * 500, np.uint32)
